@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
-from . import secret_scan
+from . import fingerprint, secret_scan, sentencepiece_codec, token_count
 
 QUERIES = {
+    "op2_sentencepiece": sentencepiece_codec.op2_sentencepiece,
+    "op3_token_counts": token_count.op3_token_counts,
     "op8_secret_scan": secret_scan.op8_secret_scan,
+    "op10_fingerprint": fingerprint.op10_fingerprint,
 }
 
 ORACLE_SQL: dict[str, str] = {}
