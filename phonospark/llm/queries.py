@@ -2,15 +2,19 @@
 
 from __future__ import annotations
 
-from . import fingerprint, secret_scan, sentencepiece_codec, substring_dedup, suffix_dedup, token_count
+from . import decontaminate, fingerprint, secret_scan, sentencepiece_codec, simhash_dedup, substring_dedup, suffix_dedup, token_count
 
 QUERIES = {
     "op2_sentencepiece": sentencepiece_codec.op2_sentencepiece,
     "op3_token_counts": token_count.op3_token_counts,
     "op5_suffix_dedup": suffix_dedup.op5_suffix_dedup,
+    "op6_simhash": simhash_dedup.op6_simhash,
+    "op7_decontamination": decontaminate.op7_decontamination,
     "op8_secret_scan": secret_scan.op8_secret_scan,
     "op9_substring_dedup": substring_dedup.op9_substring_dedup,
     "op10_fingerprint": fingerprint.op10_fingerprint,
 }
 
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL: dict[str, str] = {
+    "op7_decontamination": decontaminate.OP7_SQL,
+}
