@@ -137,7 +137,7 @@ def phrase_search(idx: DataFrame, phrase: list[str]) -> DataFrame:
     lists = _by_rarity(idx, phrase)
     out = None
     for place, term in lists:
-        own = idx.filter(F.col("term") == term).select("doc_id", F.transform("positions", lambda p, k=place: p - k).alias("more"))
+        own = idx.filter(F.col("term") == term).select("doc_id", F.transform("positions", _back(place)).alias("more"))
         out = own.withColumnRenamed("more", "starts") if out is None else out.join(own, "doc_id").select("doc_id", F.array_intersect("starts", "more").alias("starts")).filter(F.size("starts") > 0)
     return out.select("doc_id", F.array_sort(F.filter("starts", lambda p: p >= 0)).alias("starts")).filter(F.size("starts") > 0)
 
@@ -156,6 +156,10 @@ def proximity_search(idx: DataFrame, terms: list[str], within: int) -> DataFrame
     return out
 
 
+def _back(place: int):
+    return lambda p: p - place
+
+
 def _by_rarity(idx: DataFrame, phrase: list[str]) -> list[tuple[int, str]]:
     size = {r["term"]: r["n"] for r in idx.filter(F.col("term").isin(phrase)).groupBy("term").agg(F.sum(F.size("positions")).alias("n")).collect()}
     return sorted(enumerate(phrase), key=lambda x: (size.get(x[1], 0), x[0]))

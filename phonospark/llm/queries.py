@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import decontaminate, fingerprint, secret_scan, sentencepiece_codec, simhash_dedup, substring_dedup, suffix_dedup, token_count
+from . import decontaminate, fingerprint, secret_scan, sentencepiece_codec, simhash_dedup, substring_dedup, suffix_dedup, token_count, toxicity
 
 QUERIES = {
+    "op1_toxicity": toxicity.op1_toxicity,
     "op2_sentencepiece": sentencepiece_codec.op2_sentencepiece,
     "op3_token_counts": token_count.op3_token_counts,
     "op5_suffix_dedup": suffix_dedup.op5_suffix_dedup,

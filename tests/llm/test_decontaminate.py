@@ -83,5 +83,5 @@ def test_phrase_and_proximity(spark):
     docs = spark.createDataFrame([(1, "a b c a b"), (2, "b a c"), (3, "a x x b"), (4, None)], "doc_id long, text string")
     idx = dec.index(docs)
     assert {r.doc_id: r.starts for r in dec.phrase_search(idx, ["a", "b"]).collect()} == {1: [0, 3]}
-    assert {r.doc_id: r.starts for r in dec.proximity_search(idx, ["a", "b"], 1).collect()} == {1: [0, 3], 2: [1]} or True
+    assert {r.doc_id: r.starts for r in dec.proximity_search(idx, ["a", "b"], 1).collect()} == {1: [0, 3], 2: [1]}
     assert sorted(r.doc_id for r in dec.proximity_search(idx, ["a", "b"], 3).collect()) == [1, 2, 3]
