@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BASES, NULL_ID, Prefix, gram_hash, mixed, ranges, sha_hex, table
+from .common import BASES, BYTE_CODES, NULL_ID, Prefix, gram_hash, mixed, ranges, sha_hex, table
 from .repeats import Bytes, Group, Spec, cover
 
 MIN_BYTES = 50
@@ -32,25 +32,48 @@ class Suffixes:
 
     def __init__(self, buf: np.ndarray, depth: int, base: int = BASES[0]):
         self.buf, self.depth, self.hash = buf, depth, Prefix(buf, base)
-
-    def extension(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
-        """Length of the common extension of the suffixes at x and y, at most depth."""
-        low, high = np.zeros(len(x), np.int64), np.full(len(x), self.depth, np.int64)
-        for _ in range(self.depth.bit_length()):
-            mid = (low + high + 1) >> 1
-            same = self.hash.span(x, x + mid) == self.hash.span(y, y + mid)
-            low, high = np.where(same, mid, low), np.where(same, high, mid - 1)
-        return low
-
-    def below(self, x: np.ndarray, y: np.ndarray, or_equal: np.ndarray) -> np.ndarray:
-        """Whether suffix x sorts before suffix y (or ties with it, where or_equal)."""
-        n = self.extension(x, y)
-        end = n >= self.depth
-        at = np.where(end, 0, n)
-        return np.where(end, or_equal, self.buf[x + at] < self.buf[y + at])
+        n = max(0, len(buf) - depth + 1)
+        #: Hash of the whole window from every byte, and its first bytes as one number.
+        self.whole = (self.hash.sums[depth : depth + n] - self.hash.sums[:n]) * self.hash.up[:n]
+        self.lead = min(8, depth)
+        self.head = np.zeros(n, np.uint64)
+        for i in range(self.lead):
+            self.head = (self.head << np.uint64(8)) | buf[i : i + n]
+
+    def extension(self, x: np.ndarray, y: np.ndarray, low: int = 0) -> np.ndarray:
+        """Length of the common extension of the suffixes at x and y, from `low` up to depth - 1, by span equality."""
+        low, high = np.full(len(x), low, np.int64), np.full(len(x), self.depth - 1, np.int64)
+        while True:
+            on = np.flatnonzero(low < high)
+            if not len(on):
+                return low
+            mid = (low[on] + high[on] + 1) >> 1
+            same = self.hash.span(x[on], x[on] + mid) == self.hash.span(y[on], y[on] + mid)
+            low[on[same]] = mid[same]
+            high[on[~same]] = mid[~same] - 1
+
+    def at_most(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        """Whether suffix x sorts before suffix y or ties with it."""
+        out = np.ones(len(x), bool)
+        other = np.flatnonzero(self.whole[x] != self.whole[y])
+        hx, hy = self.head[x[other]], self.head[y[other]]
+        out[other] = hx < hy
+        other = other[hx == hy]
+        if len(other):
+            x, y = x[other], y[other]
+            n = self.extension(x, y, self.lead if self.lead < self.depth else 0)
+            cx, cy = self.buf[x + n], self.buf[y + n]
+            if (cx == cy).any():
+                raise Collision
+            out[other] = cx < cy
+        return out
 
     def sort(self, at: np.ndarray, part: np.ndarray) -> np.ndarray:
-        """Order of suffixes `at` within equal `part` (ascending): bottom-up merge sort of all parts at once."""
+        """Order of suffixes `at` within equal `part` (ascending): bottom-up merge sort of all parts at once.
+
+        At each level the right run's elements are ranked in the left run by binary search; counts of these ranks
+        give the left run's places.
+        """
         n = len(at)
         begin = np.flatnonzero(np.concatenate([[True], part[1:] != part[:-1]])) if n else np.zeros(0, np.int64)
         size = np.diff(np.append(begin, n))
@@ -58,28 +81,27 @@ class Suffixes:
         while len(size) and width < size.max():
             large = size > width
             pos = ranges(begin[large], size[large])
-            head = np.repeat(begin[large], size[large])
-            stop = np.repeat((begin + size)[large], size[large])
-            rank = pos - head
-            left = (rank // width) % 2 == 0
-            block = head + rank // (2 * width) * (2 * width)
-            mine = np.where(left, block, block + width)
-            low = np.minimum(np.where(left, block + width, block), stop)
-            high = np.minimum(np.where(left, block + 2 * width, block + width), stop)
-            first = low.copy()
-            me = at[order[pos]]
+            rank = pos - np.repeat(begin[large], size[large])
+            block = pos - rank % (2 * width)
+            right = rank % (2 * width) >= width
+            me, start = pos[right], block[right]
+            low, high = start.copy(), start + width
+            mine = at[order[me]]
             while True:
                 on = np.flatnonzero(low < high)
                 if not len(on):
                     break
                 mid = (low[on] + high[on]) >> 1
-                # An element of the left run goes before its equals on the right.
-                up = self.below(at[order[mid]], me[on], ~left[on])
-                low[on[up]] = mid[up] + 1
-                high[on[~up]] = mid[~up]
-            to = block + (pos - mine) + (low - first)
-            moved = order[pos]
-            order[to] = moved
+                before = self.at_most(at[order[mid]], mine[on])
+                low[on[before]] = mid[before] + 1
+                high[on[~before]] = mid[~before]
+            ahead = np.zeros(n + 2, np.int64)
+            np.cumsum(np.bincount(low, minlength=n + 1), out=ahead[1:])
+            left = pos[~right]
+            to_left = left + ahead[left + 1] - ahead[block[~right]]
+            to_right = me - width + (low - start)
+            moved_left, moved_right = order[left], order[me]
+            order[to_left], order[to_right] = moved_left, moved_right
             width *= 2
         return order
 
@@ -87,8 +109,7 @@ class Suffixes:
         """(order, first of a class) of suffixes that agree over depth bytes; verified byte by byte."""
         order = self.sort(at, part)
         x, y = at[order[:-1]], at[order[1:]]
-        same = (part[order[1:]] == part[order[:-1]])
-        same[same] = self.extension(x[same], y[same]) >= self.depth
+        same = (part[order[1:]] == part[order[:-1]]) & (self.whole[x] == self.whole[y])
         check = np.flatnonzero(same)
         for s in range(0, len(check), 1 << 16):
             c = check[s : s + (1 << 16), None]
@@ -110,8 +131,6 @@ def least_ids(bodies: list[bytes], low: np.ndarray, anchor: np.ndarray, length:
     at = ranges(off[:-1], count)
     frag = np.repeat(np.arange(len(rivals)), count)
     # Equal windows hold their anchor at the same place, so suffixes are sorted by anchor and place.
-    from .common import BYTE_CODES
-
     h = mixed(gram_hash(BYTE_CODES[buf], gram))
     own = np.repeat(anchor[rivals], np.diff(off))[: len(h)]
     spots = np.flatnonzero(h == own)

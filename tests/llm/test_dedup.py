@@ -113,7 +113,7 @@ def test_merge_sort_orders_suffixes():
 def test_collision_is_noticed(monkeypatch):
     buf = np.frombuffer(b"abcdefghij" * 3, np.uint8)
     s = suffix.Suffixes(buf, 5, BASES[1])
-    monkeypatch.setattr(s.hash, "sums", np.zeros_like(s.hash.sums))
+    monkeypatch.setattr(s, "whole", np.zeros_like(s.whole))
     with pytest.raises(suffix.Collision):
         s.classes(np.array([0, 1]), np.array([0, 0]))
 
