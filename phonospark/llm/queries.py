@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import decontaminate, fingerprint, secret_scan, sentencepiece_codec, simhash_dedup, substring_dedup, suffix_dedup, token_count, toxicity
+from . import decontaminate, fingerprint, quality, secret_scan, sentencepiece_codec, simhash_dedup, substring_dedup, suffix_dedup, token_count, toxicity
 
 QUERIES = {
     "op1_toxicity": toxicity.op1_toxicity,
     "op2_sentencepiece": sentencepiece_codec.op2_sentencepiece,
     "op3_token_counts": token_count.op3_token_counts,
+    "op4_quality": quality.op4_quality,
     "op5_suffix_dedup": suffix_dedup.op5_suffix_dedup,
     "op6_simhash": simhash_dedup.op6_simhash,
     "op7_decontamination": decontaminate.op7_decontamination,

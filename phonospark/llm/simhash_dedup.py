@@ -38,25 +38,32 @@ HOT = 4096
 _SPACE = bytes(32 if b in (32, 9, 10, 11, 12, 13) else b + 32 if 65 <= b <= 90 else b for b in range(256))
 
 
-def fingerprint(text: bytes, shingle: int) -> int:
-    """The 64-bit fingerprint of one UTF-8 text."""
+def shingle_hashes(text: bytes, shingle: int):
+    """Yields arrays of the XXH64 of a text's word shingles, repeats included; fewer words give one of all, none nothing."""
     words = text.translate(_SPACE).split()
     if not words:
-        return 0
+        return
     joined = b" ".join(words)
-    m = len(words) - shingle + 1
-    if m <= 1:
-        return xxhash.xxh64_intdigest(joined, SEED)
+    m = max(1, len(words) - shingle + 1)
+    if m == 1:
+        yield np.array([xxhash.xxh64_intdigest(joined, SEED)], np.uint64)
+        return
     gap = np.flatnonzero(np.frombuffer(joined, np.uint8) == 32)
     begin = np.concatenate([[0], gap + 1]).tolist()
     end = np.concatenate([gap, [len(joined)]]).tolist()
-    h = xxhash.xxh64_digest
-    half = np.zeros(BITS, np.int64)
+    h = xxhash.xxh64_intdigest
     for at in range(0, m, 1 << 15):
         stop = min(m, at + (1 << 15))
-        raw = b"".join([h(joined[s:e], SEED) for s, e in zip(begin[at:stop], end[at + shingle - 1 : stop + shingle - 1], strict=True)])
-        half += np.unpackbits(np.frombuffer(raw, np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int64)
-    return int.from_bytes(np.packbits(half * 2 > m).tobytes(), "big")
+        yield np.array([h(joined[s:e], SEED) for s, e in zip(begin[at:stop], end[at + shingle - 1 : stop + shingle - 1], strict=True)], np.uint64)
+
+
+def fingerprint(text: bytes, shingle: int) -> int:
+    """The 64-bit fingerprint of one UTF-8 text."""
+    m, half = 0, np.zeros(BITS, np.int64)
+    for part in shingle_hashes(text, shingle):
+        m += len(part)
+        half += np.unpackbits(part.astype(">u8").view(np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int64)
+    return int.from_bytes(np.packbits(half * 2 > m).tobytes(), "big") if m else 0
 
 
 def fingerprints(docs: DataFrame, shingle: int, id_col: str = "doc_id", text_col: str = "text", keep: list[str] | None = None) -> DataFrame:
@@ -204,9 +211,10 @@ def link_edges(distinct: DataFrame, radius: int = RADIUS, hot: int | None = None
     """(u, v): edges between distinct fingerprints that connect exactly those within the radius. distinct: column fp."""
 
     def run(batches):
-        t = pa.Table.from_batches(list(batches))
-        if not t.num_rows:
+        own = list(batches)
+        if not sum(b.num_rows for b in own):
             return
+        t = pa.Table.from_batches(own)
         fp, mask, key = (longs(t.column(c)).view(np.uint64) for c in ("fp", "mask", "key"))
         by = np.lexsort((key, mask))
         fp, mask, key = fp[by], mask[by], key[by]
@@ -258,20 +266,6 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, radius: int = RADIUS, id_
     return prints.join(of_fp, "fp").select(id_col, *(keep or []), _hex(F.col("fp")).alias("fingerprint"), "component_id")
 
 
-def one_of_each(docs: DataFrame, shingle: int = 5, radius: int = RADIUS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of docs with one document of each component: that with the least id (one of its rows, if it repeats).
-
-    Components in which no row has an id keep one row.
-    """
-    found = near_duplicates(docs, shingle, radius, id_col, text_col).select(id_col, "component_id").checkpoint()
-    go = found.filter(~F.col(id_col).eqNullSafe(F.col("component_id"))).select(id_col).distinct()
-    same = docs[id_col].eqNullSafe(go[id_col]) if go.filter(F.col(id_col).isNull()).head(1) else docs[id_col] == go[id_col]
-    kept = docs.join(go, same, "left_anti")
-    #: An id that several rows share is rare; only then are whole rows compared.
-    repeated = found.groupBy(id_col).agg(F.count("*").alias("n")).filter("n > 1").head(1)
-    return kept.dropDuplicates([id_col]) if repeated else kept
-
-
 def _hex(c: Column) -> Column:
     return F.lower(F.lpad(F.hex(c), 16, "0"))
 

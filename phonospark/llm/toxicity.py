@@ -48,7 +48,7 @@ START = "^"
 _ENDS = re.compile(r"[.!?;\n\r]+(?=\s|$)")
 _TRIM = re.compile(r"^\W+|\W+$")
 _INNER = re.compile(r"[\W_]+")
-_SINGLE = re.compile(r"(?<!\S)(?:\w[^\S\n]+){2,}\w(?!\S)")
+_SINGLE = re.compile(r"(?<!\S)(?:\w[^\S\n]+){2,}\w(?!\w)")
 
 
 def tokens(text: str) -> list[list[str]]:

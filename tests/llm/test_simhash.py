@@ -7,6 +7,7 @@ import pytest
 import xxhash
 
 from phonospark.llm import simhash_dedup as sim
+from phonospark.llm import simhash_wide as wide
 
 SCHEMA = "doc_id long, text string, fp long, key string"
 
@@ -103,6 +104,39 @@ def test_one_of_each(spark):
     t = texts()
     rows = [(5, t[0]), (2, t[0]), (2, t[0]), (9, t[20]), (None, t[20]), (11, "")]
     df = spark.createDataFrame([(d, x, 1, "x") for d, x in rows], SCHEMA)
-    got = sorted(r.doc_id for r in sim.one_of_each(df).collect())
+    got = sorted(r.doc_id for r in wide.one_of_each(df).collect())
     assert got == [2, 9, 11]
-    assert sim.one_of_each(df.limit(0)).collect() == []
+    assert wide.one_of_each(df.limit(0)).collect() == []
+
+
+def shingles(t, k=5):
+    w = t.lower().split()
+    return {" ".join(w[i : i + k]) for i in range(max(1, len(w) - k + 1))}
+
+
+@pytest.mark.parametrize("hot", [2048, 8])
+def test_similar_texts_meet_and_others_do_not(spark, hot, monkeypatch):
+    monkeypatch.setattr(wide, "HOT", hot)
+    rnd = random.Random(6)
+    vocab = [f"w{i}" for i in range(900)]
+    rows, truth = [], []
+    for g in range(60):
+        base = [rnd.choice(vocab) for _ in range(rnd.randint(80, 400))]
+        rows.append((len(rows), " ".join(base)))
+        truth.append(g)
+        for _ in range(3):
+            c = list(base)
+            while True:
+                d = list(c)
+                d[rnd.randrange(len(d))] = rnd.choice(vocab)
+                a, b = shingles(" ".join(base)), shingles(" ".join(d))
+                if len(a & b) / len(a | b) < 0.85:
+                    break
+                c = d
+            rows.append((len(rows), " ".join(c)))
+            truth.append(g)
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: r.component_id for r in wide.similar_groups(df).collect()}
+    assert all(truth[i] == truth[c] for i, c in got.items())
+    joined = sum(got[i] == truth.index(truth[i]) for i, _ in rows)
+    assert joined >= 0.97 * len(rows)
