@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import romanisation, romanisation_sql
+from . import relational, relational_sql, romanisation, romanisation_sql
 
-QUERIES = {**romanisation.QUERIES}
-ORACLE_SQL = {**romanisation_sql.ORACLE_SQL}
+QUERIES = {**romanisation.QUERIES, **relational.QUERIES}
+ORACLE_SQL = {**romanisation_sql.ORACLE_SQL, **relational_sql.ORACLE_SQL}
