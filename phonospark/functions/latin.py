@@ -133,3 +133,7 @@ def join_syllables(romans: Column) -> Column:
 
 def capital(word: Column) -> Column:
     return F.concat(F.upper(F.substring(word, 1, 1)), F.substring(word, 2, 10_000))
+
+
+#: One letter for one letter, without accents.
+PLAIN = ("àáâäãåèéêëìíîïòóôöõùúûüýÿæœßçñ", "aaaaaaeeeeiiiiooooouuuuyyaoscn")

@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from . import relational, relational_sql, romanisation, romanisation_sql
+from ..streaming import queries as streaming
+from ..streaming import sql as streaming_sql
+from . import baselines, baselines_sql, relational, relational_sql, romanisation, romanisation_sql
 
-QUERIES = {**romanisation.QUERIES, **relational.QUERIES}
-ORACLE_SQL = {**romanisation_sql.ORACLE_SQL, **relational_sql.ORACLE_SQL}
+QUERIES = {**romanisation.QUERIES, **baselines.QUERIES, **relational.QUERIES, **streaming.QUERIES}
+ORACLE_SQL = {**romanisation_sql.ORACLE_SQL, **baselines_sql.ORACLE_SQL, **relational_sql.ORACLE_SQL, **streaming_sql.ORACLE_SQL}
