@@ -10,7 +10,6 @@ VOWELS = "aeiouyàáâäãåèéêëìíîïòóôöõùúûüýÿæœ"
 CONSONANTS = "bcdfghjklmnpqrstvwxzßçñ"
 LETTERS = VOWELS + CONSONANTS
 WORD = f"[{LETTERS}]+"
-CHUNK = f"{WORD}(?: {WORD})*"
 #: Accent folding; è and ê are the open vowel E.
 FOLD = ("àáâäãåéëìíîïòóôöõùúûüýÿæœèê", "aaaaaaeeiiiiooooouuuuyyaoEE")
 STOPS = "ptkbdgcqx"
@@ -27,8 +26,9 @@ def words(text: Column) -> Column:
 
 
 def chunks(text: Column) -> Column:
-    """Letter runs joined by single spaces, in lower case."""
-    return F.coalesce(F.regexp_extract_all(F.lower(text), F.lit(f"({CHUNK})"), F.lit(1)), F.array().cast("array<string>"))
+    """Letter runs joined by single spaces, in lower case; split at everything else, so long ones need no deep match."""
+    plain = F.regexp_replace(F.lower(F.coalesce(text, F.lit(""))), f"[^{LETTERS} ]+", "\n")
+    return F.filter(F.transform(F.split(plain, " {2,}|\n"), lambda c: F.trim(c)), lambda c: c != "")
 
 
 def syllables(word: Column) -> Column:
