@@ -6,7 +6,7 @@ form is an exception; a single character is a fallback edge, so every unit has a
 
 from __future__ import annotations
 
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -57,19 +57,27 @@ def path_counts(lattice: DataFrame) -> DataFrame:
 
 
 def requests(edge_table: DataFrame) -> DataFrame:
-    """(unit, b, e, h1, h2, w, odd): every edge with each pair of syllables that may stand before it, and unit ends."""
-    e = edge_table.select("unit", "b", "e", "form", (F.col("kind") == "fallback").alias("odd"))
-    units = e.select("unit").distinct()
-    mark = lambda b, e_, form: units.select("unit", b.alias("b"), e_.alias("e"), F.lit(form).alias("form"), F.lit(False).alias("odd"))
-    begin = mark(F.lit(-1), F.lit(0), la.START)
-    stop = mark(F.length("unit"), F.length("unit") + 1, la.END)
-    last = e.unionByName(stop)
-    two = e.unionByName(begin).select(F.col("unit").alias("u2"), F.col("b").alias("b2"), F.col("e").alias("e2"), F.col("form").alias("h2"))
-    before = e.unionByName(begin).unionByName(mark(F.lit(-2), F.lit(-1), la.START))
-    one = before.select(F.col("unit").alias("u1"), F.col("e").alias("e1"), F.col("form").alias("h1"))
-    pairs = last.join(two, (F.col("unit") == F.col("u2")) & (F.col("b") == F.col("e2")))
-    t = pairs.join(one, (F.col("unit") == F.col("u1")) & (F.col("b2") == F.col("e1")))
-    return t.select("unit", "b", "e", "h1", "h2", F.col("form").alias("w"), "odd").distinct()
+    """(unit, b, e, h1, h2, w, odd): every edge, and the unit's end, with each pair of syllables that may stand before it."""
+
+    def run(batches):
+        for batch in batches:
+            cols: list[list] = [[] for _ in range(7)]
+            for unit, own in zip(batch.column("unit").to_pylist(), batch.column("edges").to_pylist(), strict=True):
+                n = len(unit)
+                ending: dict[int, list[tuple[int, str]]] = {0: [(-1, la.START)], -1: [(-2, la.START)]}
+                for x in own:
+                    ending.setdefault(x["e"], []).append((x["b"], x["form"]))
+                for b, e, form, odd in [*((x["b"], x["e"], x["form"], x["odd"]) for x in own), (n, n + 1, la.END, False)]:
+                    for b2, h2 in ending.get(b, ()):
+                        for _, h1 in ending.get(b2, ()):
+                            for c, v in zip(cols, (unit, b, e, h1, h2, form, odd), strict=True):
+                                c.append(v)
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, REQUEST.types, strict=True)], schema=REQUEST)
+
+    return rows(edge_table).mapInArrow(run, "unit string, b int, e int, h1 string, h2 string, w string, odd boolean")
+
+
+REQUEST = pa.schema([("unit", pa.string()), ("b", pa.int32()), ("e", pa.int32()), ("h1", pa.string()), ("h2", pa.string()), ("w", pa.string()), ("odd", pa.bool_())])
 
 
 def viterbi(edge_table: DataFrame, model: ngrams.WittenBell, order: int = 3) -> DataFrame:
@@ -84,18 +92,22 @@ def viterbi(edge_table: DataFrame, model: ngrams.WittenBell, order: int = 3) ->
     per = priced.groupBy("unit").agg(F.collect_list(F.struct("b", "e", "h1", "h2", "w", "cost")).alias("steps"))
 
     def decode(batches):
-        for pdf in batches:
-            out = [(u, *best_path(len(u), s)) for u, s in zip(pdf["unit"], pdf["steps"], strict=True)]
-            yield pd.DataFrame(out, columns=["unit", "cost", "syls"])
+        for batch in batches:
+            steps = batch.column("steps")
+            off, flat = steps.offsets.to_pylist(), steps.values
+            cols = list(zip(*(flat.field(c).to_pylist() for c in ("b", "e", "h1", "h2", "w", "cost")), strict=True))
+            units = batch.column("unit").to_pylist()
+            best = [best_path(len(u), cols[s:e]) for u, s, e in zip(units, off[:-1], off[1:], strict=True)]
+            yield pa.RecordBatch.from_arrays([pa.array(units, pa.string()), pa.array([c for c, _ in best], pa.int64()), pa.array([p for _, p in best], pa.list_(pa.string()))], ["unit", "cost", "syls"])
 
-    return per.mapInPandas(decode, "unit string, cost long, syls array<string>")
+    return per.mapInArrow(decode, "unit string, cost long, syls array<string>")
 
 
 def best_path(n: int, steps) -> tuple[int, list[str]]:
-    """Dynamic programme over (position, last two syllables); steps are dicts with b, e, h1, h2, w, cost."""
+    """Dynamic programme over (position, last two syllables); steps are (b, e, h1, h2, w, cost)."""
     by: dict[tuple[int, str, str], list[tuple[int, str, int]]] = {}
-    for s in steps:
-        by.setdefault((s["b"], s["h1"], s["h2"]), []).append((s["e"], s["w"], s["cost"]))
+    for b, e, h1, h2, w, cost in steps:
+        by.setdefault((b, h1, h2), []).append((e, w, cost))
     level: list[dict] = [{} for _ in range(n + 2)]
     level[0][la.START, la.START] = (0, [])
     for at in range(n + 1):

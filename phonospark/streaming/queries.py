@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import json
 import uuid
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -105,3 +107,24 @@ def stream_late_data(s, d):
     """Windows that the watermark has closed, appended; later rows for them are dropped."""
     g = _events(s, d, "10 minutes").groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("n"))
     return ended(s, g.select(_label("window.start"), "n"), "append")
+
+
+def _registry(key, frames, state):
+    """Word counts under one prefix, kept as JSON in the state."""
+    seen = json.loads(state.get[0]) if state.exists else {}
+    touched = set()
+    for pdf in frames:
+        for w in pdf["word"]:
+            seen[w] = seen.get(w, 0) + 1
+            touched.add(w)
+    state.update((json.dumps(seen),))
+    names = sorted(touched)
+    yield pd.DataFrame({"word": names, "n": [seen[w] for w in names]})
+
+
+@query
+def stream_state_lexicon(s, d):
+    """Registry of the words met so far, in custom state by two-letter prefix."""
+    w = stream(s, d, "conversations").select(F.explode(la.words(F.col("text"))).alias("word")).withColumn("prefix", F.substring("word", 1, 2))
+    out = w.groupBy("prefix").applyInPandasWithState(_registry, "word string, n long", "seen string", "update", "NoTimeout")
+    return ended(s, out, "update")

@@ -5,6 +5,7 @@ from __future__ import annotations
 from ..plans.romanisation_sql import L, rom, spell, spoken, syl, types, with_, words
 
 ORACLE_SQL = {
+    "stream_state_lexicon": f"SELECT word, count(*) AS n FROM (SELECT unnest(regexp_extract_all(lower(coalesce(text, '')), '[{L}]+')) AS word FROM conversations) GROUP BY word",
     "stream_transcribe": f"""{with_(types("all", "t"), "q AS (SELECT word, unnest(generate_series(0, len(s) - 1)) AS pos, unnest(s) AS cur, false AS link, false AS voiced, false AS lead, true AS short, false AS silent FROM t)", spoken("q", "sp"), f"r AS (SELECT word, {spell(f'list({rom("pron")} ORDER BY pos)')} AS roman FROM sp GROUP BY word)", words("all", "w"))}SELECT doc_id, pos, word, roman FROM w JOIN r USING (word)""",
     "stream_ngram_counts": f"SELECT form, count(*) AS n FROM (SELECT unnest({syl('word')}) AS form FROM (SELECT unnest(regexp_extract_all(lower(coalesce(text, '')), '[{L}]+')) AS word FROM conversations)) GROUP BY form",
     "stream_tumbling": "SELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM events GROUP BY ALL",
