@@ -6,6 +6,8 @@ offsets, so no Python object is made per document unless an operator needs one.
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import hashlib
 import uuid
 from collections.abc import Iterator
@@ -84,6 +86,14 @@ def slices(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = BL
             end = max(at + 1, int(np.searchsorted(off, off[at] + most, side="right")) - 1)
             yield batch.slice(at, end - at)
             at = end
+            release()
+
+
+def release() -> None:
+    """Gives freed memory back to the system: workers live on between tasks, beside others."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # not every C library can
+        ctypes.CDLL(None).malloc_trim(0)
 
 
 def ranges(starts: np.ndarray, counts: np.ndarray) -> np.ndarray:

@@ -16,6 +16,7 @@ rows are each encoded; other columns are ignored.
 from __future__ import annotations
 
 import re
+from array import array
 from dataclasses import dataclass
 
 import numpy as np
@@ -27,7 +28,7 @@ from .common import ranges, slices, table
 from .token_count import MARK, PIECE_MODEL
 
 #: Text bytes indexed together; it bounds a worker's memory.
-BATCH_BYTES = 6 << 20
+BATCH_BYTES = 5 << 18
 MEMO_BITS = 20
 
 
@@ -103,6 +104,10 @@ class Codec:
                 usable.append(i)
                 self.left[i], self.right[i] = last
         self.usable = np.array(sorted(usable), np.int64)
+        #: Characters of the usable pieces, padded with 0.
+        self.chars = np.zeros((len(usable), max((len(self.m.pieces[i]) for i in usable), default=1)), np.uint32)
+        for k, i in enumerate(self.usable.tolist()):
+            self.chars[k, : len(self.m.pieces[i])] = [ord(c) for c in self.m.pieces[i]]
         pairs.sort()
         self.width = n
         self.pair_key = np.array([a * n + b for a, b, _ in pairs], np.int64)
@@ -154,7 +159,7 @@ class Codec:
 
     def neighbours(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         """The same through a direct-mapped memo of fixed size."""
-        pair = a * self.width + b
+        pair = a.astype(np.int64) * self.width + b
         slot = ((pair.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - MEMO_BITS)).astype(np.int64)
         known = self.key[slot] == pair
         out = self.may[slot]
@@ -182,13 +187,12 @@ class Codec:
 
     def _edges(self, sym: np.ndarray, alphabet: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """All occurrences of pieces: suffix array, then binary search of every piece."""
-        index = {chr(c): i for i, c in enumerate(alphabet.tolist())}
-        rows = [(i, [index[c] for c in self.m.pieces[i]]) for i in self.usable.tolist() if all(c in index for c in self.m.pieces[i])]
-        longest = max((len(r) for _, r in rows), default=1)
-        order = suffix_array(sym, longest)
-        wanted = np.full((len(rows), longest), -1, np.int64)
-        for k, (_, r) in enumerate(rows):
-            wanted[k, : len(r)] = r
+        at = np.minimum(np.searchsorted(alphabet, self.chars), len(alphabet) - 1)
+        there = (alphabet[at] == self.chars) | (self.chars == 0)
+        rows = np.flatnonzero(there.all(axis=1))
+        wanted = np.where(self.chars[rows] == 0, -1, at[rows])
+        longest = self.chars.shape[1]
+        order = suffix_array(sym, longest).astype(np.int32)
         low, high = np.zeros(len(rows), np.int64), np.full(len(rows), len(order), np.int64)
         padded = np.concatenate([sym, np.full(longest, -1, np.int64)])
         for d in range(longest):
@@ -199,7 +203,7 @@ class Codec:
             low[on], high[on] = _bound(padded, order, d, c, low[on], high[on], False), _bound(padded, order, d, c, low[on], high[on], True)
         count = high - low
         start = order[ranges(low, count)]
-        return start, np.repeat(np.array([i for i, _ in rows], np.int64), count)
+        return start, np.repeat(self.usable[rows].astype(np.int32), count)
 
     def _relax(self, begin: np.ndarray, size: np.ndarray, start: np.ndarray, piece: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Edges sorted by position in their segment; all segments are relaxed side by side."""
@@ -207,7 +211,8 @@ class Codec:
         depth = (start - np.repeat(begin, size + 1)[start]).astype(np.int32)
         by = np.argsort(depth)
         start, piece, depth = start[by], piece[by], depth[by]
-        length = self.length[piece]
+        del by
+        length = self.length[piece].astype(np.int32)
         last = np.full(n + 1, -1, np.int64)  # the piece that the prefix up to here ends in
         bounds = np.searchsorted(depth, np.arange(int(depth[-1]) + 2)) if len(depth) else np.zeros(1, np.int64)
         for d in range(len(bounds) - 1):
@@ -272,10 +277,10 @@ class Codec:
     def encode(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
         """(ids, offsets) of texts."""
         seen: dict[str, int] = {}
-        flow, counts = [], []
+        flow, counts = array("i"), []
         for t in texts:
             parts = self.cut.findall((MARK if self.m.dummy_prefix else "") + t.replace(" ", MARK)) if t else ()
-            flow += [seen.setdefault(p, len(seen)) for p in parts]
+            flow.extend([seen.setdefault(p, len(seen)) for p in parts])
             counts.append(len(parts))
         segments = list(seen)
         extra, words, kind = [], [], []
@@ -318,7 +323,7 @@ class Codec:
             seg_start[i], seg_count[i] = len(ids) + len(tail), len(got)
             tail += got
         pool = np.concatenate([ids, np.array(tail, np.int64)])
-        f = np.array(flow, np.int64)
+        f = np.frombuffer(flow, np.int32) if len(flow) else np.zeros(0, np.int32)
         out = pool[ranges(seg_start[f], seg_count[f])] if len(f) else np.zeros(0, np.int64)
         per_flow = np.concatenate([[0], np.cumsum(seg_count[f])]) if len(f) else np.zeros(1, np.int64)
         doc = np.zeros(len(texts) + 1, np.int64)
@@ -387,8 +392,8 @@ def encode(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str
             ids, off = codec.encode(texts)
             back = [None] * len(texts)
             if check:
-                flat_ids, o = ids.tolist(), off.tolist()
-                back = [codec.decode(flat_ids[o[i] : o[i + 1]]) == (t or "") for i, t in enumerate(texts)]
+                o = off.tolist()
+                back = [codec.decode(ids[o[i] : o[i + 1]].tolist()) == (t or "") for i, t in enumerate(texts)]
             lists = pa.ListArray.from_arrays(pa.array(off.astype(np.int32)), pa.array(ids))
             yield pa.RecordBatch.from_arrays([b.column(c) for c in [id_col, *keep]] + [pa.array(np.diff(off)), lists, pa.array(back, pa.bool_())], [id_col, *keep, "n_tokens", "token_ids", "round_trip"])
 

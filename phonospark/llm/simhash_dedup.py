@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import checkpoint_dir, longs, slices, table
+from .common import checkpoint_dir, longs, release, slices, table
 
 BITS = 64
 RADIUS = 3
@@ -224,6 +224,8 @@ def link_edges(distinct: DataFrame, radius: int = RADIUS, hot: int | None = None
         a, b = links_within(fp, group, ~mask, radius)
         pair = np.unique(np.sort(np.stack([fp[a].view(np.int64), fp[b].view(np.int64)], axis=1), axis=1), axis=0)
         yield pa.RecordBatch.from_arrays([pa.array(pair[:, 0]), pa.array(pair[:, 1])], ["u", "v"])
+        del t, own, fp, pair
+        release()
 
     return block_keys(distinct, radius, hot).repartition("mask", "key").mapInArrow(run, "u long, v long")
 

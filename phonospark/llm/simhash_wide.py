@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import checkpoint_dir, longs, mixed, slices
+from .common import checkpoint_dir, longs, mixed, release, slices
 from .simhash_dedup import components, forest, shingle_hashes
 
 WORDS = 4
@@ -95,6 +95,7 @@ def _keyed(frame: DataFrame, tables: int, bits: int, level: int) -> DataFrame:
                         table = old[0] * 64 + t + 1_000_000 * level
                         key = (mixed(old[1].view(np.uint64) + np.uint64(t + 1)) ^ mixed(key.view(np.uint64))).view(np.int64)
                     yield pa.RecordBatch.from_arrays([pa.array(table), pa.array(key), *(b.column(c) for c in COLS)], ["table", "key", *COLS])
+        release()
 
     return frame.mapInArrow(run, "table long, key long, " + ", ".join(f"{c} long" for c in COLS))
 
@@ -162,6 +163,8 @@ def link_edges(distinct: DataFrame, similarity: float = SIMILARITY, hot: int | N
         u, v = _name(fp[a]), _name(fp[b])
         pair = np.unique(np.sort(np.stack([u, v], axis=1), axis=1), axis=0)
         yield pa.RecordBatch.from_arrays([pa.array(pair[:, 0]), pa.array(pair[:, 1])], ["u", "v"])
+        del t, own, fp, pair
+        release()
 
     return dealt.repartition("table", "key").mapInArrow(run, "u long, v long")
 

@@ -43,7 +43,7 @@ TRAIN_PER_CLASS = 2000
 TRAIN_CHARS = 20_000
 TRAIN_TOKENS = 6000
 THRESHOLD = 0.7
-MEMO_TOKENS = 400_000
+MEMO_TOKENS = 100_000
 START = "^"
 _ENDS = re.compile(r"[.!?;\n\r]+(?=\s|$)")
 _TRIM = re.compile(r"^\W+|\W+$")
