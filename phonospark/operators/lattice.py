@@ -121,14 +121,22 @@ def best_path(n: int, steps) -> tuple[int, list[str]]:
 
 
 def segmentations(edge_table: DataFrame) -> DataFrame:
-    """(unit, syls): every path, by extending frontiers edge by edge (small units; the count is exponential)."""
-    e = edge_table.select(F.col("unit").alias("u"), F.col("b").alias("eb"), F.col("e").alias("ee"), F.col("form").alias("ef")).persist()
-    front = edge_table.select("unit").distinct().select("unit", F.lit(0).alias("at"), F.array().cast("array<string>").alias("syls"))
-    done = None
-    while True:
-        front = front.join(e, (F.col("unit") == F.col("u")) & (F.col("at") == F.col("eb"))).select("unit", F.col("ee").alias("at"), F.concat("syls", F.array("ef")).alias("syls")).persist()
-        full = front.filter(F.col("at") == F.length("unit")).select("unit", "syls")
-        done = full if done is None else done.unionByName(full)
-        if not front.filter(F.col("at") < F.length("unit")).head(1):
-            return done
-        front = front.filter(F.col("at") < F.length("unit"))
+    """(unit, syls): every path of every unit (small units; the count is exponential in the length)."""
+
+    def run(batches):
+        for batch in batches:
+            units, paths = [], []
+            for unit, own in zip(batch.column("unit").to_pylist(), batch.column("edges").to_pylist(), strict=True):
+                leaving: dict[int, list[tuple[int, str]]] = {}
+                for x in own:
+                    leaving.setdefault(x["b"], []).append((x["e"], x["form"]))
+                todo: list[tuple[int, list[str]]] = [(0, [])]
+                while todo:
+                    at, path = todo.pop()
+                    if at == len(unit):
+                        units.append(unit)
+                        paths.append(path)
+                    todo += [(e, [*path, form]) for e, form in leaving.get(at, ())]
+            yield pa.RecordBatch.from_arrays([pa.array(units, pa.string()), pa.array(paths, pa.list_(pa.string()))], ["unit", "syls"])
+
+    return rows(edge_table).mapInArrow(run, "unit string, syls array<string>")

@@ -157,17 +157,6 @@ ORACLE_SQL["group_free"] = f"""{with_(GAPS)}SELECT raw, word_no, string_agg(form
 FROM (SELECT *, sum(CASE WHEN coalesce(gain, 0) <= 0 THEN 1 ELSE 0 END) OVER (PARTITION BY raw ORDER BY i)::BIGINT AS word_no FROM gaps) GROUP BY raw, word_no"""
 
 
-def grouped(lex: str) -> str:
-    """CTEs from gaps and a lexicon (word, extra): best words by frontiers over syllable positions."""
-    return f"""cum AS (SELECT *, sum(coalesce(gain, 0)) OVER (PARTITION BY raw ORDER BY i)::BIGINT AS up FROM gaps),
-span0 AS (SELECT a.raw, a.i, b.i + 1 AS j, b.up - a.up AS s, (SELECT string_agg(form, '' ORDER BY c.i) FROM gaps c WHERE c.raw = a.raw AND c.i BETWEEN a.i AND b.i) AS word FROM cum a JOIN cum b ON b.raw = a.raw AND b.i BETWEEN a.i AND a.i + 7),
-span AS (SELECT raw, i, j, span0.word, s + coalesce(extra, 0) AS s FROM span0 LEFT JOIN {lex} lx ON lx.word = span0.word WHERE j - i = 1 OR lx.word IS NOT NULL),
-ends AS (SELECT raw, max(i) + 1 AS n FROM gaps GROUP BY raw),
-dp AS (SELECT raw, 0 AS loc, 0::BIGINT AS total, []::VARCHAR[] AS ws FROM ends UNION ALL SELECT raw, loc, total, ws FROM (
-  SELECT s.raw, s.j AS loc, dp.total + s.s AS total, list_append(dp.ws, s.word) AS ws, row_number() OVER (PARTITION BY s.raw, s.j ORDER BY dp.total + s.s DESC, list_append(dp.ws, s.word)) AS r FROM dp JOIN span s ON s.raw = dp.raw AND s.i = dp.loc) WHERE r = 1),
-best AS (SELECT raw, total AS strength, array_to_string(ws, ' ') AS words FROM (SELECT dp.raw, total, ws, row_number() OVER (PARTITION BY dp.raw ORDER BY total DESC, ws) AS r FROM dp JOIN ends ON ends.raw = dp.raw AND loc = n) WHERE r = 1)"""
-
-
 NAMES = f"""nm AS (SELECT DISTINCT * FROM (
   SELECT 'place' AS kind, array_to_string(regexp_extract_all(lower(p_name), '[{L}]+'), ' ') AS raw FROM part UNION ALL SELECT 'place', array_to_string(regexp_extract_all(lower(r_name), '[{L}]+'), ' ') FROM region
   UNION ALL SELECT 'word', unnest(regexp_extract_all(lower(regexp_extract(url, '//([^/]+)', 1)), '[{L}]+')) FROM pages))"""
@@ -300,4 +289,3 @@ SELECT 'abbreviation' AS kind, count(*) AS forms, coalesce(sum(n), 0)::BIGINT AS
 ORACLE_SQL["corpus_sizes"] = f"{with_(PATS)}SELECT 'words' AS name, (SELECT sum(n)::BIGINT FROM tf_t) AS n UNION ALL SELECT 'word types', (SELECT count(*) FROM tf_t) UNION ALL SELECT 'syllables', (SELECT sum(n)::BIGINT FROM tf) UNION ALL SELECT 'forms', (SELECT count(*) FROM tf) UNION ALL SELECT 'patterns', (SELECT count(*) FROM pats) UNION ALL SELECT 'exceptions', (SELECT count(*) FROM excs)"
 ORACLE_SQL["published_arithmetic"] = "SELECT *, (count * 20000 + total) // (total * 2) AS computed, (count * 20000 + total) // (total * 2) = hundredths AS matches FROM (VALUES (18311::BIGINT, 18388::BIGINT, 9958::BIGINT), (77, 18388, 42), (935, 990, 9444), (55, 990, 556), (18311, 18316, 9997), (961, 990, 9707), (29, 990, 293)) t(count, total, hundredths)"
 ORACLE_SQL["bayes_order"] = f"{with_(CTX)}SELECT k, count(*) AS forms, count(*) FILTER (top <= 1) AS proper FROM (SELECT cur, count(*) AS k, max(p) AS top FROM (SELECT cur, n / sum(n) OVER (PARTITION BY prev, cur, nxt) AS p FROM ctx) GROUP BY cur) GROUP BY k"
-ORACLE_SQL["group_lexicon"] = f"{with_(GAPS, words('train', 'lw'), 'lexi AS (SELECT DISTINCT word, 0 AS extra FROM lw)', grouped('lexi'))}SELECT * FROM best"
