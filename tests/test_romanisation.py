@@ -90,8 +90,10 @@ def test_free_grouping_equals_best_of_all(spark, toy):
         assert sum(s for _, s in ws) == max(r.strength for r in every if r.raw == raw)
         assert len([r for r in every if r.raw == raw]) == 4
     lex = spark.createDataFrame([("abc",), ("bd",)], "word string")
-    best = {r.raw: r.words for r in co.group_lexicon(g, lex).collect()}
-    assert best["r1"] == ["abc"] or "".join(best["r1"]) == "abc"
+    best = {r.raw: (r.strength, r.words) for r in co.group_lexicon(g, lex).collect()}
+    for raw, got in best.items():
+        allowed = [(-r.strength, r.words.split(" ")) for r in every if r.raw == raw and all(len(w) == 1 or w in ("abc", "bd") for w in r.words.split(" "))]
+        assert (-got[0], got[1]) == min(allowed)
     user = spark.createDataFrame([("bd",)], "word string")
     assert {r.raw: r.words for r in co.group_lexicon(g, lex, user).collect()}["r2"] == ["a", "bd"]
 
