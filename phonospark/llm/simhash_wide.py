@@ -1,14 +1,18 @@
 """SimHash near-dedup by similarity: the operator of simhash_dedup.py for texts that share 80 % of their shingles.
 
-64 bits and three of them apart find only almost equal texts. Here a fingerprint has WIDE bits over the set of shingles;
-the share of differing bits estimates the angle between two texts' shingle sets and with it their Jaccard index. Pairs meet
-under keys of k bits drawn from the fingerprint, k growing with the logarithm of the number of distinct fingerprints, in as
-many tables as make a pair at the limit meet with probability RECALL (pairs above it almost surely). Within a key the
-pivot table discards pairs by their largest coordinate difference and survivors are verified; keys with many fingerprints
-are dealt out by further bits. Components are those of simhash_dedup.py.
-
-Unlike the exact search within three bits, this one can lose a pair right at the limit; measured recall is in the tests.
-Edge cases are those of simhash_dedup.py; texts without words are one group.
+64 bits and three of them apart find only almost equal texts. Here texts are sets of shingles, and those whose Jaccard index
+is at the limit or above are linked:
+
+* Keys: in any order of all shingles, two such sets share one of their first n - ceil(limit * n) + 1 shingles. Sets meet
+  under these, so none is lost. Shingles that a sample shows to be common come last in the order; that saves work only.
+* Filter: a fingerprint of WIDE bits over the set estimates the angle between two sets. Within a key the pivot table
+  discards pairs by their largest coordinate difference, then bits over SLACK standard deviations beyond the limit. Sets of
+  at most SMALL shingles, where the estimate is rough, are compared by size only.
+* A key with more than HOT sets is not searched: all its sets stay candidates of each other, which loses none either.
+* Verification: set_links.py decides the pairs of every component of candidates by their exact Jaccard index.
+
+Components of the verified links are those of simhash_dedup.py. Edge cases are those of simhash_dedup.py; texts without words
+are one group.
 """
 
 from __future__ import annotations
@@ -20,17 +24,19 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import set_links
 from .common import checkpoint_dir, longs, mixed, release, slices
 from .simhash_dedup import components, forest, shingle_hashes
 
 WORDS = 4
 WIDE = 64 * WORDS
 SIMILARITY = 0.8
-RECALL = 0.97
 #: Standard deviations that the estimate may err on the side of finding a pair.
-SLACK = 1.25
+SLACK = 5
+SMALL = 16
 HOT = 2048
-EXTRA_BITS, EXTRA_TABLES, LEVELS = 10, 6, 4
+#: One text in SAMPLE is read for the common shingles; those of at least COMMON texts of the sample come last, MOST at most.
+SAMPLE, COMMON, MOST = 32, 8, 200_000
 PIVOTS = np.random.default_rng(65).integers(0, 2**63, (8, WORDS), dtype=np.uint64)
 COLS = [f"w{i}" for i in range(WORDS)]
 
@@ -45,9 +51,13 @@ def radius_of(similarity: float) -> int:
     return int(WIDE * p + SLACK * math.sqrt(WIDE * p * (1 - p)))
 
 
-def wide_fingerprint(text: bytes, shingle: int) -> np.ndarray:
-    """WORDS numbers of 64 bits; zero for a text without words."""
-    h = np.unique(np.concatenate([np.zeros(0, np.uint64), *shingle_hashes(text, shingle)]))
+def shingle_set(text: str | None, shingle: int) -> np.ndarray:
+    """The hashes of a text's shingles, ascending."""
+    return np.unique(np.concatenate([np.zeros(0, np.uint64), *shingle_hashes(text.encode("utf-8", "surrogatepass") if text else b"", shingle)]))
+
+
+def wide_fingerprint(h: np.ndarray) -> np.ndarray:
+    """WORDS numbers of 64 bits over a shingle set; zero for an empty one."""
     out = np.zeros(WORDS, np.uint64)
     if not len(h):
         return out
@@ -60,53 +70,45 @@ def wide_fingerprint(text: bytes, shingle: int) -> np.ndarray:
     return out
 
 
-def _bits(fp: np.ndarray) -> np.ndarray:
-    return np.unpackbits(np.ascontiguousarray(fp).view(np.uint8).reshape(len(fp), -1), axis=1)
-
-
-def _draws(tables: int, bits: int, level: int) -> list[np.ndarray]:
-    rng = np.random.default_rng([level, bits, tables])
-    return [np.sort(rng.choice(WIDE, bits, replace=False)) for _ in range(tables)]
+def set_name(h: np.ndarray) -> int:
+    """One number for a shingle set."""
+    return int(mixed(np.array([mixed(h).sum(dtype=np.uint64) + np.uint64(len(h))], np.uint64)).view(np.int64)[0])
 
 
-def plan(distinct: int, similarity: float = SIMILARITY) -> tuple[int, int]:
-    """(bits of a key, tables) for so many distinct fingerprints."""
-    bits = min(48, max(6, round(math.log2(max(2, distinct))) - 2))
-    meet = (1 - bit_gap(similarity)) ** bits
-    return bits, max(1, math.ceil(math.log(1 - RECALL) / math.log(1 - meet)))
+def prefix(h: np.ndarray, similarity: float, common: np.ndarray) -> np.ndarray:
+    """The shingles of a set of which a similar set shares one: the first in the order of `common` (rarest first), others before."""
+    if not len(h):
+        return h
+    keep = len(h) - math.ceil(similarity * len(h) - 1e-9) + 1
+    place = np.zeros(len(h), np.int64)
+    if len(common):
+        by = np.argsort(common)
+        at = np.minimum(np.searchsorted(common[by], h), len(common) - 1)
+        place = np.where(common[by][at] == h, by[at] + 1, 0)
+    return h[np.lexsort((h, place))[:keep]]
 
 
-def _keyed(frame: DataFrame, tables: int, bits: int, level: int) -> DataFrame:
-    """(table, key, fingerprint): every fingerprint under every table; deeper levels extend the key that it has."""
-    draws = _draws(tables, bits, level)
+def common_shingles(docs: DataFrame, shingle: int, text_col: str = "text") -> np.ndarray:
+    """Shingles that are frequent in a sample of the texts, rarest first."""
 
     def run(batches):
-        power = np.int64(1) << np.arange(bits, dtype=np.int64)
-        for whole in batches:
-            for at in range(0, whole.num_rows, 20_000):
-                b = whole.slice(at, 20_000)
-                fp = np.stack([longs(b.column(c)) for c in COLS], axis=1).view(np.uint64)
-                on = _bits(fp)
-                old = (longs(b.column("table")), longs(b.column("key"))) if level else None
-                for t, d in enumerate(draws):
-                    key = on[:, d].astype(np.int64) @ power
-                    table = np.full(len(fp), t, np.int64)
-                    if old is not None:
-                        table = old[0] * 64 + t + 1_000_000 * level
-                        key = (mixed(old[1].view(np.uint64) + np.uint64(t + 1)) ^ mixed(key.view(np.uint64))).view(np.int64)
-                    yield pa.RecordBatch.from_arrays([pa.array(table), pa.array(key), *(b.column(c) for c in COLS)], ["table", "key", *COLS])
-        release()
+        for b in slices(batches, text_col):
+            for t in b.column(text_col).to_pylist():
+                yield pa.RecordBatch.from_arrays([pa.array(shingle_set(t, shingle).view(np.int64))], ["h"])
 
-    return frame.mapInArrow(run, "table long, key long, " + ", ".join(f"{c} long" for c in COLS))
+    some = docs.select(text_col).filter(F.pmod(F.xxhash64(text_col, F.lit(5)), F.lit(SAMPLE)) == 0).distinct()
+    n = some.mapInArrow(run, "h long").groupBy("h").agg(F.count("*").alias("n")).filter(F.col("n") >= COMMON)
+    rows = n.orderBy(F.desc("n"), "h").limit(MOST).collect()
+    return np.array([r.h for r in reversed(rows)], np.int64).view(np.uint64)
 
 
-def _links(fp: np.ndarray, group: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
-    """Edges (indices) that connect whatever is within the radius in equal groups (sorted ascending)."""
+def _links(fp: np.ndarray, size: np.ndarray, group: np.ndarray, radius: int, similarity: float) -> tuple[np.ndarray, np.ndarray]:
+    """Edges (indices) that connect whatever may be similar in equal groups (sorted ascending)."""
     n = len(fp)
     pivot = np.bitwise_count(fp[:, None, :] ^ PIVOTS[None]).sum(axis=2, dtype=np.int16)
     begin = np.flatnonzero(np.concatenate([[True], group[1:] != group[:-1]])) if n else np.zeros(0, np.int64)
-    size = np.diff(np.append(begin, n))
-    left = np.repeat(begin + size, size) - np.arange(n) - 1
+    count = np.diff(np.append(begin, n))
+    left = np.repeat(begin + count, count) - np.arange(n) - 1
     root = np.arange(n)
     step = 1
     live = np.flatnonzero(left >= step)
@@ -115,11 +117,12 @@ def _links(fp: np.ndarray, group: np.ndarray, radius: int) -> tuple[np.ndarray,
         for c in range(0, len(live), 1 << 17):
             a = live[c : c + (1 << 17)]
             b = a + step
-            open_ = root[a] != root[b]
-            a, b = a[open_], b[open_]
-            near = np.abs(pivot[a] - pivot[b]).max(axis=1) <= radius
-            a, b = a[near], b[near]
-            near = np.bitwise_count(fp[a] ^ fp[b]).sum(axis=1, dtype=np.int64) <= radius
+            low, high = np.minimum(size[a], size[b]), np.maximum(size[a], size[b])
+            open_ = (root[a] != root[b]) & (low >= similarity * high - 1e-9)
+            a, b, tiny = a[open_], b[open_], high[open_] <= SMALL
+            near = tiny | (np.abs(pivot[a] - pivot[b]).max(axis=1) <= radius)
+            a, b, tiny = a[near], b[near], tiny[near]
+            near = tiny | (np.bitwise_count(fp[a] ^ fp[b]).sum(axis=1, dtype=np.int64) <= radius)
             kept_a.append(a[near])
         a = np.concatenate(kept_a)
         if len(a):
@@ -130,69 +133,86 @@ def _links(fp: np.ndarray, group: np.ndarray, radius: int) -> tuple[np.ndarray,
     return root[child], child
 
 
-def link_edges(distinct: DataFrame, similarity: float = SIMILARITY, hot: int | None = None) -> DataFrame:
-    """(u, v): edges between the ids of distinct fingerprints (columns fp, w0..) that are similar enough."""
+def candidate_edges(distinct: DataFrame, similarity: float = SIMILARITY, hot: int | None = None) -> DataFrame:
+    """(u, v): edges that connect at least all similar sets. distinct: node, n (members), keys, w0.. of every set."""
     hot, radius = hot or HOT, radius_of(similarity)
-    bits, tables = plan(distinct.count(), similarity)
-    keyed = _keyed(distinct.select(*COLS), tables, bits, 0)
-    parts = []
-    for level in range(1, LEVELS + 1):
-        heavy = keyed.groupBy("table", "key").agg(F.count("*").alias("n")).filter(F.col("n") > hot).select("table", "key").checkpoint()
-        if level == LEVELS or not heavy.head(1):
-            parts.append(keyed)
-            break
-        parts.append(keyed.join(heavy, ["table", "key"], "left_anti"))
-        keyed = _keyed(keyed.join(heavy, ["table", "key"], "left_semi").select("table", "key", *COLS), EXTRA_TABLES, EXTRA_BITS, level).checkpoint()
-    dealt = parts[0].select("table", "key", *COLS)
-    for p in parts[1:]:
-        dealt = dealt.union(p.select("table", "key", *COLS))
+    keyed = distinct.select(F.explode("keys").alias("key"), "node", "n", *COLS)
+    heavy = keyed.groupBy("key").agg(F.count("*").alias("many"), F.min("node").alias("lead")).filter(F.col("many") > hot).select("key", "lead").checkpoint()
+    star = None
+    if heavy.head(1):
+        star = keyed.select("key", "node").join(F.broadcast(heavy), "key").select(F.col("lead").alias("u"), F.col("node").alias("v"))
+        keyed = keyed.join(F.broadcast(heavy), "key", "left_anti")
 
     def run(batches):
-        own = list(batches)
-        if not sum(b.num_rows for b in own):
+        own = [b for b in batches if b.num_rows]
+        if not own:
             return
         t = pa.Table.from_batches(own)
-        table, key = longs(t.column("table")), longs(t.column("key"))
-        by = np.lexsort((key, table))
-        table, key = table[by], key[by]
-        group = np.cumsum(np.concatenate([[0], (table[1:] != table[:-1]) | (key[1:] != key[:-1])]))
+        key = longs(t.column("key"))
+        by = np.argsort(key, kind="stable")
+        key = key[by]
+        group = np.cumsum(np.concatenate([[0], key[1:] != key[:-1]]))
         several = np.repeat(np.bincount(group) > 1, np.bincount(group))
         by, group = by[several], group[several]
+        node, size = longs(t.column("node"))[by], longs(t.column("n"))[by]
         fp = np.stack([longs(t.column(c))[by] for c in COLS], axis=1).view(np.uint64)
-        a, b = _links(fp, group, radius)
-        u, v = _name(fp[a]), _name(fp[b])
-        pair = np.unique(np.sort(np.stack([u, v], axis=1), axis=1), axis=0)
+        a, b = _links(fp, size, group, radius, similarity)
+        pair = np.unique(np.sort(np.stack([node[a], node[b]], axis=1), axis=1), axis=0)
         yield pa.RecordBatch.from_arrays([pa.array(pair[:, 0]), pa.array(pair[:, 1])], ["u", "v"])
         del t, own, fp, pair
         release()
 
-    return dealt.repartition("table", "key").mapInArrow(run, "u long, v long")
+    near = keyed.select("key", "node", "n", *COLS).repartition("key").mapInArrow(run, "u long, v long")
+    return near if star is None else near.union(star)
 
 
-def _name(fp: np.ndarray) -> np.ndarray:
-    """One number for a fingerprint."""
-    out = np.zeros(len(fp), np.uint64)
-    for j in range(WORDS):
-        out = mixed(out + fp[:, j] + np.uint64(j))
-    return out.view(np.int64)
+def _row_name(id_col: str, text_col: str) -> list:
+    """Two numbers that rows share only if they have one id and one text."""
+    return [F.xxhash64(F.col(id_col).isNull(), id_col, text_col).alias("_k1"), F.xxhash64(F.lit(7), text_col, id_col).alias("_k2")]
 
 
-def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """id, component_id of every row: the least id that chains of similar texts reach."""
+def set_groups(docs: DataFrame, shingle: int = 5, similarity: float = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """id, _k1, _k2 (names of id and text) and group of every row: the group is one for all that chains of similar texts reach."""
     checkpoint_dir(docs.sparkSession)
+    common = docs.sparkSession.sparkContext.broadcast(common_shingles(docs, shingle, text_col))
 
     def run(batches):
         for b in slices(batches, text_col):
-            fp = np.array([wide_fingerprint(t.encode("utf-8", "surrogatepass") if t else b"", shingle) for t in b.column(text_col).to_pylist()], np.uint64)
-            yield pa.RecordBatch.from_arrays([b.column(id_col), pa.array(_name(fp)), *(pa.array(np.ascontiguousarray(fp[:, j]).view(np.int64)) for j in range(WORDS))], [id_col, "fp", *COLS])
+            sets = [shingle_set(t, shingle) for t in b.column(text_col).to_pylist()]
+            fp = np.array([wide_fingerprint(h) for h in sets], np.uint64)
+            keys = [prefix(h, similarity, common.value).view(np.int64) for h in sets]
+            off = np.concatenate([[0], np.cumsum([len(k) for k in keys])]).astype(np.int32)
+            yield pa.RecordBatch.from_arrays(
+                [b.column(id_col), b.column("_k1"), b.column("_k2"), pa.array([set_name(h) for h in sets], pa.int64()), pa.array([len(h) for h in sets], pa.int64()), pa.ListArray.from_arrays(pa.array(off), pa.array(np.concatenate(keys))), *(pa.array(np.ascontiguousarray(fp[:, j]).view(np.int64)) for j in range(WORDS))],
+                [id_col, "_k1", "_k2", "node", "n", "keys", *COLS],
+            )
+
+    def members(batches):
+        for b in slices(batches, text_col):
+            sets = [shingle_set(t, shingle) for t in b.column(text_col).to_pylist()]
+            off = np.concatenate([[0], np.cumsum([len(h) for h in sets])]).astype(np.int32)
+            yield pa.RecordBatch.from_arrays([b.column("node"), pa.ListArray.from_arrays(pa.array(off), pa.array(np.concatenate(sets).view(np.int64)))], ["node", "members"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    prints = docs.select(id_col, text_col).mapInArrow(run, f"`{id_col}` {kind}, fp long, " + ", ".join(f"{c} long" for c in COLS)).checkpoint()
-    distinct = prints.groupBy("fp", *COLS).agg(F.min(id_col).alias("low")).checkpoint()
-    roots = components(link_edges(distinct, similarity))
-    classes = distinct.join(roots, distinct["fp"] == roots["node"], "left").select("fp", "low", F.coalesce("root", "fp").alias("root"))
-    least = classes.groupBy("root").agg(F.min("low").alias("component_id"))
-    return prints.select(id_col, "fp").join(classes.join(least, "root").select("fp", "component_id"), "fp").select(id_col, "component_id")
+    named = docs.select(id_col, text_col, *_row_name(id_col, text_col))
+    prints = named.mapInArrow(run, f"`{id_col}` {kind}, _k1 long, _k2 long, node long, n long, keys array<long>, " + ", ".join(f"{c} long" for c in COLS)).checkpoint()
+    #: A set is taken from one of its rows; others with its words need not be sent.
+    one = prints.groupBy("node").agg(F.min(F.struct("_k1", "_k2")).alias("k")).select("node", "k.*").checkpoint()
+    distinct = prints.join(one, ["node", "_k1", "_k2"], "left_semi").dropDuplicates(["node"]).select("node", "n", "keys", *COLS).checkpoint()
+    near = components(candidate_edges(distinct, similarity))
+    candidates = near.union(near.select("root", "root").distinct()).checkpoint()
+    wanted = one.join(candidates, "node").select("node", "_k1", "_k2").checkpoint()
+    texts = named.select(text_col, "_k1", "_k2").join(wanted, ["_k1", "_k2"]).select("node", text_col)
+    sets = texts.mapInArrow(members, "node long, members array<long>").checkpoint()
+    roots = components(set_links.verified(candidates, sets, similarity))
+    return prints.select(id_col, "_k1", "_k2", "node").join(roots, "node", "left").select(id_col, "_k1", "_k2", F.coalesce("root", "node").alias("group"))
+
+
+def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """id, component_id of every row: the least id that chains of similar texts reach."""
+    found = set_groups(docs, shingle, similarity, id_col, text_col).checkpoint()
+    least = found.groupBy("group").agg(F.min(id_col).alias("component_id"))
+    return found.join(least, "group").select(id_col, "component_id")
 
 
 def one_of_each(docs: DataFrame, shingle: int = 5, similarity: float = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -140,3 +140,25 @@ def test_similar_texts_meet_and_others_do_not(spark, hot, monkeypatch):
     assert all(truth[i] == truth[c] for i, c in got.items())
     joined = sum(got[i] == truth.index(truth[i]) for i, _ in rows)
     assert joined >= 0.97 * len(rows)
+
+
+def pair_at(rnd, shared, own):
+    """Two texts whose shingle sets share `shared` members and have `own` further ones each (own of 5 and more)."""
+    word = lambda: f"x{rnd.getrandbits(40)}"
+    common = [word() for _ in range(shared + 4)]
+    a, b = ([*common, *(word() for _ in range(own))] for _ in range(2))
+    return " ".join(a), " ".join(b)
+
+
+def linked(spark, pairs):
+    df = spark.createDataFrame([(2 * i + j, t) for i, p in enumerate(pairs) for j, t in enumerate(p)], "doc_id long, text string")
+    got = {r.doc_id: r.component_id for r in wide.similar_groups(df).collect()}
+    return [got[2 * i] == got[2 * i + 1] for i in range(len(pairs))]
+
+
+def test_no_pair_at_the_limit_is_lost(spark):
+    rnd = random.Random(11)
+    pairs = [pair_at(rnd, 8 * k, k) for k in [1, 2, 3, 5, 8, 13, 20, 40] * 50]
+    for a, b in pairs[:8]:
+        assert len(shingles(a) & shingles(b)) * 5 == len(shingles(a) | shingles(b)) * 4
+    assert all(linked(spark, pairs))
