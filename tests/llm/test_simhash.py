@@ -162,3 +162,13 @@ def test_no_pair_at_the_limit_is_lost(spark):
     for a, b in pairs[:8]:
         assert len(shingles(a) & shingles(b)) * 5 == len(shingles(a) | shingles(b)) * 4
     assert all(linked(spark, pairs))
+
+
+def test_texts_under_the_limit_stay(spark):
+    rnd = random.Random(12)
+    pairs = [pair_at(rnd, s * k, o * k) for s, o in ((15, 2), (7, 1), (6, 1), (14, 3), (14, 4), (12, 4)) for k in (1, 3, 9) for _ in range(15)]
+    assert not any(linked(spark, pairs))
+    template = " ".join(f"t{i}" for i in range(64))
+    family = [template + " " + " ".join(f"x{rnd.getrandbits(40)}" for _ in range(10)) for _ in range(60)]
+    df = spark.createDataFrame(list(enumerate(family)), "doc_id long, text string")
+    assert wide.one_of_each(df).count() == 60
