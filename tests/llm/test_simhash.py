@@ -172,3 +172,30 @@ def test_texts_under_the_limit_stay(spark):
     family = [template + " " + " ".join(f"x{rnd.getrandbits(40)}" for _ in range(10)) for _ in range(60)]
     df = spark.createDataFrame(list(enumerate(family)), "doc_id long, text string")
     assert wide.one_of_each(df).count() == 60
+
+
+def variants(rnd):
+    """Families of texts that differ in a few words at their end, so that links of 0.8 and pairs below it mix."""
+    out = []
+    for f in range(3):
+        base = [f"f{f}w{i}" for i in range(80)]
+        out += [" ".join([*base, *(f"x{rnd.getrandbits(40)}" for _ in range(rnd.randint(4, 18)))]) for _ in range(40)]
+        out += [" ".join(base[rnd.randint(0, 14) : 80 - rnd.randint(0, 8)]) for _ in range(20)]
+    return list(dict.fromkeys(out))
+
+
+@pytest.mark.parametrize(("hot", "big"), [(4, 7), (16, 30), (2048, 1000)])
+def test_hot_keys_and_large_components_lose_no_link(spark, monkeypatch, hot, big):
+    monkeypatch.setattr(wide, "HOT", hot)
+    if hasattr(wide, "set_links"):
+        monkeypatch.setattr(wide.set_links, "BIG", big)
+    texts = variants(random.Random(13))
+    sets = [shingles(t) for t in texts]
+    root = list(range(len(texts)))
+    for i in range(len(texts)):
+        for j in range(i):
+            if len(sets[i] & sets[j]) * 5 >= len(sets[i] | sets[j]) * 4 and root[i] != root[j]:
+                low, high = sorted((root[i], root[j]))
+                root = [low if r == high else r for r in root]
+    got = {r.doc_id: r.component_id for r in wide.similar_groups(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    assert [got[i] for i in range(len(texts))] == root
