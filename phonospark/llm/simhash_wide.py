@@ -218,12 +218,14 @@ def similar_groups(docs: DataFrame, shingle: int = 5, similarity: float = SIMILA
 def one_of_each(docs: DataFrame, shingle: int = 5, similarity: float = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of docs, all columns, with one document of each group: that with the least id (one of its rows, if it repeats).
 
-    Groups in which no row has an id keep one row.
+    Rows are told apart by id and text, so an id (or none) that several rows share removes no other text. Groups in which no
+    row has an id keep one row.
     """
-    found = similar_groups(docs, shingle, similarity, id_col, text_col).checkpoint()
-    go = found.filter(~F.col(id_col).eqNullSafe(F.col("component_id"))).select(F.col(id_col).alias("_gone")).distinct()
-    same = docs[id_col].eqNullSafe(F.col("_gone")) if go.filter("_gone is null").head(1) else docs[id_col] == F.col("_gone")
-    kept = docs.join(go, same, "left_anti")
-    #: An id that several rows share is rare; only then are whole rows compared.
-    repeated = found.groupBy(id_col).agg(F.count("*").alias("n")).filter("n > 1").head(1)
-    return kept.dropDuplicates([id_col]) if repeated else kept
+    found = set_groups(docs, shingle, similarity, id_col, text_col).checkpoint()
+    rank = F.struct(F.col(id_col).isNull().alias("none"), F.col(id_col).alias("id"), "_k1", "_k2")
+    stay = found.groupBy("group").agg(F.min(rank).alias("r")).select("r._k1", "r._k2")
+    mine = docs.select("*", *_row_name(id_col, text_col))
+    kept = mine.join(stay, ["_k1", "_k2"], "left_semi")
+    #: Rows that share both are rare; only then are rows compared.
+    repeated = found.groupBy("_k1", "_k2").agg(F.count("*").alias("n")).filter("n > 1").head(1)
+    return (kept.dropDuplicates(["_k1", "_k2"]) if repeated else kept).select(*docs.columns)

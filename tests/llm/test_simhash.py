@@ -199,3 +199,11 @@ def test_hot_keys_and_large_components_lose_no_link(spark, monkeypatch, hot, big
                 root = [low if r == high else r for r in root]
     got = {r.doc_id: r.component_id for r in wide.similar_groups(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
     assert [got[i] for i in range(len(texts))] == root
+
+
+def test_shared_or_missing_ids_remove_no_other_text(spark):
+    t = texts()
+    rows = [(1, t[0]), (None, t[0]), (None, t[20]), (None, t[40]), (2, t[60]), (3, t[0]), (3, t[30]), (4, t[12]), (4, t[50])]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sorted((tuple(r) for r in wide.one_of_each(df).collect()), key=str)
+    assert got == sorted([r for r in rows if r not in [(None, t[0]), (3, t[0])]], key=str)
