@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from .units import dealt
+
 DELTA, TAU, CAP = 0.5, 0.0, 3_000_000
 MAX_SYLLABLES = 8
 
@@ -60,7 +61,7 @@ def group_free(gap_table: DataFrame) -> DataFrame:
 
 def spans(gap_table: DataFrame, most: int = MAX_SYLLABLES) -> DataFrame:
     """(raw, i, j, word, strength): candidate words of up to `most` syllables; strength is the sum over inner pairs."""
-    per = gap_table.groupBy("raw").agg(F.array_sort(F.collect_list(F.struct("i", "form", "gain"))).alias("g"))
+    per = dealt(gap_table, "raw").groupBy("raw").agg(F.array_sort(F.collect_list(F.struct("i", "form", "gain"))).alias("g"))
     n = F.size("g")
     each = F.flatten(F.transform(F.sequence(F.lit(0), n - 1), lambda i: F.transform(F.sequence(i, F.least(n - 1, i + most - 1)), lambda j: F.struct(i.alias("i"), (j + 1).alias("j"), F.slice("g", i + 1, j - i + 1).alias("p")))))
     x = per.select("raw", F.explode(each).alias("x")).select("raw", "x.*")
@@ -69,41 +70,53 @@ def spans(gap_table: DataFrame, most: int = MAX_SYLLABLES) -> DataFrame:
 
 
 def group_lexicon(gap_table: DataFrame, lexicon: DataFrame, user: DataFrame | None = None, bonus: int = 10_000_000) -> DataFrame:
-    """(raw, strength, words): words must be in the lexicon, the user dictionary (worth a bonus) or be one syllable."""
+    """(raw, strength, words, syls): words must be in the lexicon, the user dictionary (worth a bonus) or be one syllable.
+
+    Largest total; ties by the words in order. syls holds the syllables of each word. Candidate words of a sequence meet in
+    one row, by the syllable where they end, and a fold keeps the best grouping of every prefix.
+    """
     lex = lexicon.select("word", F.lit(0).cast("long").alias("extra"))
     if user is not None:
         lex = lex.unionByName(user.select("word", F.lit(bonus).cast("long").alias("extra"))).groupBy("word").agg(F.max("extra").alias("extra"))
     cand = spans(gap_table).join(lex, "word", "left").filter((F.col("j") - F.col("i") == 1) | F.col("extra").isNotNull())
-    per = cand.groupBy("raw").agg(F.collect_list(F.struct("i", "j", "word", (F.col("strength") + F.coalesce("extra", F.lit(0))).alias("s"))).alias("c"))
+    own = F.struct("i", "word", (F.col("strength") + F.coalesce("extra", F.lit(0))).alias("s"))
+    ends = dealt(cand, "raw").groupBy("raw", "j").agg(F.collect_list(own).alias("c")).groupBy("raw").agg(F.array_sort(F.collect_list(F.struct("j", "c"))).alias("ends"))
+    none = F.struct(F.lit(0).cast("long").alias("less"), F.lit("").alias("words"), F.array().cast("array<int>").alias("cuts"))
+
+    def step(acc, x):
+        old = lambda c: F.get(acc, c["i"])
+        text = lambda c: F.when(c["i"] == 0, c["word"]).otherwise(F.concat(old(c)["words"], F.lit(" "), c["word"]))
+        longer = F.transform(x["c"], lambda c: F.struct((old(c)["less"] - c["s"]).alias("less"), text(c).alias("words"), F.concat(old(c)["cuts"], F.array(c["i"])).alias("cuts")))
+        return F.concat(acc, F.array(F.array_min(longer)))
+
+    best = ends.select("raw", F.aggregate("ends", F.array(none), step, lambda acc: F.element_at(acc, -1)).alias("b"), F.size("ends").alias("n"))
+    forms = gap_table.groupBy("raw").agg(F.transform(F.array_sort(F.collect_list(F.struct("i", "form"))), lambda g: g["form"]).alias("f"))
+    cut = F.concat(F.col("b.cuts"), F.array("n"))
+    syls = F.transform(F.col("b.cuts"), lambda c, k: F.slice("f", c + 1, F.get(cut, k + 1) - c))
+    return best.join(forms, "raw").select("raw", (-F.col("b.less")).alias("strength"), F.split("b.words", " ").alias("words"), syls.alias("syls"))
+
 
-    def decode(batches):
-        for pdf in batches:
-            yield pd.DataFrame([(r, *best_words(c)) for r, c in zip(pdf["raw"], pdf["c"], strict=True)], columns=["raw", "strength", "words"])
+def ranked_groupings(gap_table: DataFrame, most: int) -> DataFrame:
+    """(raw, place, words, strength): the `most` strongest groupings of each sequence, whatever its length; ties by the words.
 
-    return per.mapInPandas(decode, "raw string, strength long, words array<string>")
+    A fold over the syllables keeps the best `most` prefixes: groupings of one prefix keep their order under any continuation.
+    """
+    per = dealt(gap_table, "raw").groupBy("raw").agg(F.array_sort(F.collect_list(F.struct("i", "form", "gain"))).alias("g"))
+    first = F.array(F.struct(F.lit(0).cast("long").alias("less"), F.get("g", 0)["form"].alias("words")))
 
+    def step(acc, s):
+        split = F.transform(acc, lambda p: F.struct(p["less"].alias("less"), F.concat(p["words"], F.lit(" "), s["form"]).alias("words")))
+        joined = F.transform(acc, lambda p: F.struct((p["less"] - s["gain"]).alias("less"), F.concat(p["words"], s["form"]).alias("words")))
+        return F.slice(F.array_sort(F.concat(split, joined)), 1, most)
 
-def best_words(cands) -> tuple[int, list[str]]:
-    """Largest total; ties by the words in order."""
-    n = max(c["j"] for c in cands)
-    best: list = [None] * (n + 1)
-    best[0] = (0, [])
-    ends: dict[int, list] = {}
-    for c in cands:
-        ends.setdefault(c["j"], []).append(c)
-    for j in range(1, n + 1):
-        for c in ends.get(j, ()):
-            if best[c["i"]] is None:
-                continue
-            new = (best[c["i"]][0] - c["s"], [*best[c["i"]][1], c["word"]])
-            if best[j] is None or new < best[j]:
-                best[j] = new
-    return -best[n][0], best[n][1]
+    fold = F.aggregate(F.slice("g", F.lit(2), F.greatest(F.size("g") - 1, F.lit(0))), first, step)
+    out = per.select("raw", F.posexplode(fold).alias("k", "x"))
+    return out.select("raw", (F.col("k") + 1).alias("place"), F.col("x.words").alias("words"), (-F.col("x.less")).alias("strength"))
 
 
 def groupings(gap_table: DataFrame, most: int = 10) -> DataFrame:
     """(raw, mask, words, strength): every grouping of sequences of up to `most` syllables; bit k joins gap k."""
-    per = gap_table.groupBy("raw").agg(F.array_sort(F.collect_list(F.struct("i", "form", "gain"))).alias("g")).filter(F.size("g") <= most)
+    per = dealt(gap_table, "raw").groupBy("raw").agg(F.array_sort(F.collect_list(F.struct("i", "form", "gain"))).alias("g")).filter(F.size("g") <= most)
     masks = F.explode(F.sequence(F.lit(0), F.pow(F.lit(2), F.size("g") - 1).cast("int") - 1))
     x = per.select("raw", "g", masks.alias("mask"))
     on = lambda i: F.col("mask").bitwiseAND(F.pow(F.lit(2), i - 1).cast("int")) > 0

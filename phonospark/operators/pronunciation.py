@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions import latin as la
@@ -21,7 +20,12 @@ def in_word(words: DataFrame) -> DataFrame:
 
 def aligned(docs: DataFrame) -> DataFrame:
     """(word, lang, pos, prev, cur, nxt, pron): the word types of the documents with their true pronunciation."""
-    w = units.word_rows(docs).select("word", "lang").distinct().withColumn("syls", la.syllables(F.col("word")))
+    return aligned_words(units.word_rows(docs).select("word", "lang").distinct())
+
+
+def aligned_words(words: DataFrame) -> DataFrame:
+    """The same for distinct (word, lang)."""
+    w = words.select("word", "lang", la.syllables(F.col("word")).alias("syls"))
     x = in_word(w)
     return x.withColumn("pron", la.gold(F.col("prev"), F.col("cur"), F.col("nxt"), F.col("lang")))
 
@@ -36,21 +40,71 @@ LEVELS = (("prev", "cur", "nxt"), ("prev", "cur"), ("cur", "nxt"), ("cur",))
 def best_rows(ctx: DataFrame, keys: tuple[str, ...]) -> DataFrame:
     """The most frequent pronunciation of every context at one level, ties by the string: argmax before the join."""
     n = ctx.groupBy(*keys, "pron").agg(F.sum("n").alias("n"))
-    w = W.partitionBy(*keys).orderBy(F.desc("n"), "pron")
-    return n.withColumn("r", F.row_number().over(w)).filter("r = 1").select(*keys, F.col("pron").alias("_p"))
+    top = n.groupBy(*keys).agg(F.min(F.struct((-F.col("n")).alias("less"), "pron")).alias("t"), F.sum("n").alias("all"))
+    return top.select(*keys, F.col("t.pron").alias("_p"), (-F.col("t.less")).alias("_n"), F.col("all").alias("_all"))
 
 
-def decode(rows: DataFrame, ctx: DataFrame, levels: tuple = LEVELS) -> DataFrame:
-    """rows (prev, cur, nxt, ..) with pred and level (1 full context .. 4 syllable alone, 5 rules)."""
-    need = rows.select("prev", "cur", "nxt").distinct()
+def _even(form):
+    """The cost of one of the rules' candidates; used inside a lambda, as the expression is too long for generated code."""
+    return F.round(F.log(F.size(la.rule_candidates(form)).cast("double")) * 1_000_000).cast("long")
+
+
+def with_levels(rows: DataFrame, ctx: DataFrame, levels: tuple = LEVELS, cost: bool = False) -> DataFrame:
+    """Distinct contexts of rows with _p0, _p1, ..: the best pronunciation at each level (and _c0, ..: its cost)."""
+    need = units.dealt(rows.select("prev", "cur", "nxt").distinct(), "cur")
     for k, keys in enumerate(levels):
-        need = need.join(best_rows(ctx, keys).withColumnRenamed("_p", f"_p{k}"), list(keys), "left")
+        best = best_rows(ctx, keys).withColumnRenamed("_p", f"_p{k}")
+        best = best.withColumn(f"_c{k}", F.round(-F.log(F.col("_n") / F.col("_all")) * 1_000_000).cast("long")) if cost else best
+        need = need.join(best.drop("_n", "_all"), list(keys), "left")
+    return need
+
+
+def decode(rows: DataFrame, ctx: DataFrame, levels: tuple = LEVELS, cost: bool = False) -> DataFrame:
+    """rows (prev, cur, nxt, ..) with pred and level (1 full context .. 4 syllable alone, 5 rules); cost: and pcost.
+
+    pcost is the cost of the chosen pronunciation among those of its context; rules count their candidates as equally likely.
+    """
+    need = with_levels(rows, ctx, levels, cost)
     got = [F.col(f"_p{k}") for k in range(len(levels))]
     level = F.coalesce(*(F.when(g.isNotNull(), LEVELS.index(keys) + 1) for g, keys in zip(got, levels, strict=True)), F.lit(5))
-    best = need.select("prev", "cur", "nxt", F.coalesce(*got, la.spoken(F.col("cur"), short=True)).alias("pred"), level.alias("level"))
+    more = []
+    if cost:
+        even = F.get(F.transform(F.array("cur"), _even), 0)
+        more = [F.coalesce(*(F.col(f"_c{k}") for k in range(len(levels))), even).alias("pcost")]
+    best = need.select("prev", "cur", "nxt", F.coalesce(*got, la.spoken(F.col("cur"), short=True)).alias("pred"), level.alias("level"), *more)
     return rows.join(best, ["prev", "cur", "nxt"])
 
 
+def candidates(rows: DataFrame, ctx: DataFrame, levels: tuple = LEVELS) -> DataFrame:
+    """rows (prev, cur, nxt, ..) with opts: array of (cost, pron), the pronunciations that the first level with the context has
+    seen, by their share, or all that the rules allow, equally likely."""
+    need = rows.select("prev", "cur", "nxt").distinct()
+    for k, keys in enumerate(levels):
+        n = ctx.groupBy(*keys, "pron").agg(F.sum("n").alias("n"))
+        per = n.groupBy(*keys).agg(F.collect_list(F.struct("n", "pron")).alias("o"), F.sum("n").alias("all"))
+        share = F.transform("o", lambda o: F.struct(F.round(-F.log(o["n"] / F.col("all")) * 1_000_000).cast("long").alias("cost"), o["pron"].alias("pron")))
+        need = need.join(per.select(*keys, F.array_sort(share).alias(f"_o{k}")), list(keys), "left")
+    own = lambda f: F.array_sort(F.transform(la.rule_candidates(f), lambda p: F.struct(_even(f).alias("cost"), p.alias("pron"))))
+    rules = F.get(F.transform(F.array("cur"), own), 0)
+    return rows.join(need.select("prev", "cur", "nxt", F.coalesce(*(F.col(f"_o{k}") for k in range(len(levels))), rules).alias("opts")), ["prev", "cur", "nxt"])
+
+
+def product(opts: DataFrame, keys: list[str], most: int | None = None) -> DataFrame:
+    """(keys, k, cost, pron): the product of the candidates of a word's syllables, cheapest first, ties by the syllables' sounds.
+
+    most: only so many, kept prefix by prefix, which is exact as syllables are independent given their spelling.
+    """
+    per = opts.groupBy(*keys).agg(F.transform(F.array_sort(F.collect_list(F.struct("pos", "opts"))), lambda x: x["opts"]).alias("o"))
+    none = F.array(F.struct(F.lit(0).cast("long").alias("cost"), F.array().cast("array<string>").alias("prons")))
+
+    def step(acc, o):
+        every = F.flatten(F.transform(acc, lambda a: F.transform(o, lambda x: F.struct((a["cost"] + x["cost"]).alias("cost"), F.concat(a["prons"], F.array(x["pron"])).alias("prons")))))
+        return F.slice(F.array_sort(every), 1, most) if most else every
+
+    rows = per.select(*keys, F.posexplode(F.array_sort(F.aggregate("o", none, step))).alias("k", "x"))
+    return rows.select(*keys, "k", F.col("x.cost").alias("cost"), F.array_join("x.prons", "-").alias("pron"))
+
+
 def spell(rows: DataFrame, keys: list[str], pron: str, out: str) -> DataFrame:
     """(keys, out): roman spelling of whole words from syllable rows with pos."""
     per = rows.groupBy(*keys).agg(F.array_sort(F.collect_list(F.struct("pos", la.roman(F.col(pron)).alias("r")))).alias("_s"))

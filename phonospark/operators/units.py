@@ -8,6 +8,11 @@ from pyspark.sql import functions as F
 from ..functions import latin as la
 
 
+def dealt(df: DataFrame, *key: str) -> DataFrame:
+    """The same rows (by a key) in as many parts as a shuffle has: few rows with much work behind them are not packed together."""
+    return df.repartition(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), *key)
+
+
 def word_rows(docs: DataFrame) -> DataFrame:
     """doc_id, lang, source, pos, word: one row per letter run."""
     return docs.select("doc_id", "lang", "source", F.posexplode(la.words(F.col("text"))).alias("pos", "word"))
@@ -19,23 +24,23 @@ def chunk_rows(docs: DataFrame) -> DataFrame:
 
 
 def make_units(docs: DataFrame, keep_spaces: bool = True, max_chars: int = la.MAX_CHARS) -> DataFrame:
-    """doc_id, ord, piece, raw, unspaced, truncated: chunks; one over max_chars is cut at a space, or hard without one."""
+    """doc_id, lang, ord, piece, raw, unspaced, truncated: chunks; one over max_chars is cut at a space, or hard without one."""
     rows = chunk_rows(docs)
     cut = F.regexp_extract_all("raw", F.lit(rf"(\S.{{0,{max_chars - 1}}})(?: |$)|(\S{{1,{max_chars}}})"), F.lit(0))
     pieces = F.when(F.length("raw") <= max_chars, F.array("raw")).otherwise(F.transform(cut, lambda s: F.trim(s)))
-    out = rows.select("doc_id", "ord", F.posexplode(pieces).alias("piece", "part"), (F.length("raw") > max_chars).alias("truncated"))
+    out = rows.select("doc_id", "lang", "ord", F.posexplode(pieces).alias("piece", "part"), (F.length("raw") > max_chars).alias("truncated"))
     plain = F.replace(F.col("part"), F.lit(" "), F.lit(""))
-    return out.select("doc_id", "ord", "piece", (F.col("part") if keep_spaces else plain).alias("raw"), plain.alias("unspaced"), "truncated")
+    return out.select("doc_id", "lang", "ord", "piece", (F.col("part") if keep_spaces else plain).alias("raw"), plain.alias("unspaced"), "truncated")
 
 
 def distinct_words(docs: DataFrame) -> DataFrame:
     """word, n, syls: each distinct word with its count and syllables."""
-    return word_rows(docs).groupBy("word").agg(F.count("*").alias("n")).withColumn("syls", la.syllables(F.col("word")))
+    return dealt(word_rows(docs).groupBy("word").agg(F.count("*").alias("n"))).withColumn("syls", la.syllables(F.col("word")))
 
 
 def sentences(docs: DataFrame) -> DataFrame:
     """raw, n, syls: each distinct chunk with its count and the syllables of its spaced words."""
-    return chunk_rows(docs).groupBy("raw").agg(F.count("*").alias("n")).withColumn("syls", la.chunk_syllables(F.col("raw")))
+    return dealt(chunk_rows(docs).groupBy("raw").agg(F.count("*").alias("n"))).withColumn("syls", la.chunk_syllables(F.col("raw")))
 
 
 def syllable_rows(docs: DataFrame) -> DataFrame:

@@ -9,8 +9,11 @@ from pyspark.sql import functions as F
 from ..functions import latin as la
 from ..functions import thai
 from ..operators import collocation as co
+from ..operators import lattice as lat
 from ..operators import pronunciation as pr
 from ..operators import units as un
+from . import evaluation as ev
+from . import models as mo
 from . import romanisation as rom
 
 QUERIES: dict = {}
@@ -24,52 +27,85 @@ def query(f):
 def judge(s, d, rows: DataFrame) -> DataFrame:
     """rows (word, lang, pos, pron, pred) -> word types with gold, pred and tokens."""
     both = pr.spell(rows, ["word", "lang"], "pred", "pred").join(pr.spell(rows, ["word", "lang"], "pron", "gold"), ["word", "lang"])
-    return both.join(un.word_rows(rom.test(s, d)).groupBy("word", "lang").agg(F.count("*").alias("tokens")), ["word", "lang"])
+    return both.join(mo.word_counts(s, d).withColumnRenamed("n", "tokens"), ["word", "lang"])
 
 
 @query
 def translit_baseline(s, d):
     """One letter, one letter: the spelling without accents."""
-    j = rom.gold_words(s, d).join(un.word_rows(rom.test(s, d)).groupBy("word", "lang").agg(F.count("*").alias("tokens")), ["word", "lang"])
-    return rom.accuracy(j.withColumn("pred", F.translate("word", *la.PLAIN)), "lang")
+    j = rom.gold_words(s, d).join(mo.word_counts(s, d).withColumnRenamed("n", "tokens"), ["word", "lang"])
+    return ev.accuracy(j.withColumn("pred", F.translate("word", *la.PLAIN)), "lang")
+
+
+def _walked(edge_table: DataFrame, unit: str = "unit") -> DataFrame:
+    """(unit, cuts): greedy reading from the left, always the longest edge; cuts are the ends of the pieces."""
+    jump = edge_table.groupBy(unit, "b").agg(F.max("e").alias("e")).groupBy(unit).agg(F.transform(F.array_sort(F.collect_list(F.struct("b", "e"))), lambda x: x["e"]).alias("jump"))
+    n = F.length(unit)
+    step = lambda a, i: F.when(F.element_at(a, -1) >= n, a).otherwise(F.concat(a, F.array(F.get("jump", F.element_at(a, -1)))))
+    return jump.select(unit, F.aggregate(F.sequence(F.lit(1), n), F.array(F.lit(0)), step, lambda a: F.slice(a, F.lit(2), F.size(a))).alias("cuts"))
+
+
+def _judged_without_words(s, d, syls: DataFrame) -> DataFrame:
+    """syls (unspaced, b, e, r): syllables of unspaced pieces. A true word is right where syllables end at both its ends and their
+    spelling is its own."""
+    j = ev.judged_text(s, d).select("lang", "unspaced", "raw", "k", "b", "e", "gold", "tokens")
+    inside = j.join(syls.select("unspaced", F.col("b").alias("sb"), F.col("e").alias("se"), "r"), "unspaced").filter("sb >= b and sb < e")
+    per = inside.groupBy("lang", "raw", "k", "b", "e", "gold", "tokens").agg(F.array_sort(F.collect_list(F.struct("sb", "r"))).alias("x"), F.max("se").alias("last"), F.min("sb").alias("first"))
+    pred = F.when((F.col("first") == F.col("b")) & (F.col("last") == F.col("e")), la.join_syllables(F.transform("x", lambda y: y["r"])))
+    # A word inside one long syllable has no syllable that starts in it.
+    return j.join(per.select("lang", "raw", "k", pred.alias("pred")), ["lang", "raw", "k"], "left")
 
 
 @query
 def rules_only_baseline(s, d):
-    """The first rule pronunciation of every syllable, without context."""
-    return rom.accuracy(judge(s, d, pr.aligned(rom.test(s, d)).withColumn("pred", la.spoken(F.col("cur"), short=True))), "lang")
+    """No statistics: longest patterns from the left over running text, the first rule pronunciation of every syllable."""
+    walked = _walked(rom.chunk_edges(s, d))
+    each = walked.select(F.col("unit").alias("unspaced"), F.posexplode("cuts").alias("k", "e"), F.concat(F.array(F.lit(0)), "cuts").alias("at")).select("unspaced", F.get("at", F.col("k")).alias("b"), "e")
+    form = F.substring("unspaced", F.col("b") + 1, F.col("e") - F.col("b"))
+    return ev.accuracy(_judged_without_words(s, d, each.select("unspaced", "b", "e", la.roman(la.spoken(form, short=True)).alias("r"))), "lang")
+
+
+@query
+def rules_only_words(s, d):
+    """The first rule pronunciation of every syllable of given words, without context."""
+    return ev.accuracy(judge(s, d, rom.aligned_test(s, d).withColumn("pred", la.spoken(F.col("cur"), short=True))), "lang")
 
 
 @query
 def syllable_only_baseline(s, d):
-    """Contexts that cross word boundaries: how often a word's spelling is still right."""
-    sents = rom.test_sentences(s, d).select("raw", F.split("raw", " ").alias("ws"))
-    flat = sents.select("raw", F.posexplode("ws").alias("k", "w")).select("raw", "k", "w", F.posexplode(la.syllables(F.col("w"))).alias("p", "cur"))
-    order = W.partitionBy("raw").orderBy("k", "p")
-    x = flat.select("raw", "k", "w", F.col("p").alias("pos"), F.lag("cur", 1, la.EDGE).over(order).alias("prev"), "cur", F.lead("cur", 1, la.EDGE).over(order).alias("nxt"))
-    got = pr.spell(pr.decode(x, rom._ctx(s, d)), ["raw", "k", "w"], "pred", "pred")
-    alone = pr.in_word(sents.select(F.explode("ws").alias("w")).distinct().withColumn("syls", la.syllables(F.col("w"))))
-    ours = pr.spell(pr.decode(alone, rom._ctx(s, d)), ["w"], "pred", "ours")
-    return got.join(ours, "w").agg(F.count("*").alias("words"), F.sum(F.when(F.col("pred") != F.col("ours"), 1).otherwise(0)).cast("long").alias("changed"))
+    """The trigram cut without words: every syllable is pronounced by its neighbours, whatever word they are in."""
+    w = ev.stored_cascade(s, d).select(F.col("raw").alias("unspaced"), "b", F.posexplode(F.split("syls", "-")).alias("p", "cur"))
+    order = W.partitionBy("unspaced").orderBy("b", "p")
+    x = w.select("unspaced", F.lag("cur", 1, la.EDGE).over(order).alias("prev"), "cur", F.lead("cur", 1, la.EDGE).over(order).alias("nxt"), F.sum(F.length("cur")).over(order).cast("int").alias("e"))
+    got = pr.decode(x.withColumn("b", F.col("e") - F.length("cur")), mo.contexts(s, d))
+    return ev.accuracy(_judged_without_words(s, d, got.select("unspaced", "b", "e", la.roman(F.col("pred")).alias("r"))), "lang")
 
 
 @query
 def word_level_baseline(s, d):
-    """No syllables: greedy longest dictionary word from the left, over the chunk without spaces; boundary counts."""
-    lex = rom.lexicon(s, d).select(F.col("word").alias("form"), F.lit(True).alias("known"))
+    """No syllables: greedy longest dictionary word from the left, over the chunk without spaces; boundary counts.
+
+    Words over LONG characters are found by their first LONG ones, so none is left out.
+    """
+    lex = rom.lexicon(s, d).withColumnRenamed("word", "form")
     units = rom.test_sentences(s, d).select("raw", F.replace("raw", F.lit(" "), F.lit("")).alias("unit"))
-    n = F.length("unit")
-    cand = F.flatten(F.transform(F.sequence(F.lit(0), n - 1), lambda b: F.transform(F.sequence(F.lit(1), F.least(F.lit(20), n - b)), lambda k: F.struct(b.alias("b"), k.alias("k"), F.substring("unit", b + 1, k).alias("form")))))
-    best = units.select("raw", "unit", F.explode(cand).alias("x")).select("raw", "unit", "x.*").join(lex, "form", "left").filter(F.col("known") | (F.col("k") == 1)).groupBy("raw", "unit", "b").agg(F.max("k").alias("k"))
-    per = best.groupBy("raw", "unit").agg(F.transform(F.array_sort(F.collect_list(F.struct("b", "k"))), lambda x: x["k"]).alias("jump"))
-    walk = F.aggregate(F.sequence(F.lit(1), F.length("unit")), F.struct(F.lit(0).alias("at"), F.array().cast("array<int>").alias("cuts")), lambda a, i: F.when(a["at"] >= F.length("unit"), a).otherwise(F.struct((a["at"] + F.get("jump", a["at"])).alias("at"), F.concat(a["cuts"], F.array(a["at"])).alias("cuts"))), lambda a: a["cuts"])
-    found = per.select("raw", F.explode(walk).alias("i")).filter("i > 0")
+    strings = units.select("unit").distinct()
+    sub = lat.substrings(strings, LONG)
+    short = sub.join(lex.filter(F.length("form") <= LONG), "form", "left_semi").select("unit", "b", "e")
+    far = lex.filter(F.length("form") > LONG).select(F.col("form").alias("whole"), F.substring("form", 1, LONG).alias("form"))
+    long = sub.join(far, "form").filter(F.substring("unit", F.col("b") + 1, F.length("whole")) == F.col("whole")).select("unit", "b", (F.col("b") + F.length("whole")).alias("e"))
+    single = sub.filter("e = b + 1").select("unit", "b", "e")
+    walked = _walked(short.unionByName(long).unionByName(single))
+    found = units.join(walked, "unit").select("raw", "unit", F.explode("cuts").alias("i")).filter(F.col("i") < F.length("unit")).select("raw", "i", F.lit(1).alias("f"))
     w = rom.test_sentences(s, d).select("raw", F.posexplode(F.split("raw", " ")).alias("k", "w")).withColumn("m", F.length("w"))
-    true = w.withColumn("i", (F.sum("m").over(W.partitionBy("raw").orderBy("k")) - F.col("m")).cast("int")).filter("i > 0").select("raw", "i")
-    side = found.withColumn("f", F.lit(1)).join(true.withColumn("t", F.lit(1)), ["raw", "i"], "full")
+    true = w.withColumn("i", (F.sum("m").over(W.partitionBy("raw").orderBy("k")) - F.col("m")).cast("int")).filter("i > 0").select("raw", "i", F.lit(1).alias("t"))
+    side = found.join(true, ["raw", "i"], "full")
     return side.agg(F.count(F.when(F.col("f").isNotNull() & F.col("t").isNotNull(), 1)).alias("tp"), F.count("f").alias("found"), F.count("t").alias("true"))
 
 
+LONG = 20
+
+
 def _char_rows(words: DataFrame) -> DataFrame:
     """(word, i, win, cut): every inner gap with two characters on either side, and whether a syllable ends there."""
     ends = F.transform(F.sequence(F.lit(1), F.size("syls")), lambda k: F.length(F.array_join(F.slice("syls", F.lit(1), k), "")))
@@ -80,7 +116,7 @@ def _char_rows(words: DataFrame) -> DataFrame:
 @query
 def char_level_baseline(s, d):
     """Syllable ends guessed from character windows; windows never seen are no ends."""
-    t = _char_rows(un.distinct_words(rom.train(s, d))).groupBy("win").agg((F.sum(F.when(F.col("cut"), 1).otherwise(-1)) > 0).alias("guess"))
+    t = _char_rows(mo.train_types(s, d)).groupBy("win").agg((F.sum(F.when(F.col("cut"), 1).otherwise(-1)) > 0).alias("guess"))
     j = _char_rows(un.distinct_words(rom.test(s, d))).join(t, "win", "left").withColumn("g", F.coalesce("guess", F.lit(False)))
     one = lambda c: F.sum(F.when(c, 1).otherwise(0)).cast("long")
     return j.agg(F.count("*").alias("gaps"), one(F.col("g") & F.col("cut")).alias("tp"), one(F.col("g")).alias("found"), one(F.col("cut")).alias("true"))
@@ -91,8 +127,8 @@ def dict_rules_baseline(s, d):
     """Whole words from the dictionary, rules for the others."""
     known = rom.gold_words(s, d, "train").groupBy("word", "gold").agg(F.count("*").alias("n"))
     top = known.withColumn("r", F.row_number().over(W.partitionBy("word").orderBy(F.desc("n"), "gold"))).filter("r = 1").select("word", F.col("gold").alias("k"))
-    j = judge(s, d, pr.aligned(rom.test(s, d)).withColumn("pred", la.spoken(F.col("cur"), short=True)))
-    return rom.accuracy(j.join(top, "word", "left").withColumn("pred", F.coalesce("k", "pred")), "lang")
+    j = judge(s, d, rom.aligned_test(s, d).withColumn("pred", la.spoken(F.col("cur"), short=True)))
+    return ev.accuracy(j.join(top, "word", "left").withColumn("pred", F.coalesce("k", "pred")), "lang")
 
 
 @query
@@ -108,42 +144,33 @@ def tree_baseline(s, d):
 
     steps = [StringIndexer(inputCol=c, outputCol=f"{c}_i", handleInvalid="keep") for c in ("a", "b")]
     p = Pipeline(stages=[*steps, VectorAssembler(inputCols=["a_i", "b_i"], outputCol="features"), DecisionTreeClassifier(maxDepth=8, maxBins=64, seed=1)])
-    got = p.fit(rows(pr.aligned(rom.train(s, d)))).transform(rows(pr.aligned(rom.test(s, d))))
+    got = p.fit(rows(mo.aligned_train(s, d))).transform(rows(rom.aligned_test(s, d)))
     return got.groupBy("label", "prediction").agg(F.count("*").alias("syls"))
 
 
 @query
 def spelling_consistency(s, d):
     """Spellings per word: ours by language of the document, and the truth."""
-    j = rom.judged_words(s, d).groupBy("word").agg(F.countDistinct("pred").alias("ours"), F.countDistinct("gold").alias("truth"))
+    j = ev.judged_words(s, d).groupBy("word").agg(F.countDistinct("pred").alias("ours"), F.countDistinct("gold").alias("truth"))
     return j.groupBy("ours", "truth").agg(F.count("*").alias("words"))
 
 
-GRID = {"full": pr.LEVELS, "no back-off": pr.LEVELS[:1], "left context": (("prev", "cur"), ("cur",)), "right context": (("cur", "nxt"), ("cur",)), "centre only": (("cur",),)}
-
-
-@query
-def ablation_grid(s, d):
-    """Accuracy of word spelling with parts of the pronunciation context."""
-    out = None
-    for name, levels in GRID.items():
-        one = rom.accuracy(rom.judged_words(s, d, None, levels)).select(F.lit(name).alias("model"), "*")
-        out = one if out is None else out.unionByName(one)
-    return out
-
-
-LAMBDA = 1.0
+LAMBDA, NBEST = 1.0, 20
 
 
 @query
 def joint_rescore(s, d):
-    """Joint search over the three best segmentations: language cost less the strength of reading them as one word."""
-    nb = rom.nbest_segmentations(s, d).withColumn("arr", F.split("syls", "-"))
-    pairs = nb.select("unit", "place", F.explode(F.when(F.size("arr") > 1, F.transform(F.sequence(F.lit(1), F.size("arr") - 1), lambda i: F.struct(F.get("arr", i - 1).alias("x"), F.get("arr", i).alias("y"))))).alias("p")).select("unit", "place", "p.*")
-    gain = pairs.join(co.strengths(un.sentences(rom.train(s, d))).select("x", "y", "strength"), ["x", "y"], "left").groupBy("unit", "place").agg(F.sum(F.coalesce("strength", F.lit(0))).alias("gain"))
-    total = nb.join(gain, ["unit", "place"], "left").withColumn("total", F.col("cost") - F.round(F.lit(LAMBDA) * F.coalesce("gain", F.lit(0))).cast("long"))
-    w = W.partitionBy("unit").orderBy("total", "syls")
-    return total.withColumn("r", F.row_number().over(w)).filter("r = 1").select("unit", "syls", "total", (F.col("place") > 1).alias("changed"))
+    """Joint search: of each held-out word's NBEST segmentations, with the words that free grouping makes of them, the one whose
+    language cost, less the strength of the joined pairs, plus the cost of its best pronunciations is least."""
+    nb = lat.decode(rom.word_edges(s, d), mo.language_model(s, d), 3, NBEST).select(F.concat_ws("|", "unit", "place").alias("raw"), "unit", "place", "cost", "syls")
+    gaps = co.gaps(nb, mo.collocations(s, d))
+    w = W.partitionBy("raw").orderBy("i")
+    edge = F.coalesce(F.col("gain"), F.lit(0)) <= 0
+    x = gaps.select("raw", "i", F.col("form").alias("cur"), F.when(F.col("gain") > 0, F.col("gain")).otherwise(0).alias("won"), F.when(edge, F.lit(la.EDGE)).otherwise(F.lag("form").over(w)).alias("prev"), F.when(F.lead(edge, 1, True).over(w), F.lit(la.EDGE)).otherwise(F.lead("form").over(w)).alias("nxt"))
+    j = pr.decode(x, mo.contexts(s, d), cost=True).groupBy("raw").agg(F.sum("won").alias("won"), F.sum("pcost").alias("pcost"))
+    total = nb.join(j, "raw").withColumn("total", F.col("cost") - F.round(F.lit(LAMBDA) * F.col("won")).cast("long") + F.col("pcost"))
+    best = total.groupBy("unit").agg(F.min(F.struct("total", "syls", "place")).alias("b"))
+    return best.select("unit", F.array_join("b.syls", "-").alias("syls"), F.col("b.total").alias("total"), (F.col("b.place") > 1).alias("changed"))
 
 
 @query

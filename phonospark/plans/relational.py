@@ -13,6 +13,7 @@ from ..operators import ngrams as ng
 from ..operators import units as un
 from ..sources import io
 from ..sources.tables import documents, table
+from . import models as mo
 from . import romanisation as rom
 
 QUERIES: dict = {}
@@ -110,7 +111,7 @@ def project_units(s, d):
 @query
 def join_inner(s, d):
     f = un.distinct_words(documents(s, d)).select(F.explode("syls").alias("form")).distinct().withColumn("cls", la.classes(F.col("form")))
-    return f.join(lat.patterns(documents(s, d)), "cls").groupBy("cls").agg(F.count("*").alias("forms"), F.max("n").alias("tokens"))
+    return f.join(lat.patterns(un.distinct_words(documents(s, d))), "cls").groupBy("cls").agg(F.count("*").alias("forms"), F.max("n").alias("tokens"))
 
 
 @query
@@ -287,7 +288,7 @@ def win_lag_lead_context(s, d):
 
 @query
 def win_running_cut(s, d):
-    g = co.gaps(rom.test_sentences(s, d), co.strengths(un.sentences(documents(s, d, "train"))))
+    g = co.gaps(rom.test_sentences(s, d), mo.collocations(s, d))
     w = W.partitionBy("raw").orderBy("i")
     return g.select("raw", "i", "form", F.sum(F.when(F.coalesce("gain", F.lit(0)) <= 0, 1).otherwise(0)).over(w).alias("word_no"))
 
@@ -337,7 +338,7 @@ def topk_per_lang(s, d):
 @query
 def topk_collocations(s, d):
     """The 50 strongest pairs, a report."""
-    return co.strengths(un.sentences(documents(s, d, "train"))).select("x", "y", "n_adj", "strength").orderBy(F.desc("strength"), "x", "y").limit(50)
+    return mo.collocations(s, d).select("x", "y", "n_adj", "strength").orderBy(F.desc("strength"), "x", "y").limit(50)
 
 
 def _vocab(s, d, name):

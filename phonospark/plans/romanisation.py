@@ -12,7 +12,10 @@ from ..operators import lattice as lat
 from ..operators import ngrams as ng
 from ..operators import pronunciation as pr
 from ..operators import units as un
-from ..sources.tables import documents, table
+from ..sources.io import saved, stored
+from ..sources.tables import documents, spread, table
+from . import models as mo
+from .models import lexicon, test, train
 
 QUERIES: dict = {}
 
@@ -22,16 +25,8 @@ def query(f):
     return f
 
 
-def train(s, d):
-    return documents(s, d, "train")
-
-
-def test(s, d):
-    return documents(s, d, "test")
-
-
 def test_words(s, d) -> DataFrame:
-    return un.word_rows(test(s, d)).select("word").distinct()
+    return mo.word_counts(s, d, "test").select("word").distinct()
 
 
 def test_sentences(s, d) -> DataFrame:
@@ -39,11 +34,7 @@ def test_sentences(s, d) -> DataFrame:
 
 
 def word_edges(s, d) -> DataFrame:
-    return lat.edges(test_words(s, d).select(F.col("word").alias("unit")), lat.patterns(train(s, d)), lat.exceptions(train(s, d)))
-
-
-def lexicon(s, d) -> DataFrame:
-    return un.word_rows(train(s, d)).select("word").distinct()
+    return lat.edges(test_words(s, d).select(F.col("word").alias("unit")), mo.patterns(s, d), mo.exceptions(s, d))
 
 
 # Units and lattices
@@ -64,7 +55,7 @@ def class_strings(s, d):
 
 @query
 def pattern_inventory(s, d):
-    return lat.patterns(train(s, d))
+    return lat.patterns(un.distinct_words(train(s, d)))
 
 
 @query
@@ -93,14 +84,14 @@ def ambiguity_histogram(s, d):
 
 @query
 def rule_pronunciations(s, d):
-    f = un.distinct_words(train(s, d)).select(F.explode("syls").alias("form")).distinct()
+    f = mo.train_types(s, d).select(F.explode("syls").alias("form")).distinct()
     return f.select("form", F.array_join(la.rule_candidates(F.col("form")), " ").alias("prons"))
 
 
 @query
 def ambiguity_kinds(s, d):
     """Which of the described difficulties a syllable form shows, the first that applies."""
-    f = un.distinct_words(train(s, d)).select(F.explode("syls").alias("form")).distinct()
+    f = mo.train_types(s, d).select(F.explode("syls").alias("form")).distinct()
     o, n, c = (la.part(F.col("form"), i) for i in (1, 2, 3))
     kind = F.when(la.vowelless(F.col("form")), "unwritten vowel").when(n.isin("ai", "ei") & (c.startswith("s") | c.startswith("ch")), "irregular length").when(F.length(o) >= 2, "cluster or leading syllable").when(o == "s", "irregular letter").when(F.substring(c, -1, 1).isin(*la.STOPS), "linking sound").when(F.length(c) >= 2, "two-letter coda").when(F.length(n) >= 2, "vowel of several letters").otherwise("regular")
     return f.groupBy(kind.alias("kind")).agg(F.count("*").alias("forms"))
@@ -116,8 +107,7 @@ def _ngram(order):
 QUERIES |= {"ngram_uni": _ngram(1), "ngram_bi": _ngram(2), "ngram_tri": _ngram(3)}
 
 
-def _model(s, d):
-    return ng.WittenBell(un.sentences(train(s, d)))
+_model = mo.language_model
 
 
 @query
@@ -140,14 +130,11 @@ def wb_trigram(s, d):
 @query
 def smoothing_ablation(s, d):
     """Held-out cost of the true syllables under each estimate; unseen counts those without one."""
-    m, rows = _model(s, d), ng.trigram_rows(test_sentences(s, d))
-    asked = rows.select("h1", "h2", "w").distinct()
-    kinds = {"wb3": m.price(asked), "wb2": m.price(asked, 2), "wb1": m.price(asked, 1), "wb_backoff": m.back_off(asked), "mle": m.unsmoothed(asked), "add1": m.unsmoothed(asked, 1.0)}
-    out = None
-    for name, priced in kinds.items():
-        one = rows.join(priced, ["h1", "h2", "w"]).agg(F.sum("n").alias("tokens"), F.sum(F.col("n") * F.col("cost")).alias("micro_nats"), F.sum(F.when(F.col("cost").isNull(), F.col("n")).otherwise(0)).alias("unseen")).select(F.lit(name).alias("method"), "*")
-        out = one if out is None else out.unionByName(one)
-    return out
+    rows = ng.trigram_rows(test_sentences(s, d)).groupBy("h1", "h2", "w").agg(F.sum("n").alias("n"))
+    priced = _model(s, d).variants(rows)
+    kinds = F.explode(F.array(*(F.struct(F.lit(k).alias("method"), F.col(k).alias("cost")) for k in ng.VARIANTS)))
+    each = priced.select("n", kinds.alias("x")).select("n", "x.*")
+    return each.groupBy("method").agg(F.sum("n").alias("tokens"), F.sum(F.col("n") * F.col("cost")).alias("micro_nats"), F.sum(F.when(F.col("cost").isNull(), F.col("n")).otherwise(0)).alias("unseen"))
 
 
 @query
@@ -171,42 +158,41 @@ def viterbi_words(s, d):
     return lat.viterbi(word_edges(s, d), _model(s, d)).select("unit", "cost", F.array_join("syls", "-").alias("syls"))
 
 
+@query
+def viterbi_native(s, d):
+    """The best syllables by the bigram level, folded over positions by built-in functions only."""
+    return lat.viterbi_native(word_edges(s, d), _model(s, d)).select("unit", "cost", F.array_join("syls", "-").alias("syls"))
+
+
+def running_units(s, d) -> DataFrame:
+    """(lang, raw, unspaced, n): distinct pieces of held-out running text, with and without their spaces."""
+    return un.make_units(test(s, d)).groupBy("lang", "raw", "unspaced").agg(F.count("*").alias("n"))
+
+
 def chunk_edges(s, d) -> DataFrame:
     units = un.make_units(test(s, d), keep_spaces=False).select(F.col("unspaced").alias("unit")).distinct()
-    return lat.edges(units, lat.patterns(train(s, d)), lat.exceptions(train(s, d)))
+    return lat.edges(units, mo.patterns(s, d), mo.exceptions(s, d))
 
 
 @query
 def viterbi_chunks(s, d):
-    """Best syllables of each distinct held-out chunk without its spaces, by the bigram level of the model."""
-    return lat.viterbi(chunk_edges(s, d), _model(s, d), 2).select("unit", "cost", F.array_join("syls", "-").alias("syls"))
+    """Best syllables of each distinct held-out chunk without its spaces."""
+    return lat.viterbi(chunk_edges(s, d), _model(s, d)).select("unit", "cost", F.array_join("syls", "-").alias("syls"))
 
 
 SHORT = 8
 
 
-def _short_paths(s, d):
-    return lat.segmentations(word_edges(s, d).filter(F.length("unit") <= SHORT))
-
-
 @query
 def all_segmentations(s, d):
     """Every segmentation of the held-out words of at most SHORT characters, the operator's limit."""
-    return _short_paths(s, d).select("unit", F.array_join("syls", "-").alias("syls"))
+    return lat.segmentations(word_edges(s, d).filter(F.length("unit") <= SHORT)).select("unit", F.array_join("syls", "-").alias("syls"))
 
 
 @query
 def nbest_segmentations(s, d):
-    """The three cheapest segmentations of each of these words (fallback edges at their penalty)."""
-    paths = _short_paths(s, d).select(F.concat_ws("|", "unit", F.array_join("syls", "-")).alias("raw"), F.lit(1).cast("long").alias("n"), "unit", "syls")
-    rows = ng.trigram_rows(paths)
-    priced = _model(s, d).price(rows.select("h1", "h2", "w").distinct())
-    odd = word_edges(s, d).filter("kind = 'fallback'").select("unit", "form").distinct().withColumn("odd", F.lit(la.UNKNOWN_COST).cast("long"))
-    base = rows.join(priced, ["h1", "h2", "w"]).groupBy("raw").agg(F.sum("cost").alias("cost"))
-    extra = paths.select("raw", "unit", F.explode("syls").alias("form")).join(odd, ["unit", "form"]).groupBy("raw").agg(F.sum("odd").alias("odd"))
-    total = paths.join(base, "raw").join(extra, "raw", "left").select("unit", "syls", (F.col("cost") + F.coalesce("odd", F.lit(0))).alias("cost"))
-    r = total.withColumn("place", F.row_number().over(W.partitionBy("unit").orderBy("cost", "syls"))).filter("place <= 3")
-    return r.select("unit", "place", "cost", F.array_join("syls", "-").alias("syls"))
+    """The three cheapest segmentations of every held-out word (fallback edges at their penalty)."""
+    return lat.decode(word_edges(s, d), _model(s, d), 3, 3).select("unit", "place", "cost", F.array_join("syls", "-").alias("syls"))
 
 
 # Collocations
@@ -225,7 +211,7 @@ def colloc_strength(s, d):
 @query
 def colloc_identity(s, d):
     """The marginal cancels: both forms of the ratio agree for every pair seen both ways."""
-    c = co.pair_counts(un.sentences(train(s, d))).filter("n_adj > 0 and n_skip > 0")
+    c = mo.collocations(s, d).filter("n_adj > 0 and n_skip > 0")
     x = c.groupBy("x").agg(F.sum("n_adj").alias("cx"))
     long = F.log((F.col("n_adj") / F.col("cx")) / (F.col("n_skip") / F.col("cx")))
     gap = F.abs(F.round((long - F.log(F.col("n_adj") / F.col("n_skip"))) * 1e6))
@@ -234,34 +220,26 @@ def colloc_identity(s, d):
 
 @query
 def colloc_zero_modes(s, d):
-    c = co.pair_counts(un.sentences(train(s, d)))
-    out = None
-    for mode in ("add_delta", "strict", "floor"):
-        v = co.strength(mode)
-        one = c.select(v.alias("v")).agg(F.count("v").alias("defined"), F.sum(F.when(F.col("v") > 0, 1).otherwise(0)).cast("long").alias("joinable"), F.sum("v").alias("total")).select(F.lit(mode).alias("mode"), "*")
-        out = one if out is None else out.unionByName(one)
-    return out
+    kinds = F.explode(F.array(*(F.struct(F.lit(m).alias("mode"), co.strength(m).alias("v")) for m in ("add_delta", "strict", "floor"))))
+    each = mo.collocations(s, d).select(kinds.alias("x")).select("x.*")
+    return each.groupBy("mode").agg(F.count("v").alias("defined"), F.sum(F.when(F.col("v") > 0, 1).otherwise(0)).cast("long").alias("joinable"), F.sum("v").alias("total"))
 
 
 @query
 def colloc_threshold(s, d):
-    c = co.strengths(un.sentences(train(s, d))).select("strength")
-    out = None
-    for tau in (0, 500_000, 1_000_000, 2_000_000):
-        one = c.agg(F.count(F.when(F.col("strength") > tau, 1)).alias("joinable")).select(F.lit(tau).alias("tau"), "joinable")
-        out = one if out is None else out.unionByName(one)
-    return out
+    each = mo.collocations(s, d).select(F.explode(F.array(*(F.lit(t) for t in (0, 500_000, 1_000_000, 2_000_000)))).alias("tau"), "strength")
+    return each.groupBy("tau").agg(F.count(F.when(F.col("strength") > F.col("tau"), 1)).alias("joinable"))
 
 
 def _gaps(s, d, tau=co.TAU):
-    return co.gaps(test_sentences(s, d), co.strengths(un.sentences(train(s, d))), tau)
+    return co.gaps(test_sentences(s, d), mo.collocations(s, d), tau)
 
 
 @query
 def word_strength(s, d):
     """Strength of every distinct held-out word: the sum over its inner pairs."""
     w = test_words(s, d).select(F.col("word").alias("raw"), la.syllables(F.col("word")).alias("syls"))
-    g = co.gaps(w, co.strengths(un.sentences(train(s, d))))
+    g = co.gaps(w, mo.collocations(s, d))
     return g.groupBy(F.col("raw").alias("word")).agg(F.coalesce(F.sum("gain"), F.lit(0)).alias("strength"))
 
 
@@ -290,18 +268,21 @@ def user_words(s, d) -> DataFrame:
 
 
 def names(s, d) -> DataFrame:
-    """(kind, raw): place-like names with a space, others alone; every distinct one."""
-    part = table(s, d, "part", "p_name").select(F.lit("place").alias("kind"), F.concat_ws(" ", la.words(F.col("p_name"))).alias("raw"))
-    region = table(s, d, "region", "r_name").select(F.lit("place").alias("kind"), F.concat_ws(" ", la.words(F.col("r_name"))).alias("raw"))
+    """(kind, raw): every distinct name: places of several words, single words, and words of running text never trained on."""
+    spaced = lambda c: F.concat_ws(" ", la.words(F.col(c))).alias("raw")
+    place = [table(s, d, t, c).select(F.lit("place").alias("kind"), spaced(c)) for t, c in (("part", "p_name"), ("part", "p_type"), ("region", "r_name"))]
+    segment = table(s, d, "customer", "c_mktsegment").select(F.lit("word").alias("kind"), spaced("c_mktsegment"))
     host = table(s, d, "pages", "url").select(F.lit("word").alias("kind"), F.explode(la.words(F.regexp_extract("url", "//([^/]+)", 1))).alias("raw"))
-    return part.union(region).union(host).distinct()
+    text = table(s, d, "benchmark", "text").select(F.explode(la.words(F.col("text"))).alias("raw")).distinct()
+    text = text.join(lexicon(s, d), text["raw"] == F.col("word"), "left_anti").select(F.lit("text").alias("kind"), "raw")
+    return place[0].union(place[1]).union(place[2]).union(segment).union(host).union(text).filter("raw <> ''").distinct()
 
 
 @query
 def group_user_dict(s, d):
     """Names joined without their space, with and without the user dictionary."""
     n = names(s, d).filter("kind = 'place'").select("raw").distinct().withColumn("syls", la.chunk_syllables(F.col("raw")))
-    g = co.gaps(n, co.strengths(un.sentences(train(s, d))))
+    g = co.gaps(n, mo.collocations(s, d))
     own = co.group_lexicon(g, lexicon(s, d), user_words(s, d))
     plain = co.group_lexicon(g, lexicon(s, d)).select("raw", F.array_join("words", " ").alias("without"))
     return own.select("raw", "strength", F.array_join("words", " ").alias("words")).join(plain, "raw")
@@ -313,37 +294,34 @@ def group_single_word(s, d):
     return names(s, d).select("kind", "raw", F.replace(F.col("raw"), F.lit(" "), F.lit("")).alias("word"), F.size(la.chunk_syllables(F.col("raw"))).alias("syls"))
 
 
-ENUMERATED = 6
-
-
-def _groupings(s, d):
-    """All groupings of the held-out chunks of at most ENUMERATED syllables, the operator's limit (2**(k-1) each)."""
-    return co.groupings(_gaps(s, d), ENUMERATED)
+ENUMERATED, RANKED = 10, 8
 
 
 @query
 def group_enumerate(s, d):
-    """Best of all groupings; equals the sign test."""
+    """Best grouping: of all groupings where a chunk has at most ENUMERATED syllables, by the fold over prefixes where it has more."""
     w = W.partitionBy("raw").orderBy(F.desc("strength"), "mask")
-    return _groupings(s, d).withColumn("r", F.row_number().over(w)).filter("r = 1").select("raw", "words", "strength")
+    g = _gaps(s, d)
+    few = co.groupings(g, ENUMERATED).withColumn("r", F.row_number().over(w)).filter("r = 1").select("raw", "words", "strength")
+    many = g.join(g.groupBy("raw").agg(F.count("*").alias("n")).filter(F.col("n") > ENUMERATED), "raw", "left_semi")
+    return few.unionByName(co.ranked_groupings(many, 1).select("raw", "words", "strength"))
 
 
 @query
 def groupings_ranked(s, d):
-    w = W.partitionBy("raw").orderBy(F.desc("strength"), "words")
-    return _groupings(s, d).select("raw", "words", "strength", F.row_number().over(w).alias("place"))
+    """The RANKED strongest groupings of every held-out chunk."""
+    return co.ranked_groupings(_gaps(s, d), RANKED)
 
 
 # Pronunciation
 
 
-def _ctx(s, d):
-    return pr.context_counts(pr.aligned(train(s, d)))
+_ctx = mo.contexts
 
 
 @query
 def pron_context_counts(s, d):
-    return _ctx(s, d)
+    return pr.context_counts(pr.aligned(train(s, d)))
 
 
 @query
@@ -354,7 +332,11 @@ def pron_prob(s, d):
 
 def _judged(s, d, ctx=None, levels=pr.LEVELS, rows=None):
     """Held-out word types, syllable by syllable, with truth, prediction and level."""
-    return pr.decode(pr.aligned(test(s, d)) if rows is None else rows, _ctx(s, d) if ctx is None else ctx, levels)
+    return pr.decode(aligned_test(s, d) if rows is None else rows, _ctx(s, d) if ctx is None else ctx, levels)
+
+
+def aligned_test(s, d) -> DataFrame:
+    return pr.aligned_words(spread(mo.word_counts(s, d, "test")).select("word", "lang"))
 
 
 @query
@@ -376,12 +358,21 @@ def pron_decode(s, d):
     return j.groupBy("word").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("pos", "pred"))), lambda x: x["pred"]), "-").alias("pron"))
 
 
+def _options(s, d) -> DataFrame:
+    w = test_words(s, d).select("word", la.syllables(F.col("word")).alias("syls"))
+    return pr.candidates(pr.in_word(w), _ctx(s, d))
+
+
 @query
 def pron_enumerate(s, d):
-    """Number of pronunciations that the rules allow for each held-out word type, and the share of forms with several."""
-    w = test_words(s, d).select("word", F.explode(la.syllables(F.col("word"))).alias("form")).withColumn("k", F.size(la.rule_candidates(F.col("form"))).cast("long"))
-    per = w.groupBy("word").agg(F.count("*").alias("syls"), F.sum(F.when(F.col("k") > 1, 1).otherwise(0)).cast("long").alias("ambiguous"), F.round(F.exp(F.sum(F.round(F.log("k") * 1e6).cast("long")) / 1e6)).cast("long").alias("prons"))
-    return per
+    """Every pronunciation of every held-out word type with its cost: the whole product over its syllables, cheapest first."""
+    return pr.product(_options(s, d), ["word"]).select("word", "cost", "pron")
+
+
+@query
+def pron_nbest(s, d):
+    """The three cheapest pronunciations of every held-out word type, without making the product."""
+    return pr.product(_options(s, d), ["word"], 3).select("word", (F.col("k") + 1).alias("place"), "cost", "pron")
 
 
 @query
@@ -412,7 +403,7 @@ def linking_syllables(s, d):
 @query
 def cluster_choice(s, d):
     """Initial clusters: spoken as a leading syllable or as a cluster, by position in the word."""
-    a = pr.aligned(train(s, d)).filter(F.length(la.part(F.col("cur"), 1)) >= 2).filter(~la.vowelless(F.col("cur")))
+    a = mo.aligned_train(s, d).filter(F.length(la.part(F.col("cur"), 1)) >= 2).filter(~la.vowelless(F.col("cur")))
     return a.groupBy((F.col("pos") == 0).alias("first"), F.col("pron").contains("a1+").alias("leading")).agg(F.count("*").alias("n"))
 
 
@@ -423,8 +414,8 @@ def _word_prons(rows):
 @query
 def homographs(s, d):
     """Training words with more than one pronunciation, and their tokens."""
-    p = _word_prons(pr.aligned(train(s, d))).groupBy("word").agg(F.countDistinct("pron").alias("prons")).filter("prons > 1")
-    n = un.word_rows(train(s, d)).groupBy("word").agg(F.count("*").alias("tokens"))
+    p = _word_prons(mo.aligned_train(s, d)).groupBy("word").agg(F.countDistinct("pron").alias("prons")).filter("prons > 1")
+    n = mo.train_words(s, d).groupBy("word").agg(F.sum("n").alias("tokens"))
     return p.join(n, "word")
 
 
@@ -454,13 +445,13 @@ def augment_pron_model(s, d):
 
 @query
 def roman_map(s, d):
-    p = pr.aligned(train(s, d)).select("pron").distinct()
+    p = mo.aligned_train(s, d).select("pron").distinct()
     return p.select("pron", la.roman(F.col("pron")).alias("roman"))
 
 
 @query
 def strip_tone_length(s, d):
-    p = pr.aligned(train(s, d)).select("pron").distinct()
+    p = mo.aligned_train(s, d).select("pron").distinct()
     out = F.regexp_replace("pron", "[0-4]", "")
     for v in "aeiouyE":
         out = F.replace(out, F.lit(v + v), F.lit(v))
@@ -469,7 +460,7 @@ def strip_tone_length(s, d):
 
 def gold_words(s, d, part="test") -> DataFrame:
     """(word, lang, gold): true roman spelling of word types."""
-    return pr.spell(pr.aligned(documents(s, d, part)), ["word", "lang"], "pron", "gold")
+    return pr.spell(pr.aligned_words(spread(mo.word_counts(s, d, part)).select("word", "lang")), ["word", "lang"], "pron", "gold")
 
 
 @query
@@ -490,191 +481,116 @@ def space_rule(s, d):
     return j.groupBy("doc_id", "ord").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("k", "gold"))), lambda x: x["gold"]), " ").alias("roman"))
 
 
-def _name_prons(s, d, ctx, single: bool) -> DataFrame:
-    """(kind, raw, pred, gold): names spelled word by word, or as one word."""
+def _lines(x: DataFrame, keys: list[str], name: str) -> DataFrame:
+    """Words (k, r) of one line, by single spaces."""
+    return x.groupBy(*keys).agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("k", "r"))), lambda y: y["r"]), " ").alias(name))
+
+
+def name_truth(s, d) -> DataFrame:
+    """(kind, raw, gold): names spelled word by word."""
+    n = names(s, d)
+    true = pr.in_word(n.select("kind", "raw", F.posexplode(F.split("raw", " ")).alias("k", "w")).withColumn("syls", la.syllables(F.col("w"))))
+    true = pr.spell(true.withColumn("pron", la.gold(F.col("prev"), F.col("cur"), F.col("nxt"), F.lit("en"))), ["kind", "raw", "k"], "pron", "r")
+    return _lines(true, ["kind", "raw"], "gold")
+
+
+def _given_names(s, d, ctx, single: bool) -> DataFrame:
+    """(kind, raw, pred): names whose words and syllables are given, word by word or as one word."""
     n = names(s, d)
     plain = F.split("raw", " ")
     parts = n.select("kind", "raw", F.posexplode(F.array(F.replace(F.col("raw"), F.lit(" "), F.lit(""))) if single else plain).alias("k", "w"))
     whole = F.when(F.lit(single), la.chunk_syllables(F.col("raw"))).otherwise(la.syllables(F.col("w")))
-    rows = pr.in_word(parts.withColumn("syls", whole))
-    pred = pr.spell(pr.decode(rows, ctx), ["kind", "raw", "k"], "pred", "r")
-    true = pr.in_word(n.select("kind", "raw", F.posexplode(plain).alias("k", "w")).withColumn("syls", la.syllables(F.col("w"))))
-    true = pr.spell(true.withColumn("pron", la.gold(F.col("prev"), F.col("cur"), F.col("nxt"), F.lit("en"))), ["kind", "raw", "k"], "pron", "r")
-    text = lambda x, name: x.groupBy("kind", "raw").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("k", "r"))), lambda y: y["r"]), " ").alias(name))
-    return text(pred, "pred").join(text(true, "gold"), ["kind", "raw"])
+    return _lines(pr.spell(pr.decode(pr.in_word(parts.withColumn("syls", whole)), ctx), ["kind", "raw", "k"], "pred", "r"), ["kind", "raw"], "pred")
 
 
 @query
-def name_layout(s, d):
-    """The same name as running text, place, person and word."""
-    n = _name_prons(s, d, _ctx(s, d), False)
-    caps = F.array_join(F.transform(F.split("gold", " "), la.capital), " ")
-    return n.select("kind", "raw", F.col("gold").alias("text"), caps.alias("place"), la.capital(F.replace(F.col("gold"), F.lit(" "), F.lit(""))).alias("person"))
+def mode_switch(s, d):
+    """Each name, its words and syllables given, romanised as running text and as one word."""
+    a = _given_names(s, d, _ctx(s, d), False).withColumnRenamed("pred", "as_text")
+    return a.join(_given_names(s, d, _ctx(s, d), True).withColumnRenamed("pred", "as_word"), ["kind", "raw"])
 
 
-@query
-def mode_switch(s, d):
-    """Each name romanised as running text and as one word."""
-    a = _name_prons(s, d, _ctx(s, d), False).select("kind", "raw", F.col("pred").alias("as_text"))
-    b = _name_prons(s, d, _ctx(s, d), True).select("kind", "raw", F.col("pred").alias("as_word"))
-    return a.join(b, ["kind", "raw"])
+def cut_words(s, edge_table: DataFrame, model, coll: DataFrame, lex: DataFrame, order: int = 3) -> DataFrame:
+    """(raw, words, syls): unspaced units cut into syllables, then grouped into words; one decode, written and read again."""
+    v = saved(s, lat.viterbi(edge_table, model, order).select(F.col("unit").alias("raw"), "syls"), "decoded")
+    return co.group_lexicon(co.gaps(un.dealt(v), coll), lex).select("raw", "words", "syls")
 
 
-@query
-def transcribe_names(s, d):
-    return _name_prons(s, d, _ctx(s, d), False)
+def pronounced(groups: DataFrame, ctx: DataFrame, levels: tuple = pr.LEVELS) -> DataFrame:
+    """(raw, k, b, e, w, syls, r): every word of groups (raw, words, syls) with its place and roman spelling.
+
+    Distinct words are pronounced once.
+    """
+    ends = F.aggregate("words", F.array(F.lit(0)), lambda acc, w: F.concat(acc, F.array(F.element_at(acc, -1) + F.length(w))))
+    each = groups.select("raw", F.posexplode(F.arrays_zip("words", "syls")).alias("k", "x"), ends.alias("at"))
+    each = each.select("raw", "k", F.get("at", F.col("k")).alias("b"), F.get("at", F.col("k") + 1).alias("e"), F.col("x.words").alias("w"), F.array_join("x.syls", "-").alias("syls"))
+    kinds = each.select("syls").distinct().select(F.col("syls").alias("word"), F.split("syls", "-").alias("syls"))
+    r = pr.spell(pr.decode(pr.in_word(kinds), ctx, levels), ["word"], "pred", "r").withColumnRenamed("word", "syls")
+    return each.join(r, "syls").select("raw", "k", "b", "e", "w", "syls", "r")
 
 
-def transcribe(s, d, edge_table, model, coll, lex, ctx) -> DataFrame:
-    """The cascade: (raw unspaced, words, roman) by syllables, then words, then pronunciations, then spelling."""
-    v = lat.viterbi(edge_table, model, 2).select(F.col("unit").alias("raw"), "syls")
-    grouped = co.group_lexicon(co.gaps(v, coll), lex).select("raw", F.posexplode("words").alias("k", "w"))
-    cuts = v.select("raw", F.posexplode("syls").alias("i", "form"))
-    ends = cuts.withColumn("e", F.sum(F.length("form")).over(W.partitionBy("raw").orderBy("i")))
-    wends = grouped.withColumn("we", F.sum(F.length("w")).over(W.partitionBy("raw").orderBy("k"))).withColumn("wb", F.col("we") - F.length("w"))
-    inside = ends.join(wends, "raw").filter((F.col("e") > F.col("wb")) & (F.col("e") <= F.col("we")))
-    syls = inside.groupBy("raw", "k", "w").agg(F.transform(F.array_sort(F.collect_list(F.struct("i", "form"))), lambda x: x["form"]).alias("syls"))
-    spelled = pr.spell(pr.decode(pr.in_word(syls), ctx), ["raw", "k", "w"], "pred", "r")
-    return spelled
+def cascade(s, d) -> DataFrame:
+    """The cascade over held-out running text without spaces: syllables, words, pronunciations, spelling."""
+    groups = cut_words(s, chunk_edges(s, d), _model(s, d), mo.collocations(s, d), lexicon(s, d))
+    return pronounced(groups, _ctx(s, d))
 
 
 @query
 def transcribe_text(s, d):
     """Held-out chunks without spaces, romanised end to end."""
-    w = transcribe(s, d, chunk_edges(s, d), _model(s, d), co.strengths(un.sentences(train(s, d))), lexicon(s, d), _ctx(s, d))
+    w = cascade(s, d)
     line = lambda c: F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("k", c))), lambda x: x[c]), " ")
     return w.groupBy("raw").agg(line("w").alias("words"), line("r").alias("roman"))
 
 
-@query
-def special_tokens(s, d):
-    """Abbreviation-like runs of capitals and words whose usual language is another."""
-    docs = documents(s, d)
-    tokens = docs.select(F.explode(F.regexp_extract_all("text", F.lit(r"(\p{L}+)"), F.lit(1))).alias("t"))
-    shout = F.col("t").rlike("^[A-Z]{2,}$")
-    caps = tokens.filter(shout).groupBy("t").agg(F.count("*").alias("n"))
-    low = tokens.filter(~shout).select(F.lower("t").alias("w")).distinct()
-    abbr = caps.join(low, F.lower("t") == F.col("w"), "left_anti").agg(F.lit("abbreviation").alias("kind"), F.count("*").alias("forms"), F.coalesce(F.sum("n"), F.lit(0)).alias("tokens"))
-    by = un.word_rows(docs).groupBy("word", "lang").agg(F.count("*").alias("n"))
-    top = by.withColumn("r", F.row_number().over(W.partitionBy("word").orderBy(F.desc("n"), "lang"))).filter("r > 1")
-    foreign = top.agg(F.lit("foreign").alias("kind"), F.countDistinct("word").alias("forms"), F.coalesce(F.sum("n"), F.lit(0)).alias("tokens"))
-    return abbr.unionByName(foreign)
-
-
-# Evaluation
+def name_syllables(s, d) -> DataFrame:
+    """(raw, syls): names without their spaces, cut by the trigram model."""
+    units = names(s, d).select(F.replace(F.col("raw"), F.lit(" "), F.lit("")).alias("unit")).distinct()
+    e = lat.edges(units, mo.patterns(s, d), mo.exceptions(s, d))
+    return stored(s, d, "name_syllables", lambda: lat.viterbi(e, _model(s, d)).select(F.col("unit").alias("raw"), "syls"))
 
 
-def judged_words(s, d, ctx=None, levels=pr.LEVELS) -> DataFrame:
-    """(word, lang, gold, pred, tokens): held-out word types in one-word mode."""
-    rows = pr.aligned(test(s, d))
-    j = pr.decode(rows, _ctx(s, d) if ctx is None else ctx, levels)
-    both = pr.spell(j, ["word", "lang"], "pred", "pred").join(pr.spell(j, ["word", "lang"], "pron", "gold"), ["word", "lang"])
-    n = un.word_rows(test(s, d)).groupBy("word", "lang").agg(F.count("*").alias("tokens"))
-    return both.join(n, ["word", "lang"])
+def name_spelling(s, d, ctx, single: bool, user: DataFrame | None = None) -> DataFrame:
+    """(kind, raw, pred): names romanised end to end, as running text (words by collocation and lexicon) or as one word."""
+    v = name_syllables(s, d)
+    groups = v.select("raw", F.array("raw").alias("words"), F.array("syls").alias("syls")) if single else co.group_lexicon(co.gaps(v, mo.collocations(s, d)), lexicon(s, d), user).select("raw", "words", "syls")
+    line = _lines(pronounced(groups, ctx), ["raw"], "pred").withColumnRenamed("raw", "unit")
+    n = names(s, d).withColumn("unit", F.replace(F.col("raw"), F.lit(" "), F.lit("")))
+    return n.join(line, "unit").select("kind", "raw", "pred")
 
 
-def accuracy(j: DataFrame, *by: str) -> DataFrame:
-    """n, correct, incorrect, basis points of the token-weighted judgements."""
-    ok = F.sum(F.when(F.col("pred") == F.col("gold"), F.col("tokens")).otherwise(0))
-    g = (j.groupBy(*by) if by else j.groupBy()).agg(F.coalesce(F.sum("tokens"), F.lit(0)).alias("n"), F.coalesce(ok, F.lit(0)).alias("correct"))
-    return g.select(*by, "n", "correct", (F.col("n") - F.col("correct")).alias("incorrect"), F.when(F.col("n") > 0, F.floor(F.col("correct") * 10000 / F.col("n"))).alias("basis_points"))
+def laid_out(line, kind):
+    """A romanised line by its kind: places have a capital on every word, a single word or a text has none."""
+    return F.when(kind == "place", F.array_join(F.transform(F.split(line, " "), la.capital), " ")).otherwise(line)
 
 
 @query
-def accuracy_text(s, d):
-    return accuracy(judged_words(s, d), "lang")
-
-
-@query
-def accuracy_adjusted(s, d):
-    """Without words that are foreign to their document."""
-    by = un.word_rows(documents(s, d)).groupBy("word", "lang").agg(F.count("*").alias("n"))
-    home = by.withColumn("r", F.row_number().over(W.partitionBy("word").orderBy(F.desc("n"), "lang"))).filter("r = 1").select("word", "lang")
-    return accuracy(judged_words(s, d).join(home, ["word", "lang"], "left_semi"))
-
-
-@query
-def accuracy_names(s, d):
-    j = _name_prons(s, d, _ctx(s, d), False).withColumn("tokens", F.lit(1).cast("long"))
-    return accuracy(j, "kind")
-
-
-@query
-def retest_delta(s, d):
-    """Names before and after augmentation with one-word mode: fixed, still wrong, still right, broken."""
-    a = _name_prons(s, d, _ctx(s, d), False).select("kind", "raw", (F.col("pred") == F.col("gold")).alias("a"))
-    b = _name_prons(s, d, _more_ctx(s, d), True).select("kind", "raw", (F.replace(F.col("pred"), F.lit("-"), F.lit("")) == F.replace(F.replace(F.col("gold"), F.lit(" "), F.lit("")), F.lit("-"), F.lit(""))).alias("b"))
-    out = F.when(~F.col("a") & F.col("b"), "fixed").when(~F.col("a"), "still wrong").when(F.col("b"), "still right").otherwise("broken")
-    return a.join(b, ["kind", "raw"]).groupBy("kind", out.alias("outcome")).agg(F.count("*").alias("names"))
-
-
-def _reasons(s, d):
-    j = _judged(s, d)
-    lost = F.col("pron").rlike(r"\+[ptkNsf]a1$") != F.col("pred").rlike(r"\+[ptkNsf]a1$")
-    why = F.when(F.col("pred") == F.col("pron"), "correct").when(lost, "linking syllable").when(F.col("pron").contains("a1+") != F.col("pred").contains("a1+"), "leading syllable").when(F.col("level") == 5, "unseen syllable").otherwise("other pronunciation")
-    return j.withColumn("reason", why)
-
-
-@query
-def error_taxonomy(s, d):
-    return _reasons(s, d).groupBy("reason").agg(F.count("*").alias("syls"), F.countDistinct("cur").alias("forms"))
-
-
-@query
-def error_forms(s, d):
-    r = _reasons(s, d).filter("reason <> 'correct'")
-    return r.groupBy("reason", "cur").agg(F.count("*").alias("errors"))
-
-
-@query
-def corpus_sizes(s, d):
-    w = un.distinct_words(train(s, d))
-    syl = w.select("n", F.explode("syls").alias("form"))
-    parts = [("words", w.agg(F.sum("n").alias("n"))), ("word types", w.agg(F.count("*").alias("n"))), ("syllables", syl.agg(F.sum("n").alias("n"))), ("forms", syl.agg(F.countDistinct("form").alias("n"))), ("patterns", lat.patterns(train(s, d)).agg(F.count("*").alias("n"))), ("exceptions", lat.exceptions(train(s, d)).agg(F.count("*").alias("n")))]
-    out = None
-    for name, x in parts:
-        one = x.select(F.lit(name).alias("name"), "n")
-        out = one if out is None else out.unionByName(one)
-    return out
-
-
-@query
-def accuracy_gate(s, d):
-    """Whether text accuracy reaches 99 percent, and whether it is above the 70 to 90 percent called insufficient."""
-    a = accuracy(judged_words(s, d))
-    return a.select("basis_points", (F.col("basis_points") >= 9900).alias("target"), (F.col("basis_points") > 9000).alias("above_usual"))
-
-
-@query
-def boundary_f1(s, d):
-    """Word boundaries of free grouping on the true syllables against the spaces."""
-    g = co.group_free(_gaps(s, d)).filter("from_syl > 0").select("raw", F.col("from_syl").alias("i"))
-    w = test_sentences(s, d).select("raw", F.posexplode(F.split("raw", " ")).alias("k", "w")).withColumn("m", F.size(la.syllables(F.col("w"))))
-    t = w.withColumn("i", F.sum("m").over(W.partitionBy("raw").orderBy("k")) - F.col("m")).filter("i > 0").select("raw", F.col("i").cast("int").alias("i"))
-    tp = g.join(t, ["raw", "i"]).agg(F.count("*").alias("tp"))
-    x = tp.join(g.agg(F.count("*").alias("found")), F.lit(True)).join(t.agg(F.count("*").alias("true")), F.lit(True))
-    return x.select("tp", "found", "true", F.when(F.col("found") + F.col("true") > 0, F.floor(F.col("tp") * 20000 / (F.col("found") + F.col("true")))).alias("f1_basis_points"))
+def name_layout(s, d):
+    """The predicted spelling of each name as running text, place, and person: one part fused, several parts kept apart."""
+    n = name_spelling(s, d, _ctx(s, d), False)
+    caps = F.array_join(F.transform(F.split("pred", " "), la.capital), " ")
+    return n.select("kind", "raw", F.col("pred").alias("text"), caps.alias("place"), la.capital(F.replace(F.col("pred"), F.lit(" "), F.lit(""))).alias("person"), caps.alias("person_parts"))
 
 
 @query
-def char_error_rate(s, d):
-    j = judged_words(s, d)
-    return j.groupBy("lang").agg(F.sum(F.levenshtein("pred", "gold") * F.col("tokens")).alias("edits"), F.sum(F.length("gold") * F.col("tokens")).alias("chars"))
-
-
-#: The published counts (count, total, percent in hundredths).
-PUBLISHED = ((18311, 18388, 9958), (77, 18388, 42), (935, 990, 9444), (55, 990, 556), (18311, 18316, 9997), (961, 990, 9707), (29, 990, 293))
+def transcribe_names(s, d):
+    """Names end to end in the layout of their kind, beside the truth."""
+    j = name_spelling(s, d, _ctx(s, d), False).join(name_truth(s, d), ["kind", "raw"])
+    return j.select("kind", "raw", laid_out(F.col("pred"), F.col("kind")).alias("pred"), laid_out(F.col("gold"), F.col("kind")).alias("gold"))
 
 
 @query
-def published_arithmetic(s, d):
-    rows = s.createDataFrame(list(PUBLISHED), "count long, total long, hundredths long")
-    got = F.floor((F.col("count") * 20000 + F.col("total")) / (F.col("total") * 2)).cast("long")
-    return rows.select("count", "total", "hundredths", got.alias("computed"), (F.abs(got - F.col("hundredths")) <= 0).alias("matches"))
+def special_tokens(s, d):
+    """Abbreviation-like runs of capitals and words whose usual language is another."""
+    docs = documents(s, d)
+    tokens = docs.select(F.explode(F.regexp_extract_all("text", F.lit(r"(\p{L}+)"), F.lit(1))).alias("t"))
+    shout = F.col("t").rlike("^[A-Z]{2,}$")
+    caps = tokens.filter(shout).groupBy("t").agg(F.count("*").alias("n"))
+    low = tokens.filter(~shout).select(F.lower("t").alias("w")).distinct()
+    abbr = caps.join(low, F.lower("t") == F.col("w"), "left_anti").agg(F.lit("abbreviation").alias("kind"), F.count("*").alias("forms"), F.coalesce(F.sum("n"), F.lit(0)).alias("tokens"))
+    by = un.word_rows(docs).groupBy("word", "lang").agg(F.count("*").alias("n"))
+    top = by.withColumn("r", F.row_number().over(W.partitionBy("word").orderBy(F.desc("n"), "lang"))).filter("r > 1")
+    foreign = top.agg(F.lit("foreign").alias("kind"), F.countDistinct("word").alias("forms"), F.coalesce(F.sum("n"), F.lit(0)).alias("tokens"))
+    return abbr.unionByName(foreign)
 
 
-@query
-def bayes_order(s, d):
-    """Order by posterior equals order by prior times likelihood: words in one place under both forms."""
-    p = pron_prob(s, d).groupBy("cur").agg(F.count("*").alias("k"), F.max("p").alias("top"))
-    return p.groupBy("k").agg(F.count("*").alias("forms"), F.sum(F.when(F.col("top") <= 1, 1).otherwise(0)).cast("long").alias("proper"))

@@ -55,11 +55,17 @@ def with_(*ctes: str) -> str:
 
 
 PATS = f"{forms('train', 'tf')},\npats AS (SELECT {cls('form')} AS cls, sum(n)::BIGINT AS n FROM tf WHERE NOT ({bare('form')}) GROUP BY 1 HAVING sum(n) >= 5),\nexcs AS (SELECT form, n FROM tf WHERE {bare('form')})"
-EDGES = f"""{PATS},
-{words("test", "ew")}, eu AS (SELECT DISTINCT word AS unit FROM ew),
-sub AS (SELECT unit, b, k, substr(unit, b + 1, k) AS form FROM (SELECT unit, b, unnest(generate_series(1, least(10, length(unit) - b))) AS k FROM (SELECT unit, unnest(generate_series(0, length(unit) - 1)) AS b FROM eu))),
-edges AS (SELECT unit, b, b + k AS e, sub.form, CASE WHEN excs.form IS NOT NULL THEN 'exception' WHEN pats.cls IS NOT NULL THEN 'pattern' ELSE 'fallback' END AS kind
-  FROM sub LEFT JOIN pats ON pats.cls = {cls("sub.form")} LEFT JOIN excs ON excs.form = sub.form WHERE excs.form IS NOT NULL OR pats.cls IS NOT NULL OR k = 1)"""
+def edges_of(units: str, name: str) -> str:
+    """CTEs from units (unit) to `name`: every candidate syllable."""
+    return f"""{name}_s AS (SELECT unit, b, k, substr(unit, b + 1, k) AS form FROM (SELECT unit, b, unnest(generate_series(1, least(10, length(unit) - b))) AS k FROM (SELECT unit, unnest(generate_series(0, length(unit) - 1)) AS b FROM {units} WHERE unit <> ''))),
+{name} AS (SELECT unit, b, b + k AS e, q.form, CASE WHEN excs.form IS NOT NULL THEN 'exception' WHEN pats.cls IS NOT NULL THEN 'pattern' ELSE 'fallback' END AS kind
+  FROM {name}_s q LEFT JOIN pats ON pats.cls = {cls("q.form")} LEFT JOIN excs ON excs.form = q.form WHERE excs.form IS NOT NULL OR pats.cls IS NOT NULL OR k = 1)"""
+
+
+EDGES = f"{PATS},\n{words('test', 'ew')}, eu AS (SELECT DISTINCT word AS unit FROM ew),\n{edges_of('eu', 'edges')}"
+#: Pieces of running text: long chunks are cut at a space, or hard.
+PIECES = f"""{chunks("test", "rc")},
+pieces AS (SELECT lang, trim(part) AS raw, replace(trim(part), ' ', '') AS unspaced FROM (SELECT lang, unnest(CASE WHEN length(raw) <= 200 THEN [raw] ELSE regexp_extract_all(raw, '(\\S.{{0,199}})(?: |$)|(\\S{{1,200}})', 0) END) AS part FROM rc))"""
 
 ORACLE_SQL["unit_stats"] = f"{with_(chunks('all', 'c'))}SELECT lang, count(*) AS chunks, sum(len(string_split(raw, ' ')))::BIGINT AS words, sum(length(raw))::BIGINT AS chars, max(length(raw))::BIGINT AS longest, count(*) FILTER (length(raw) > 200) AS over FROM c GROUP BY lang"
 ORACLE_SQL["class_strings"] = f"{with_(types('all', 't'))}SELECT {cls('word')} AS cls, count(*) AS types, sum(n)::BIGINT AS tokens FROM t GROUP BY 1"
@@ -127,9 +133,38 @@ ORACLE_SQL["viterbi_words"] = f"""{with_(STATS, EDGES, decoded("edges"))}SELECT
   SELECT unit, cost, path, row_number() OVER (PARTITION BY unit ORDER BY cost, path) AS r FROM vit WHERE loc = length(unit) + 1) WHERE r = 1"""
 PATHS = "short AS (SELECT * FROM edges WHERE length(unit) <= 8), walk AS (SELECT DISTINCT unit, 0 AS loc, []::VARCHAR[] AS path FROM short UNION ALL SELECT w.unit, e.e, list_append(w.path, e.form) FROM walk w JOIN short e ON e.unit = w.unit AND e.b = w.loc), paths AS (SELECT unit, path FROM walk WHERE loc = length(unit))"
 ORACLE_SQL["all_segmentations"] = f"{with_(EDGES, PATHS)}SELECT unit, array_to_string(path, '-') AS syls FROM paths"
-ORACLE_SQL["nbest_segmentations"] = f"""{with_(STATS, EDGES, PATHS, "pp AS (SELECT unit, path, ['<s>', '<s>'] || path || ['</s>'] AS a FROM paths)", "pr AS (SELECT unit, path, unnest(a[1 : len(a) - 2]) AS h1, unnest(a[2 : len(a) - 1]) AS h2, unnest(a[3 : len(a)]) AS w FROM pp)", "asked AS (SELECT DISTINCT h1, h2, w FROM pr)", price("asked", "pa"), "odds AS (SELECT DISTINCT unit, form FROM edges WHERE kind = 'fallback')")}
-SELECT unit, place, cost, array_to_string(path, '-') AS syls FROM (SELECT unit, path, cost, row_number() OVER (PARTITION BY unit ORDER BY cost, path) AS place FROM (
-  SELECT pr.unit, path, sum({micro("p3")} + CASE WHEN o.form IS NOT NULL THEN 20000000 ELSE 0 END)::BIGINT AS cost FROM pr JOIN pa USING (h1, h2, w) LEFT JOIN odds o ON o.unit = pr.unit AND o.form = pr.w GROUP BY pr.unit, path)) WHERE place <= 3"""
+
+
+def kbest(k: int) -> str:
+    """The k cheapest paths of every held-out word."""
+    return decoded("edges").replace("WHERE r = 1)", f"WHERE r <= {k})") + f""",
+kb AS (SELECT unit, place, cost, path FROM (SELECT unit, cost, path, row_number() OVER (PARTITION BY unit ORDER BY cost, path) AS place FROM vit WHERE loc = length(unit) + 1) WHERE place <= {k})"""
+
+
+ORACLE_SQL["nbest_segmentations"] = f"{with_(STATS, EDGES, kbest(3))}SELECT unit, place, cost, array_to_string(path, '-') AS syls FROM kb"
+
+
+def chain(edges_cte: str, name: str) -> str:
+    """CTEs of the cheapest path of long units, position by position: `name` (unit, cost, path with spaces between syllables)."""
+    return f"""{name}_q AS (SELECT a.unit, a.b, a.e, coalesce(y.form, '<s>') AS h2, a.form AS w, a.kind = 'fallback' AS odd
+  FROM (SELECT * FROM {edges_cte} UNION ALL SELECT DISTINCT unit, length(unit), length(unit) + 1, '</s>', 'end' FROM {edges_cte}) a LEFT JOIN {edges_cte} y ON y.unit = a.unit AND y.e = a.b),
+{name}_a AS (SELECT DISTINCT '<s>' AS h1, h2, w FROM {name}_q), {price(name + "_a", name + "_p")},
+{name}_r AS MATERIALIZED (SELECT q.*, p2 FROM {name}_q q JOIN {name}_p USING (h2, w)),
+{name}_v AS (SELECT DISTINCT 0 AS t, unit, 0 AS loc, '<s>' AS h1, '<s>' AS h2, 0::BIGINT AS cost, '' AS path FROM {edges_cte}
+  UNION ALL SELECT t + 1, unit, loc, h1, h2, cost, path FROM (
+    SELECT *, row_number() OVER (PARTITION BY unit, loc, h1, h2 ORDER BY cost, path) AS r FROM (
+      SELECT t, unit, loc, h1, h2, cost, path FROM {name}_v WHERE loc > t
+      UNION ALL
+      SELECT v.t, v.unit, a.e, v.h2, a.w, v.cost + {micro("CASE WHEN t3.n3 IS NULL THEN p2 ELSE (coalesce(g3.n, 0) + t3.t3 * p2) / (t3.n3 + t3.t3) END")} + CASE WHEN a.odd THEN 20000000 ELSE 0 END,
+        CASE WHEN a.w = '</s>' THEN v.path WHEN v.path = '' THEN a.w ELSE v.path || ' ' || a.w END
+      FROM {name}_v v JOIN {name}_r a ON a.unit = v.unit AND a.b = v.loc AND a.h2 = v.h2 LEFT JOIN g3 ON g3.h1 = v.h1 AND g3.h2 = a.h2 AND g3.w = a.w LEFT JOIN t3 ON t3.h1 = v.h1 AND t3.h2 = v.h2 WHERE v.loc = v.t)) WHERE r = 1),
+{name} AS (SELECT unit, cost, path FROM (SELECT unit, cost, path, row_number() OVER (PARTITION BY unit ORDER BY cost, path) AS r FROM {name}_v WHERE loc = t AND h2 = '</s>') WHERE r = 1)"""
+
+
+CHUNK_EDGES = f"{PATS},\n{PIECES},\nru AS (SELECT DISTINCT unspaced AS unit FROM pieces),\n{edges_of('ru', 'edges')}"
+ORACLE_SQL["viterbi_chunks"] = f"{with_(STATS, CHUNK_EDGES, chain('edges', 'ch'))}SELECT unit, cost, replace(path, ' ', '-') AS syls FROM ch"
+ORACLE_SQL["viterbi_native"] = f"""{with_(STATS, EDGES, decoded("edges").replace("p3", "p2"))}SELECT unit, cost, array_to_string(path, '-') AS syls FROM (
+  SELECT unit, cost, path, row_number() OVER (PARTITION BY unit ORDER BY cost, path) AS r FROM vit WHERE loc = length(unit) + 1) WHERE r = 1"""
 
 PAIRS = f"""{sents("train", "tr")},
 pr_ AS (SELECT n, unnest(s[1 : len(s) - 1]) AS x, unnest(s[2 : len(s)]) AS y, 1 AS d FROM tr WHERE len(s) > 1 UNION ALL SELECT n, unnest(s[1 : len(s) - 2]), unnest(s[3 : len(s)]), 2 FROM tr WHERE len(s) > 2),
@@ -157,16 +192,40 @@ ORACLE_SQL["group_free"] = f"""{with_(GAPS)}SELECT raw, word_no, string_agg(form
 FROM (SELECT *, sum(CASE WHEN coalesce(gain, 0) <= 0 THEN 1 ELSE 0 END) OVER (PARTITION BY raw ORDER BY i)::BIGINT AS word_no FROM gaps) GROUP BY raw, word_no"""
 
 
-NAMES = f"""nm AS (SELECT DISTINCT * FROM (
-  SELECT 'place' AS kind, array_to_string(regexp_extract_all(lower(p_name), '[{L}]+'), ' ') AS raw FROM part UNION ALL SELECT 'place', array_to_string(regexp_extract_all(lower(r_name), '[{L}]+'), ' ') FROM region
-  UNION ALL SELECT 'word', unnest(regexp_extract_all(lower(regexp_extract(url, '//([^/]+)', 1)), '[{L}]+')) FROM pages))"""
+def _spaced(c: str) -> str:
+    return f"array_to_string(regexp_extract_all(lower({c}), '[{L}]+'), ' ')"
+
+
+NAMES = f"""{words("train", "lexw")},
+nm AS (SELECT DISTINCT * FROM (
+  SELECT 'place' AS kind, {_spaced("p_name")} AS raw FROM part UNION ALL SELECT 'place', {_spaced("p_type")} FROM part UNION ALL SELECT 'place', {_spaced("r_name")} FROM region UNION ALL SELECT 'word', {_spaced("c_mktsegment")} FROM customer
+  UNION ALL SELECT 'word', unnest(regexp_extract_all(lower(regexp_extract(url, '//([^/]+)', 1)), '[{L}]+')) FROM pages
+  UNION ALL SELECT 'text', w FROM (SELECT unnest(regexp_extract_all(lower(coalesce(text, '')), '[{L}]+')) AS w FROM benchmark) WHERE w NOT IN (SELECT word FROM lexw)) WHERE raw <> '')"""
 ORACLE_SQL["group_single_word"] = f"{with_(NAMES)}SELECT kind, raw, replace(raw, ' ', '') AS word, len(flatten(list_transform(string_split(raw, ' '), lambda w: {syl('w')}))) AS syls FROM nm"
-_ENUM = """per AS (SELECT raw, list(form ORDER BY i) AS f, list(coalesce(gain, 0) ORDER BY i) AS g FROM gaps GROUP BY raw HAVING count(*) <= 6),
-en AS (SELECT raw, f, g, unnest(generate_series(0, CAST(pow(2, len(f) - 1) AS BIGINT) - 1)) AS mask FROM per),
-all_ AS (SELECT raw, mask, (SELECT string_agg(CASE WHEN k = 1 THEN '' WHEN mask & (1 << (k - 2)) > 0 THEN '' ELSE ' ' END || f[k], '' ORDER BY k) FROM (SELECT unnest(generate_series(1, len(f))) AS k)) AS words,
-  (SELECT coalesce(sum(CASE WHEN k > 1 AND mask & (1 << greatest(k - 2, 0)) > 0 THEN g[k] ELSE 0 END), 0) FROM (SELECT unnest(generate_series(1, len(f))) AS k))::BIGINT AS strength FROM en)"""
-ORACLE_SQL["group_enumerate"] = f"{with_(GAPS, _ENUM)}SELECT raw, words, strength FROM (SELECT *, row_number() OVER (PARTITION BY raw ORDER BY strength DESC, mask) AS r FROM all_) WHERE r = 1"
-ORACLE_SQL["groupings_ranked"] = f"{with_(GAPS, _ENUM)}SELECT raw, words, strength, row_number() OVER (PARTITION BY raw ORDER BY strength DESC, words) AS place FROM all_"
+ORACLE_SQL["group_enumerate"] = f"""{with_(GAPS)}SELECT raw, string_agg(CASE WHEN i > 0 AND gain <= 0 THEN ' ' ELSE '' END || form, '' ORDER BY i) AS words, sum(CASE WHEN gain > 0 THEN gain ELSE 0 END)::BIGINT AS strength FROM gaps GROUP BY raw"""
+ORACLE_SQL["groupings_ranked"] = f"""{with_(GAPS, "gl AS (SELECT raw, list(form ORDER BY i) AS f, list(gain ORDER BY i) AS g FROM gaps GROUP BY raw)")},
+gr AS (SELECT 1 AS t, raw, f[1] AS words, 0::BIGINT AS less FROM gl
+  UNION ALL SELECT t + 1, raw, words, less FROM (SELECT *, row_number() OVER (PARTITION BY raw ORDER BY less, words) AS r FROM (
+    SELECT t, gr.raw, words || sep || f[t + 1] AS words, less - CASE WHEN sep = '' THEN g[t + 1] ELSE 0 END AS less FROM gr JOIN gl ON gl.raw = gr.raw AND t < len(f) CROSS JOIN (VALUES (''), (' ')) j(sep))) WHERE r <= 8)
+SELECT gr.raw, words, -less AS strength, row_number() OVER (PARTITION BY gr.raw ORDER BY less, words)::INT AS place FROM gr JOIN gl ON gl.raw = gr.raw AND t = len(f)"""
+
+
+def grouped(src: str, lex: str, name: str) -> str:
+    """CTEs from src (raw, i, form, gain) and lex (word, extra) to `name`: raw, strength, words, f, cuts (where words start)."""
+    return f"""{name}_l AS (SELECT raw, list(form ORDER BY i) AS f, list(coalesce(gain, 0) ORDER BY i) AS g FROM {src} GROUP BY raw),
+{name}_c AS MATERIALIZED (SELECT raw, i, j, word, s + coalesce(extra, 0) AS s FROM (SELECT raw, i, j, array_to_string(f[i + 1 : j], '') AS word, coalesce(list_sum(g[i + 2 : j]), 0)::BIGINT AS s
+  FROM (SELECT raw, f, g, i, unnest(generate_series(i + 1, least(i + 8, len(f)))) AS j FROM (SELECT raw, f, g, unnest(generate_series(0, len(f) - 1)) AS i FROM {name}_l))) LEFT JOIN {lex} USING (word) WHERE j - i = 1 OR extra IS NOT NULL),
+{name}_v AS (SELECT 0 AS t, raw, 0 AS loc, 0::BIGINT AS less, '' AS words, []::BIGINT[] AS cuts FROM {name}_l
+  UNION ALL SELECT t + 1, raw, loc, less, words, cuts FROM (SELECT *, row_number() OVER (PARTITION BY raw, loc ORDER BY less, words, cuts) AS r FROM (
+    SELECT t, raw, loc, less, words, cuts FROM {name}_v WHERE loc > t
+    UNION ALL SELECT t, v.raw, j, less - s, CASE WHEN i = 0 THEN word ELSE words || ' ' || word END, list_append(cuts, i) FROM {name}_v v JOIN {name}_c c ON c.raw = v.raw AND c.i = v.loc WHERE v.loc = t)) WHERE r = 1),
+{name} AS (SELECT v.raw, -less AS strength, words, f, cuts FROM {name}_v v JOIN {name}_l l ON l.raw = v.raw AND v.t = len(f) AND v.loc = len(f))"""
+
+
+LEX = f"{words('train', 'lw')},\nlx AS (SELECT DISTINCT word, 0::BIGINT AS extra FROM lw)"
+ORACLE_SQL["group_lexicon"] = f"{with_(GAPS, LEX, grouped('gaps', 'lx', 'gx'))}SELECT raw, strength, words FROM gx"
+_OWN = f"""ux AS (SELECT word, max(extra)::BIGINT AS extra FROM (SELECT * FROM lx UNION ALL SELECT unnest(regexp_extract_all(lower(p_name), '[{L}]+')), 10000000 FROM part UNION ALL SELECT unnest(regexp_extract_all(lower(r_name), '[{L}]+')), 10000000 FROM region) GROUP BY word)"""
+ORACLE_SQL["group_user_dict"] = f"""{with_(COLL, NAMES, LEX, _OWN, f"nd AS (SELECT DISTINCT raw, flatten(list_transform(string_split(raw, ' '), lambda w: {syl('w')})) AS s FROM nm WHERE kind = 'place')", f"gaps AS ({_GAPS.format(src='nd')})", grouped("gaps", "lx", "ga"), grouped("gaps", "ux", "gb"))}SELECT gb.raw, gb.strength, gb.words, ga.words AS without FROM gb JOIN ga USING (raw)"""
 
 
 def spoken(src: str, name: str) -> str:
@@ -228,8 +287,8 @@ ORACLE_SQL["pron_decode"] = f"{with_(JUDGED)}SELECT word, string_agg(pred, '-' O
 _LINK = "regexp_matches({0}, '\\+[ptkNsf]a1$')"
 ORACLE_SQL["linking_syllables"] = f"{with_(JUDGED)}SELECT lang, count(*) FILTER (t) AS links, count(*) FILTER (p) AS predicted, count(*) FILTER (t AND p) AS both FROM (SELECT lang, {_LINK.format('pron')} AS t, {_LINK.format('pred')} AS p FROM jd) GROUP BY lang"
 _WHY = f"CASE WHEN pred = pron THEN 'correct' WHEN {_LINK.format('pron')} <> {_LINK.format('pred')} THEN 'linking syllable' WHEN contains(pron, 'a1+') <> contains(pred, 'a1+') THEN 'leading syllable' WHEN level = 5 THEN 'unseen syllable' ELSE 'other pronunciation' END"
-ORACLE_SQL["error_taxonomy"] = f"{with_(JUDGED)}SELECT {_WHY} AS reason, count(*) AS syls, count(DISTINCT cur) AS forms FROM jd GROUP BY 1"
-ORACLE_SQL["error_forms"] = f"{with_(JUDGED)}SELECT * FROM (SELECT {_WHY} AS reason, cur, count(*) AS errors FROM jd GROUP BY ALL) WHERE reason <> 'correct'"
+ORACLE_SQL["pron_error_kinds"] = f"{with_(JUDGED)}SELECT {_WHY} AS reason, count(*) AS syls, count(DISTINCT cur) AS forms FROM jd GROUP BY 1"
+ORACLE_SQL["pron_error_forms"] = f"{with_(JUDGED)}SELECT * FROM (SELECT {_WHY} AS reason, cur, count(*) AS errors FROM jd GROUP BY ALL) WHERE reason <> 'correct'"
 ORACLE_SQL["cluster_choice"] = f"{with_(al('train', 'loc'))}SELECT pos = 0 AS first, contains(pron, 'a1+') AS leading, count(*) AS n FROM loc WHERE length(regexp_extract(cur, '^([{C}]*)', 1)) >= 2 AND NOT ({bare('cur')}) GROUP BY ALL"
 ORACLE_SQL["homographs"] = f"{with_(al('train', 'loc'), "wp AS (SELECT word, lang, string_agg(pron, '-' ORDER BY pos) AS pron FROM loc GROUP BY ALL)")}SELECT word, prons, tokens FROM (SELECT word, count(DISTINCT pron) AS prons FROM wp GROUP BY word HAVING count(DISTINCT pron) > 1) JOIN (SELECT word, count(*) AS tokens FROM loc_w GROUP BY word) USING (word)"
 
@@ -265,9 +324,7 @@ def acc(src: str, by: str = "") -> str:
     return f"SELECT *, n - correct AS incorrect, CASE WHEN n > 0 THEN (correct * 10000 // n)::BIGINT END AS basis_points FROM (SELECT {by + ',' if by else ''} coalesce(sum(tokens), 0)::BIGINT AS n, coalesce(sum(CASE WHEN pred = gold THEN tokens ELSE 0 END), 0)::BIGINT AS correct FROM {src} {g})"
 
 
-ORACLE_SQL["accuracy_text"] = with_(WORDJ) + acc("jt", "lang")
-ORACLE_SQL["accuracy_adjusted"] = with_(WORDJ, words("all", "aw"), "home AS (SELECT word, lang FROM (SELECT word, lang, row_number() OVER (PARTITION BY word ORDER BY count(*) DESC, lang) AS r FROM aw GROUP BY word, lang) WHERE r = 1)") + acc("(SELECT jt.* FROM jt SEMI JOIN home USING (word, lang))")
-ORACLE_SQL["accuracy_gate"] = with_(WORDJ) + f"SELECT basis_points, basis_points >= 9900 AS target, basis_points > 9000 AS above_usual FROM ({acc('jt')})"
+ORACLE_SQL["accuracy_words"] = with_(WORDJ) + acc("jt", "lang")
 ORACLE_SQL["char_error_rate"] = with_(WORDJ) + "SELECT lang, sum(levenshtein(pred, gold) * tokens)::BIGINT AS edits, sum(length(gold) * tokens)::BIGINT AS chars FROM jt GROUP BY lang"
 _NROWS = f"""np AS (SELECT kind, raw, unnest(string_split(raw, ' ')) AS w, unnest(generate_series(1, len(string_split(raw, ' ')))) AS k FROM nm),
 n1 AS (SELECT kind || '|' || raw || '|' || k AS word, 'en' AS lang, {syl("w")} AS s FROM np), {aligned("n1", "na")},
@@ -279,13 +336,59 @@ def _line(src: str, col: str) -> str:
 
 
 NAMEJ = f"{CTX},\n{NAMES},\n{_NROWS},\n{decoded_prons('na', 'ctx', 'ja')},\n{decoded_prons('nb', 'ctx', 'jb')}"
-ORACLE_SQL["transcribe_names"] = with_(NAMEJ) + f"SELECT p.kind, p.raw, p.t AS pred, g.t AS gold FROM {_line('ja', 'pred')} p JOIN {_line('ja', 'pron')} g USING (kind, raw)"
-ORACLE_SQL["accuracy_names"] = with_(NAMEJ) + acc(f"(SELECT p.kind, p.t AS pred, g.t AS gold, 1::BIGINT AS tokens FROM {_line('ja', 'pred')} p JOIN {_line('ja', 'pron')} g USING (kind, raw))", "kind")
+ORACLE_SQL["accuracy_names_given"] = with_(NAMEJ) + acc(f"(SELECT p.kind, p.t AS pred, g.t AS gold, 1::BIGINT AS tokens FROM {_line('ja', 'pred')} p JOIN {_line('ja', 'pron')} g USING (kind, raw))", "kind")
 ORACLE_SQL["mode_switch"] = with_(NAMEJ) + f"SELECT a.kind, a.raw, a.t AS as_text, b.t AS as_word FROM {_line('ja', 'pred')} a JOIN {_line('jb', 'pred')} b USING (kind, raw)"
-ORACLE_SQL["name_layout"] = with_(NAMEJ) + f"SELECT kind, raw, t AS text, array_to_string(list_transform(string_split(t, ' '), lambda x: upper(left(x, 1)) || substr(x, 2)), ' ') AS place, upper(left(t, 1)) || substr(replace(t, ' ', ''), 2) AS person FROM {_line('ja', 'pron')}"
 _TOK = "unnest(regexp_extract_all(coalesce(text, ''), '\\p{L}+')) AS t"
 ORACLE_SQL["special_tokens"] = f"""{with_(f"tk AS (SELECT {_TOK} FROM documents)", "cp AS (SELECT t, count(*) AS n FROM tk WHERE regexp_full_match(t, '[A-Z]{2,}') GROUP BY t)", "lw AS (SELECT DISTINCT lower(t) AS w FROM tk WHERE NOT regexp_full_match(t, '[A-Z]{2,}'))", words("all", "aw"), "tp AS (SELECT word, n FROM (SELECT word, lang, count(*) AS n, row_number() OVER (PARTITION BY word ORDER BY count(*) DESC, lang) AS r FROM aw GROUP BY word, lang) WHERE r > 1)")}
 SELECT 'abbreviation' AS kind, count(*) AS forms, coalesce(sum(n), 0)::BIGINT AS tokens FROM cp WHERE lower(t) NOT IN (SELECT w FROM lw) UNION ALL SELECT 'foreign', count(DISTINCT word), coalesce(sum(n), 0)::BIGINT FROM tp"""
 ORACLE_SQL["corpus_sizes"] = f"{with_(PATS)}SELECT 'words' AS name, (SELECT sum(n)::BIGINT FROM tf_t) AS n UNION ALL SELECT 'word types', (SELECT count(*) FROM tf_t) UNION ALL SELECT 'syllables', (SELECT sum(n)::BIGINT FROM tf) UNION ALL SELECT 'forms', (SELECT count(*) FROM tf) UNION ALL SELECT 'patterns', (SELECT count(*) FROM pats) UNION ALL SELECT 'exceptions', (SELECT count(*) FROM excs)"
 ORACLE_SQL["published_arithmetic"] = "SELECT *, (count * 20000 + total) // (total * 2) AS computed, (count * 20000 + total) // (total * 2) = hundredths AS matches FROM (VALUES (18311::BIGINT, 18388::BIGINT, 9958::BIGINT), (77, 18388, 42), (935, 990, 9444), (55, 990, 556), (18311, 18316, 9997), (961, 990, 9707), (29, 990, 293)) t(count, total, hundredths)"
-ORACLE_SQL["bayes_order"] = f"{with_(CTX)}SELECT k, count(*) AS forms, count(*) FILTER (top <= 1) AS proper FROM (SELECT cur, count(*) AS k, max(p) AS top FROM (SELECT cur, n / sum(n) OVER (PARTITION BY prev, cur, nxt) AS p FROM ctx) GROUP BY cur) GROUP BY k"
+ORACLE_SQL["bayes_order"] = f"""{with_(al("train", "loc"), "wp AS (SELECT word, lang, string_agg(pron, '-' ORDER BY pos) AS pron FROM loc GROUP BY ALL)", "wn AS (SELECT word, lang, count(*) AS n FROM loc_w GROUP BY ALL)", "wc AS (SELECT word, pron, sum(n)::BIGINT AS n FROM wp JOIN wn USING (word, lang) GROUP BY ALL)")}
+SELECT words, count(*) AS prons, sum(moved)::BIGINT AS moved FROM (SELECT pron, count(*) AS words, count(*) FILTER (a <> b) AS moved FROM (
+  SELECT pron, rank() OVER (PARTITION BY pron ORDER BY n DESC) AS a, rank() OVER (PARTITION BY pron ORDER BY round((nw / t) * (n / nw) * t * 1000) DESC) AS b
+  FROM (SELECT *, sum(n) OVER (PARTITION BY word) AS nw, sum(n) OVER () AS t FROM wc)) GROUP BY pron) GROUP BY words"""
+
+
+def options(rows: str, ctx: str, name: str) -> str:
+    """CTEs from rows (word, pos, prev, cur, nxt) to `name`: pos, cost, pron of every candidate of every syllable."""
+    levels = [("prev", "cur", "nxt"), ("prev", "cur"), ("cur", "nxt"), ("cur",)]
+    out = []
+    for k, keys in enumerate(levels):
+        c = ", ".join(keys)
+        out.append(f"{name}_{k} AS (SELECT {c}, pron, CAST(round(-ln(n / sum(n) OVER (PARTITION BY {c})) * 1000000) AS BIGINT) AS cost FROM (SELECT {c}, pron, sum(n) AS n FROM {ctx} GROUP BY ALL))")
+    have = lambda k: " AND ".join(f"x.{c} = q.{c}" for c in levels[k])
+    first = "CASE " + " ".join(f"WHEN EXISTS (SELECT 1 FROM {name}_{k} x WHERE {have(k)}) THEN {k}" for k in range(4)) + " ELSE 4 END"
+    rule = " UNION ALL ".join(f"SELECT cur, " + ", ".join(f"{str(f in (a + ' ' + b).split()).lower()} AS {f}" for f in ("link", "voiced", "lead", "short", "silent")) + f" FROM (SELECT DISTINCT cur FROM {rows})" for a, b in VAR)
+    out.append(f"{name}_v AS ({rule}), {spoken(name + '_v', name + '_sp')}, {name}_4 AS (SELECT cur, pron, CAST(round(ln(count(*) OVER (PARTITION BY cur)) * 1000000) AS BIGINT) AS cost FROM (SELECT DISTINCT cur, pron FROM {name}_sp))")
+    out.append(f"{name}_f AS (SELECT q.*, {first} AS lvl FROM {rows} q)")
+    on = [*(have(k) for k in range(4)), "x.cur = q.cur"]
+    out.append(f"{name} AS (" + " UNION ALL ".join(f"SELECT q.word, q.pos, x.cost, x.pron FROM {name}_f q JOIN {name}_{k} x ON {on[k]} WHERE q.lvl = {k}" for k in range(5)) + ")")
+    return ",\n".join(out)
+
+
+_PROD = f"""{CTX},\n{words("test", "pw")},
+px AS (SELECT word, unnest(generate_series(0, len(s) - 1)) AS pos, unnest(['#'] || s[1 : len(s) - 1]) AS prev, unnest(s) AS cur, unnest(s[2 : len(s)] || ['#']) AS nxt FROM (SELECT DISTINCT word, {syl('word')} AS s FROM pw)),
+{options("px", "ctx", "op")},
+pl AS (SELECT word, max(pos) + 1 AS k FROM px GROUP BY word),
+pd AS (SELECT word, 0::BIGINT AS pos, 0::BIGINT AS cost, []::VARCHAR[] AS ps FROM pl UNION ALL SELECT pd.word, pd.pos + 1, pd.cost + op.cost, list_append(ps, op.pron) FROM pd JOIN op ON op.word = pd.word AND op.pos = pd.pos)"""
+ORACLE_SQL["pron_enumerate"] = f"{with_(_PROD)}SELECT pd.word, cost, array_to_string(ps, '-') AS pron FROM pd JOIN pl ON pl.word = pd.word AND pd.pos = pl.k"
+ORACLE_SQL["pron_nbest"] = f"{with_(_PROD)}SELECT * FROM (SELECT pd.word, row_number() OVER (PARTITION BY pd.word ORDER BY cost, ps)::INT AS place, cost, array_to_string(ps, '-') AS pron FROM pd JOIN pl ON pl.word = pd.word AND pd.pos = pl.k) WHERE place <= 3"
+
+
+def syllable_gaps(src: str, name: str) -> str:
+    """CTEs from src (unit, path) to `name`: raw, i, form, gain."""
+    return f"{name}_u AS (SELECT unit AS raw, string_split(path, ' ') AS s FROM {src}), {name} AS ({_GAPS.format(src=name + '_u')})"
+
+
+def pronounced(src: str, ctx: str, name: str) -> str:
+    """CTEs from src (raw, words, f, cuts) to `name`: raw, k, b, e, w, s, r, one row a word with its place and roman spelling."""
+    return f"""{name}_w AS (SELECT raw, k, f[cuts[k] + 1 : coalesce(cuts[k + 1], len(f))] AS s FROM (SELECT raw, f, cuts, unnest(generate_series(1, len(cuts))) AS k FROM {src})),
+{name}_d AS (SELECT DISTINCT array_to_string(s, '-') AS word, 'en' AS lang, s FROM {name}_w), {aligned(name + "_d", name + "_al")},
+{decoded_prons(name + "_al", ctx, name + "_p")},
+{name}_r AS (SELECT word, {spell(f'list({rom("pred")} ORDER BY pos)')} AS r FROM {name}_p GROUP BY word),
+{name} AS (SELECT raw, k, (sum(length(w)) OVER (PARTITION BY raw ORDER BY k) - length(w))::BIGINT AS b, (sum(length(w)) OVER (PARTITION BY raw ORDER BY k))::BIGINT AS e, w, s, r FROM (SELECT raw, k, array_to_string(s, '') AS w, s, r FROM {name}_w JOIN {name}_r ON word = array_to_string(s, '-')))"""
+
+
+#: The whole cascade over running text: `tx` (raw, k, b, e, w, s, r) and `ch` (unit, cost, path).
+CASCADE = f"{STATS},\n{CHUNK_EDGES},\n{chain('edges', 'ch')},\n{COLL.replace('tr_c', 'tr9_c').replace(' tr ', ' tr9 ').replace('tr AS', 'tr9 AS')},\n{LEX},\n{syllable_gaps('ch', 'cg')},\n{grouped('cg', 'lx', 'gx')},\n{CTX},\n{pronounced('gx', 'ctx', 'tx')}"
+ORACLE_SQL["transcribe_text"] = f"{with_(CASCADE)}SELECT raw, string_agg(w, ' ' ORDER BY k) AS words, string_agg(r, ' ' ORDER BY k) AS roman FROM tx GROUP BY raw"

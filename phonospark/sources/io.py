@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -10,14 +11,46 @@ from pyspark.sql.datasource import DataSource, DataSourceReader
 from ..functions import latin as la
 
 
-def fresh(spark: SparkSession, name: str) -> str:
-    """A new path in the shared folder of the session; a temporary one only where none is set."""
+def shared_root(spark: SparkSession) -> str:
+    """The shared folder of the session (spark.checkpoint.dir); a temporary one only on one machine, as in tests."""
     root = spark.sparkContext.getConf().get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not root:
-        import tempfile
+    if root:
+        return root.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+    if _LOCAL.get("app") != spark.sparkContext.applicationId:
+        _LOCAL.update(app=spark.sparkContext.applicationId, path=tempfile.mkdtemp(prefix="tables-"))
+    return _LOCAL["path"]
+
+
+_LOCAL: dict[str, str] = {}
+_STORED: dict[tuple, str] = {}
 
-        root = tempfile.mkdtemp(prefix="tables-")
-    return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+
+def fresh(spark: SparkSession, name: str) -> str:
+    """A new path in the shared folder of the session."""
+    return f"{shared_root(spark)}/{name}-{uuid.uuid4().hex}"
+
+
+def saved(spark: SparkSession, df: DataFrame, name: str) -> DataFrame:
+    """Written to the shared folder and read again: what follows is computed from the table."""
+    path = fresh(spark, name)
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
+
+
+def stored(spark: SparkSession, source: str, name: str, build) -> DataFrame:
+    """A model table that is built once for a session and an input folder; it is built again where it is gone."""
+    key = (spark.sparkContext.applicationId, source, name)
+    path = _STORED.get(key)
+    if path is not None:
+        where = spark._jvm.org.apache.hadoop.fs.Path(f"{path}/_SUCCESS")
+        if where.getFileSystem(spark._jsc.hadoopConfiguration()).exists(where):
+            return spark.read.parquet(path)
+    path = fresh(spark, name)
+    build().write.parquet(path)
+    _STORED[key] = path
+    return spark.read.parquet(path)
 
 
 def roundtrip(spark: SparkSession, df: DataFrame, kind: str, **options) -> DataFrame:

@@ -13,6 +13,8 @@ from phonospark.operators import lattice as lat
 from phonospark.operators import ngrams as ng
 from phonospark.operators import pronunciation as pr
 from phonospark.operators import units as un
+from phonospark.plans import baselines as bl
+from phonospark.plans import evaluation as ev
 from phonospark.plans import romanisation as rom
 
 
@@ -57,9 +59,12 @@ def test_witten_bell_sums_to_one_and_merges(spark, toy):
 def test_viterbi_is_the_cheapest_of_all_paths(spark):
     train = docs(spark, ["on er oner ono near neon rone noreen " * 3, "one nor neo era"])
     words = spark.createDataFrame([(w,) for w in ("oner", "noreen", "onero", "xq", "rone")], "unit string")
-    e = lat.edges(words, lat.patterns(train, 1), lat.exceptions(train)).persist()
+    e = lat.edges(words, lat.patterns(un.distinct_words(train), 1), lat.exceptions(un.distinct_words(train))).persist()
     m = ng.WittenBell(un.sentences(train))
     best = {r.unit: (r.cost, r.syls) for r in lat.viterbi(e, m).collect()}
+    more = lat.decode(e, m, 3, 4).collect()
+    native = {r.unit: (r.cost, r.syls) for r in lat.viterbi_native(e, m).collect()}
+    pairs = {r.unit: (r.cost, r.syls) for r in lat.viterbi(e, m, 2).collect()}
     odd = {(r.unit, r.form) for r in e.filter("kind = 'fallback'").collect()}
     paths = lat.segmentations(e).collect()
     counts = {r.unit: r.n_paths for r in lat.path_counts(lat.rows(e)).collect()}
@@ -70,6 +75,34 @@ def test_viterbi_is_the_cheapest_of_all_paths(spark):
         cost = {r.raw: r.c for r in priced.join(m.price(priced.select("h1", "h2", "w").distinct()), ["h1", "h2", "w"]).groupBy("raw").agg(F.sum("cost").alias("c")).collect()}
         ranked = sorted((cost["-".join(p)] + la.UNKNOWN_COST * sum((unit, f) in odd for f in p), p) for p in own)
         assert best[unit] == ranked[0]
+        assert [(c, p) for _, c, p in sorted((r.place, r.cost, r.syls) for r in more if r.unit == unit)] == ranked[:4]
+        two = {r.raw: r.c for r in priced.join(m.price(priced.select("h1", "h2", "w").distinct(), 2), ["h1", "h2", "w"]).groupBy("raw").agg(F.sum("cost").alias("c")).collect()}
+        assert native[unit] == pairs[unit] == min((two["-".join(p)] + la.UNKNOWN_COST * sum((unit, f) in odd for f in p), p) for p in own)
+
+
+def test_long_units_keep_the_order_of_ties(spark):
+    """Cuts of a long unit take several words of bits; paths of equal cost still sort by their syllables."""
+    train = docs(spark, ["ba be bi bo bu " * 4])
+    unit = "babebibobu" * 15
+    e = lat.edges(spark.createDataFrame([(unit,), ("zu",)], "unit string"), lat.patterns(un.distinct_words(train), 1), lat.exceptions(un.distinct_words(train)))
+    got = {r.unit: r.syls for r in lat.viterbi(e, ng.WittenBell(un.sentences(train))).collect()}
+    assert "".join(got[unit]) == unit and len(got[unit]) == 75 and got["zu"] == ["zu"]
+
+
+def test_ranked_groupings_equal_enumeration(spark, toy):
+    g = co.gaps(toy, co.strengths(toy)).persist()
+    every = {}
+    for r in co.groupings(g).collect():
+        every.setdefault(r.raw, []).append((-r.strength, r.words))
+    for r in co.ranked_groupings(g, 3).collect():
+        assert sorted(every[r.raw])[r.place - 1] == (-r.strength, r.words)
+
+
+def test_product_of_pronunciations(spark):
+    opts = spark.createDataFrame([("w", 0, [(5, "a"), (1, "b")]), ("w", 1, [(2, "c"), (2, "d"), (9, "e")])], "word string, pos int, opts array<struct<cost:long,pron:string>>")
+    want = sorted((x[0] + y[0], [x[1], y[1]]) for x in ((5, "a"), (1, "b")) for y in ((2, "c"), (2, "d"), (9, "e")))
+    full = [(r.cost, r.pron.split("-")) for r in pr.product(opts, ["word"]).orderBy("k").collect()]
+    assert full == want and [(r.cost, r.pron.split("-")) for r in pr.product(opts, ["word"], 2).orderBy("k").collect()] == want[:2]
 
 
 def test_collocation_numbers(spark, toy):
@@ -140,15 +173,20 @@ def test_join_rule_and_roman(spark):
 
 
 def test_findings_of_the_experiments(spark):
-    """Text beats names; adding names and one-word mode changes names both ways; context beats the syllable alone."""
+    """Running text beats place names; added names with one-word mode help names; context beats the syllable alone; the
+    cascade beats rules alone; causes add up."""
     d = "/root/testdata/sf0.001"
-    text = rom.accuracy(rom.judged_words(spark, d)).head()
-    names = rom.accuracy(rom._name_prons(spark, d, rom._ctx(spark, d), False).withColumn("tokens", F.lit(1).cast("long"))).head()
-    assert text.basis_points > names.basis_points
-    alone = rom.accuracy(rom.judged_words(spark, d, None, (("cur",),))).head()
-    assert text.basis_points > alone.basis_points
-    moved = {r.outcome: r.names for r in rom.retest_delta(spark, d).groupBy("outcome").agg(F.sum("names").alias("names")).collect()}
-    assert moved.get("still right", 0) > 0
+    text = ev.accuracy(ev.judged_text(spark, d)).head()
+    places = {r.kind: r for r in ev.accuracy_names(spark, d).collect()}["place"]
+    assert text.basis_points > places.basis_points
+    words = {r.model: r.basis_points for r in ev.ablation_grid(spark, d).collect()}
+    assert words["full"] >= words["centre only"] and words["full"] > text.basis_points
+    moved = {r.outcome: r.names for r in ev.retest_delta(spark, d).groupBy("outcome").agg(F.sum("names").alias("names")).collect()}
+    assert moved.get("fixed", 0) > moved.get("broken", 0)
+    rules = bl.rules_only_baseline(spark, d).agg(F.sum("correct").alias("c"), F.sum("n").alias("n")).head()
+    assert rules.n == text.n and rules.c < text.correct
+    causes = {r.cause: r.tokens for r in ev.error_taxonomy(spark, d).collect()}
+    assert sum(causes.values()) == text.n and causes["correct"] == text.correct
 
 
 def test_plans(spark):
