@@ -17,13 +17,17 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
+from ..sources.io import shared_root
+from ..sources.tables import spread
+
 #: Bytes of text that one numpy pass works on; it bounds the memory of a worker, not what is processed.
 BLOCK_BYTES = 4 << 20
 NULL_ID = np.iinfo(np.int64).max
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    """A given table; one in fewer files than there are cores is dealt over them."""
+    return spread(spark.read.parquet(f"{sf_dir}/{name}.parquet"))
 
 
 def partitions(spark: SparkSession) -> int:
@@ -37,20 +41,12 @@ def shared_path(spark: SparkSession, name: str) -> str:
 
 
 def checkpoint_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir as the session names it; a temporary folder only where it is unset (tests)."""
+    """spark.checkpoint.dir as the session names it; a temporary folder only where it is unset on one machine (tests)."""
     sc = spark.sparkContext
-    have = sc.getCheckpointDir()
-    conf = sc.getConf().get("spark.checkpoint.dir", None)
-    if conf:
-        if not have:
-            sc.setCheckpointDir(conf)
-        return conf
-    if not have:
-        import tempfile
-
-        sc.setCheckpointDir(tempfile.mkdtemp(prefix="ckpt-"))
-        have = sc.getCheckpointDir()
-    return have
+    root = shared_root(spark)
+    if not sc.getCheckpointDir():
+        sc.setCheckpointDir(root)
+    return root
 
 
 def flat(col) -> tuple[np.ndarray, np.ndarray]:

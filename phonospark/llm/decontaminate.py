@@ -5,11 +5,16 @@ WINDOW words (fewer words: one window). Steps:
 
 1. Document frequencies of the benchmark's terms are counted over all documents.
 2. Each window is looked up by its rarest term only. The index keeps a posting (document, position) for every occurrence
-   of such a term, with the terms around it, so that the other terms' offset-adjusted lists are met in place.
-3. Postings join windows on the rarest term; a window matches where each of its terms stands at its offset.
+   of such a term, with the terms around it: the part of the other terms' lists that the offsets of a window can reach.
+3. Postings join windows on the rarest term; the other terms' lists are met at their offsets in place, from that slice, so that
+   no list of a frequent term is ever shuffled. A window matches where each of its terms stands at its offset.
 
-The result has a row for every document; matched positions are united by document. Terms that a membership test holds are
-bounded by MAX_TERMS; a larger benchmark is joined instead. `phrase_search` and `proximity_search` answer single queries.
+Terms that hold more than their share of the postings are dealt over several tasks by document, and their windows with them
+(at most as many such terms as there are partitions); rows of documents without postings are dealt by document.
+
+The result has a row for every document; matched positions are united by document. Up to MAX_TERMS terms are tested inside the
+scan, more are left to the join; the result is the same. `index`, `phrase_search` and `proximity_search` store whole positional
+lists and intersect them for single queries.
 
 Edge cases: null text or an empty one has no words (0 hits, not contaminated); items without words have no windows;
 repeated rows are each reported; repeated items count once per id; a null item id is no item; extra columns are ignored.
@@ -20,7 +25,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import checkpoint_dir, table
+from .common import checkpoint_dir, partitions, table
 
 WINDOW = 10
 #: Terms that are tested inside a scan; above it they are joined.
@@ -92,16 +97,29 @@ def matches(docs: DataFrame, items: DataFrame, window: int = WINDOW) -> DataFram
     checkpoint_dir(docs.sparkSession)
     windows = item_windows(items, window)
     terms = windows.select(F.explode("terms").alias("term")).distinct()
-    lookups = rarest_term(windows, term_frequencies(docs, terms)).checkpoint()
-    lookups = lookups.groupBy("term").agg(F.collect_list(F.struct("item_id", "at", "terms")).alias("asks"))
-    return _met(postings(docs, lookups, window), lookups)
-
-
-def _met(posts: DataFrame, lookups: DataFrame) -> DataFrame:
-    joined = posts.join(lookups, "term", "left")
-    fits = F.filter("asks", lambda a: (a["at"] <= F.col("pos")) & (F.slice("around", F.greatest(F.col("before") - a["at"] + 1, F.lit(1)), F.size(a["terms"])) == a["terms"]) & (a["at"] <= F.col("before")))
-    hit = F.transform(fits, lambda a: F.struct(a["item_id"].alias("item_id"), (F.col("pos") - a["at"]).alias("start"), (F.col("pos") - a["at"] + F.size(a["terms"])).alias("stop")))
-    return joined.select("_row", "doc_id", "n_words", F.explode_outer(hit).alias("m")).select("_row", "doc_id", "n_words", "m.*")
+    counted = term_frequencies(docs, terms).checkpoint()
+    lookups = rarest_term(windows, counted).checkpoint()
+    return _met(postings(docs, lookups, window), lookups, _hot(counted.join(lookups.select("term").distinct(), "term", "left_semi"), partitions(docs.sparkSession)))
+
+
+def _hot(counted: DataFrame, parts: int) -> DataFrame:
+    """(term, salts): the terms with more than one part's share of the postings; fewer than `parts`, as shares add up to one."""
+    total = counted.agg(F.sum("df").alias("n")).select("n").scalar()
+    share = F.ceil(F.col("df") * F.lit(parts) / total).cast("int")
+    return counted.filter(F.col("df") > 0).withColumn("salts", share).filter("salts > 1").select("term", "salts")
+
+
+def _met(posts: DataFrame, lookups: DataFrame, hot: DataFrame) -> DataFrame:
+    """Postings with the windows that match around them; a row without any keeps one row."""
+    parts = partitions(posts.sparkSession)
+    spread = F.when(F.col("term").isNull(), F.pmod(F.xxhash64("_row"), F.lit(parts))).otherwise(F.pmod(F.xxhash64("_row", "pos"), F.coalesce("salts", F.lit(1)))).cast("int")
+    left = posts.join(F.broadcast(hot), "term", "left").withColumn("salt", spread).withColumn("key", F.coalesce("term", F.lit(""))).drop("term", "salts")
+    asks = lookups.join(F.broadcast(hot), "term", "left").select(F.col("term").alias("key"), "item_id", "at", "terms", F.explode(F.sequence(F.lit(0), F.coalesce("salts", F.lit(1)) - 1)).alias("salt"))
+    a, q = left.alias("a"), asks.alias("q")
+    there = F.slice("around", F.greatest(F.col("before") - F.col("at") + 1, F.lit(1)), F.size("terms")) == F.col("terms")
+    on = (F.col("a.key") == F.col("q.key")) & (F.col("a.salt") == F.col("q.salt")) & (F.col("at") <= F.col("before")) & there
+    start = F.col("pos") - F.col("at")
+    return a.join(q, on, "left").select("_row", "doc_id", "n_words", "item_id", start.alias("start"), (start + F.size("terms")).alias("stop"))
 
 
 def report(docs: DataFrame, items: DataFrame, window: int = WINDOW) -> DataFrame:

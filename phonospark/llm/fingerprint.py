@@ -2,9 +2,9 @@
 
 A document's code points get two modular prefix arrays (primes 2**31-1 and 2**31-19). Any span's hash then comes from
 two entries of each, which answers span equality in constant time and longest common extensions by binary search.
-The fingerprint is a one-permutation min-hash sketch of the hashes of all spans of GRAM code points (SHORT_GRAM in
-texts under SHORT code points): BINS values of 16 bits, empty bins filled from the next full one. The likeness of two fingerprints turns the share of agreeing bins,
-an estimate of the Jaccard index J of the span sets, into the Dice index 2J / (1 + J).
+The fingerprint is a one-permutation min-hash sketch of the hashes of all spans of GRAM code points, whatever the length of the
+text: BINS values of 16 bits, empty bins filled from the next full one. The likeness of two fingerprints turns the share of
+agreeing bins, an estimate of the Jaccard index J of the span sets, into the Dice index 2J / (1 + J).
 
 Edge cases: null text counts as empty; texts shorter than a span are one span; the empty text has the all-zero
 fingerprint; equal texts have equal fingerprints and likeness 1; a lone document is its own next. Ties in id are
@@ -23,9 +23,10 @@ from pyspark.sql import functions as F
 
 from .common import NULL_ID, longs, mixed, partitions, table
 
-GRAM = 12
-SHORT, SHORT_GRAM = 64, 4
+GRAM = 8
 BINS = 128
+#: Bytes of input behind one range of ids, about; it bounds the memory of a task.
+RANGE_BYTES = 32 << 20
 #: The two moduli and a base for each.
 MODULI = ((2**31 - 1, 1_000_003_919), (2**31 - 19, 741_103_597))
 
@@ -131,7 +132,7 @@ def sketch(text: str) -> np.ndarray:
     if not text:
         return np.zeros(BINS, np.uint16)
     h = PrefixHash(text)
-    values = mixed(h.grams(min(GRAM if h.n >= SHORT else SHORT_GRAM, h.n)))
+    values = mixed(h.grams(min(GRAM, h.n)))
     bins = (values >> np.uint64(57)).astype(np.int64)
     rest = values & np.uint64(2**57 - 1)
     best = np.full(BINS, np.iinfo(np.uint64).max, np.uint64)
@@ -178,7 +179,7 @@ def edit_report(docs: DataFrame) -> DataFrame:
     task sees the text that follows its last one; the boundaries are one id per range.
     """
     spark = docs.sparkSession
-    n = 4 * partitions(spark)
+    n = max(4 * partitions(spark), int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())) // RANGE_BYTES)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text"))
     cuts = rows.agg(F.percentile_approx("doc_id", [i / n for i in range(1, n)], 100 * n).alias("c")).head()["c"] if n > 1 else []
     edges = np.array(sorted(set(cuts or [])), np.int64)

@@ -4,7 +4,11 @@
    regression, fitted on at most TRAIN_PER_CLASS labelled documents a class.
 2. Grouped aggregation sums the evidence by path (host and path) and by host. Beta priors come from the data by the method
    of moments: hosts shrink toward the global mean, paths toward their host, the more the fewer documents they have.
-3. A document's score is its own evidence, as a likelihood ratio, on top of its path's posterior.
+3. A document's score is its own evidence, as a likelihood ratio, on top of its path's posterior without that document: sums
+   and counts of its path and host leave it out, so evidence counts once. A lone document has its host's mean without it.
+
+A class that meets its training cap is drawn more thinly than the other; the intercept is moved by the log of the ratio, so
+that probabilities follow the mix of the labelled documents.
 
 Edge cases: null and empty texts have zero features; null hosts and paths are groups of their own; without labels of both
 classes every document probability is the share of good labels (0.5 without labels); repeated rows are each scored; extra
@@ -81,8 +85,12 @@ def _expanded(x: np.ndarray) -> np.ndarray:
 class Model:
     """Standardised logistic regression over expanded features; or a constant."""
 
-    def __init__(self, x: np.ndarray, y: np.ndarray, ridge: float = 1.0):
-        self.constant = float(y.mean()) if len(y) else 0.5
+    def __init__(self, x: np.ndarray, y: np.ndarray, ridge: float = 1.0, share: float | None = None):
+        """share: share of good labels among all that could be learned from, where the rows are a sample by class."""
+        self.constant = (float(y.mean()) if share is None else share) if len(y) else 0.5
+        self.shift = 0.0
+        if share is not None and len(y) and 0 < share < 1 and 0 < y.mean() < 1:
+            self.shift = float(np.log(share / (1 - share)) - np.log(y.mean() / (1 - y.mean())))
         self.prior = min(max(self.constant, 1e-3), 1 - 1e-3)
         self.weight = None
         if not len(y) or y.min() == y.max():
@@ -104,7 +112,7 @@ class Model:
         if self.weight is None:
             return np.full(len(x), self.constant)
         z = np.clip((x - self.mean) / self.scale, -8, 8)
-        return 1 / (1 + np.exp(-np.clip(_expanded(z) @ self.weight, -30, 30)))
+        return 1 / (1 + np.exp(-np.clip(_expanded(z) @ self.weight + self.shift, -30, 30)))
 
 
 def document_features(docs: DataFrame, host: Column, path: Column, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -125,8 +133,9 @@ def train(feats: DataFrame, labels: DataFrame, per_class: int = TRAIN_PER_CLASS)
     known = labels.select("doc_id", F.col("quality").cast("int").alias("y")).filter("y is not null and doc_id is not null").filter(~held_out(F.col("doc_id"))).groupBy("doc_id").agg(F.min("y").alias("y"))
     both = feats.select("id", "f").join(known, feats["id"] == known["doc_id"]).select("doc_id", "y", "f")
     order = F.xxhash64("doc_id")
+    seen = {r["y"]: r["n"] for r in both.groupBy("y").agg(F.count("*").alias("n")).collect()}
     rows = [r for v in (0, 1) for r in both.filter(F.col("y") == v).orderBy(order, "doc_id").limit(per_class).collect()]
-    return Model(np.array([r["f"] for r in rows], np.float64).reshape(-1, FEATURES), np.array([r["y"] for r in rows], np.float64))
+    return Model(np.array([r["f"] for r in rows], np.float64).reshape(-1, FEATURES), np.array([r["y"] for r in rows], np.float64), share=seen.get(1, 0) / max(1, seen.get(0, 0) + seen.get(1, 0)))
 
 
 def _logit(p: Column) -> Column:
@@ -147,16 +156,17 @@ def _strength(groups: DataFrame, mean: Column) -> float:
 
 
 def posteriors(evidence: DataFrame) -> DataFrame:
-    """(host, path, p_host, p_path) from evidence (host, path, micro): micro is a document's probability times 10**6."""
-    paths = evidence.groupBy("host", "path").agg(F.count("*").alias("n"), (F.sum("micro") / MICRO).alias("good")).checkpoint()
-    hosts = paths.groupBy("host").agg(F.sum("n").alias("n"), F.sum(F.round(F.col("good") * MICRO).cast("long")).alias("m")).select("host", "n", (F.col("m") / MICRO).alias("good"))
+    """Sites of evidence (host, path, micro: a document's probability times 10**6) with what a posterior needs: host, path, their
+    sums good and n, host_good, host_n, the prior strengths s and t, and mean."""
+    paths = evidence.groupBy("host", "path").agg(F.count("*").alias("n"), F.sum("micro").alias("good")).checkpoint()
+    hosts = paths.groupBy("host").agg(F.sum("n").alias("n"), F.sum("good").alias("good")).select("host", "n", (F.col("good") / MICRO).alias("good"))
     total = hosts.agg(F.sum("n").alias("n"), F.sum(F.round(F.col("good") * MICRO).cast("long")).alias("m")).head()
     mean = total["m"] / MICRO / total["n"] if total["n"] else 0.5
     s = _strength(hosts, F.lit(mean))
-    known = hosts.select(F.col("host").alias("_host"), ((F.col("good") + s * mean) / (F.col("n") + s)).alias("p_host"))
-    both = paths.join(known, F.col("host").eqNullSafe(F.col("_host"))).drop("_host")
-    t = _strength(both, F.col("p_host"))
-    return both.select("host", "path", "p_host", ((F.col("good") + t * F.col("p_host")) / (F.col("n") + t)).alias("p_path"))
+    known = hosts.select(F.col("host").alias("_host"), F.col("good").alias("host_good"), F.col("n").alias("host_n"))
+    both = paths.withColumn("good", F.col("good") / MICRO).join(known, F.col("host").eqNullSafe(F.col("_host"))).drop("_host")
+    t = _strength(both.withColumn("p_host", (F.col("host_good") + s * mean) / (F.col("host_n") + s)), F.col("p_host"))
+    return both.select("host", "path", "good", "n", "host_good", "host_n", F.lit(s).alias("s"), F.lit(t).alias("t"), F.lit(mean).alias("mean"))
 
 
 def quality(docs: DataFrame, labels: DataFrame, host: Column, path: Column, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -174,6 +184,10 @@ def quality(docs: DataFrame, labels: DataFrame, host: Column, path: Column, id_c
     site = posteriors(evidence.select("host", "path", "micro")).withColumnsRenamed({"host": "_host", "path": "_path"})
     out = evidence.join(site, F.col("host").eqNullSafe(F.col("_host")) & F.col("path").eqNullSafe(F.col("_path")))
     p = F.col("micro") / MICRO
+    #: Host and path without the document itself.
+    host_p = (F.col("host_good") - p + F.col("s") * F.col("mean")) / (F.col("host_n") - 1 + F.col("s"))
+    out = out.withColumn("p_host", host_p)
+    out = out.withColumn("p_path", (F.col("good") - p + F.col("t") * F.col("p_host")) / (F.col("n") - 1 + F.col("t")))
     z = _logit(p) - _logit(F.lit(model.prior)) + _logit(F.col("p_path"))
     score = F.round(1 / (1 + F.exp(-z)), 6)
     return out.select(F.col("id").alias(id_col), "host", "path", F.round(p, 6).alias("p_doc"), F.round("p_host", 6).alias("p_host"), F.round("p_path", 6).alias("p_path"), score.alias("score"), (score >= KEEP).alias("keep"))

@@ -18,5 +18,7 @@ QUERIES = {
 }
 
 ORACLE_SQL: dict[str, str] = {
+    "op5_suffix_dedup": suffix_dedup.OP5_SQL,
     "op7_decontamination": decontaminate.OP7_SQL,
+    "op9_substring_dedup": substring_dedup.OP9_SQL,
 }

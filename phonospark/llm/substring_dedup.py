@@ -131,3 +131,15 @@ def substring_dedup(docs: DataFrame, min_words: int = MIN_WORDS, with_text: bool
 
 def op9_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring_dedup(table(spark, sf_dir, "documents"))
+
+
+#: DuckDB: every window of words of every text by its hash, the least id of each, then the words that no such window covers.
+OP9_SQL = r"""
+WITH d AS (SELECT row_number() OVER () AS rid, doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+x AS (SELECT rid, doc_id, p, md5_number(array_to_string(w[p : p + 12], ' ')) AS k FROM (SELECT rid, doc_id, w, unnest(generate_series(1, len(w) - 12)) AS p FROM d WHERE len(w) >= 13)),
+l AS (SELECT k, min(doc_id) AS low FROM x GROUP BY k HAVING count(*) > 1),
+c AS (SELECT DISTINCT rid, unnest(generate_series(p, p + 12)) AS i FROM x JOIN l USING (k) WHERE low < doc_id),
+t AS (SELECT rid, doc_id, unnest(w) AS word, unnest(generate_series(1, len(w))) AS i FROM d WHERE len(w) > 0),
+o AS (SELECT t.rid, count(c.i) AS gone, string_agg(CASE WHEN c.i IS NULL THEN word END, ' ' ORDER BY t.i) AS kept FROM t LEFT JOIN c ON c.rid = t.rid AND c.i = t.i GROUP BY t.rid)
+SELECT doc_id, len(w)::BIGINT AS n_words, coalesce(gone, 0)::BIGINT AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256 FROM d LEFT JOIN o USING (rid)
+"""

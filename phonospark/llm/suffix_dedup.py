@@ -185,3 +185,19 @@ def suffix_dedup(docs: DataFrame, min_bytes: int = MIN_BYTES, with_bytes: bool =
 
 def op5_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup(table(spark, sf_dir, "documents"))
+
+
+#: DuckDB: every window of every text by its hash, the least id of each, then the covered runs. Texts are read as hex.
+OP5_SQL = r"""
+WITH d AS (SELECT row_number() OVER () AS rid, doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents),
+w AS (SELECT rid, doc_id, p, md5_number(substr(h, 2 * p + 1, 100)) AS k FROM (SELECT rid, doc_id, h, unnest(generate_series(0, length(h) // 2 - 50)) AS p FROM d WHERE length(h) >= 100)),
+l AS (SELECT k, min(doc_id) AS low FROM w GROUP BY k HAVING count(*) > 1),
+hit AS (SELECT rid, p FROM w JOIN l USING (k) WHERE low < doc_id),
+r AS (SELECT rid, p, sum(fresh) OVER (PARTITION BY rid ORDER BY p) AS run FROM (SELECT rid, p, CASE WHEN p <= lag(p) OVER (PARTITION BY rid ORDER BY p) + 50 THEN 0 ELSE 1 END AS fresh FROM hit)),
+s AS (SELECT rid, run, min(p) AS b, max(p) + 50 AS e FROM r GROUP BY rid, run),
+g AS (SELECT rid, run, b, e, lag(e, 1, 0) OVER (PARTITION BY rid ORDER BY b) AS a FROM s),
+o AS (SELECT rid, count(*) AS n, sum(e - b) AS gone, max(e) AS last, string_agg(substr(h, 2 * a + 1, 2 * (b - a)), '' ORDER BY b) AS front FROM g JOIN d USING (rid) GROUP BY rid)
+SELECT doc_id, (length(h) // 2)::BIGINT AS n_bytes, coalesce(gone, 0)::BIGINT AS n_removed, coalesce(n, 0)::BIGINT AS n_spans,
+  sha256(unhex(CASE WHEN last IS NULL THEN h ELSE front || substr(h, 2 * last + 1) END)) AS kept_sha256
+FROM d LEFT JOIN o USING (rid)
+"""
