@@ -4,16 +4,21 @@ Kernel: two tokens are alike in so far as they share subsequences of ORDER chara
 character it spans in either token, normalised to 1 for equal tokens. A sign marks the start of a token. Inserted
 characters, dots or spaces between letters cost a factor each instead of hiding a word. Tokens that tell labelled
 documents apart, and clean tokens that an earlier round took for toxic, are the landmarks of a Nystroem map; a linear
-SVM over that map judges tokens. It is trained on sentences: all tokens of clean documents' sentences are clean, and in a
-toxic document the sentences' worst tokens speak for it (chosen anew in each round). A document scores as its worst
-sentence, through a logistic curve fitted on training documents.
+SVM over that map judges tokens. What the kernel compares are the tokens of sentences, not whole sentences: a sentence is as bad as
+its worst token, a document as its worst sentence, through a logistic curve fitted on training documents. All tokens of clean
+documents' sentences are clean; in a toxic document the sentences' worst tokens speak for it (chosen anew in each round). The
+margin that the SVM asks of a token grows with its evidence: a token of many toxic documents and no clean one is held farther
+from the boundary than a witness of one document, and so are its spellings with one letter inserted or doubled.
+
+An insult cut by spaces into pieces of two or more letters is not seen as one token, nor is one made of harmless words.
 
 Scoring is exact and independent of the number of landmarks: SVM weight, map and landmarks add up to one weight for every
 subsequence of ORDER characters, so a token's margin is a sum over its own subsequences divided by its norm.
 
 Tokens are runs between white space, lower case, stripped of outer punctuation; runs of single characters form one token;
-tokens over TOKEN characters are read in overlapping windows, so whole texts count. Training reads at most
-TRAIN_PER_CLASS labelled documents a class, of at most TRAIN_CHARS characters, by hash order.
+tokens over TOKEN characters are read in overlapping windows, so whole texts count. Bounds of training, and of training alone:
+at most TRAIN_PER_CLASS labelled documents a class, by hash order, of at most TRAIN_CHARS characters; of their clean tokens
+the SVM takes the TRAIN_TOKENS / 3 most frequent, TRAIN_TOKENS of the rest at even steps, and TRAIN_TOKENS hard ones a round.
 
 Edge cases: null and empty texts score as a text without tokens; without labels of both classes every score is the share
 of toxic labels (0 without labels); labels without document and null labels are ignored; repeated rows are each scored;
@@ -40,10 +45,14 @@ ROUNDS = 3
 COST = 10.0
 TOXIC_SHARE = 0.5
 TRAIN_PER_CLASS = 2000
-TRAIN_CHARS = 20_000
+TRAIN_CHARS = 200_000
 TRAIN_TOKENS = 6000
 THRESHOLD = 0.7
 MEMO_TOKENS = 100_000
+#: Margins asked of tokens: of the surest, and of their altered spellings.
+SURE, ALTERED = 2.5, 1.8
+#: Weights of subsequences are a cube over the alphabet up to this many entries, a sorted list beyond.
+CUBE = 1 << 22
 START = "^"
 _ENDS = re.compile(r"[.!?;\n\r]+(?=\s|$)")
 _TRIM = re.compile(r"^\W+|\W+$")
@@ -120,6 +129,44 @@ def kernel(a: list[str], b: list[str], order: int = ORDER, decay: float = DECAY)
     return out
 
 
+def explicit_kernel(a: list[str], b: list[str], decay: float = DECAY) -> np.ndarray:
+    """The same for order 3 from explicit subsequences: those of every token of b are a row each, those of a are looked up."""
+    code = {x: i + 1 for i, x in enumerate(sorted({x for w in b for x in w}))}
+    wide = len(code) + 1
+    total: dict[int, dict[int, float]] = {}
+    for m, w in enumerate(b):
+        c = [code[x] for x in w]
+        for i in range(len(c) - 2):
+            for j in range(i + 1, len(c) - 1):
+                for k in range(j + 1, len(c)):
+                    row = total.setdefault((c[i] * wide + c[j]) * wide + c[k], {})
+                    row[m] = row.get(m, 0.0) + decay ** (k - i + 1)
+    out = np.zeros((len(a), len(b)), np.float32)
+    if not total or not a:
+        return out
+    keys = np.array(sorted(total), np.int64)
+    table = np.zeros((len(keys), len(b)), np.float32)
+    for r, key in enumerate(keys.tolist()):
+        for m, v in total[key].items():
+            table[r, m] = v
+    size = np.array([len(w) for w in a])
+    for n in np.unique(size[size >= ORDER]).tolist():
+        part = np.flatnonzero(size == n)
+        raw = np.frombuffer("".join([a[i] for i in part.tolist()]).encode("utf-32-le", "surrogatepass"), np.uint32).reshape(-1, n)
+        seen, back = np.unique(raw, return_inverse=True)
+        c = np.array([code.get(chr(x), 0) if x < 0x110000 else 0 for x in seen.tolist()], np.int64)[back].reshape(-1, n)
+        for i in range(n - 2):
+            for j in range(i + 1, n - 1):
+                two = (c[:, i] * wide + c[:, j]) * wide
+                for k in range(j + 1, n):
+                    key = two + c[:, k]
+                    at = np.minimum(np.searchsorted(keys, key), len(keys) - 1)
+                    hit = np.flatnonzero(keys[at] == key)
+                    if len(hit):
+                        out[part[hit]] += np.float32(decay ** (k - i + 1)) * table[at[hit]]
+    return out
+
+
 def _before(x: np.ndarray) -> np.ndarray:
     """Values one character earlier along b."""
     out = np.zeros_like(x)
@@ -155,7 +202,10 @@ def _paired(ca: np.ndarray, cb: np.ndarray, order: int = ORDER, decay: float = D
 
 @dataclass
 class Model:
-    """Weight of every subsequence (over the landmarks' characters), bias, and the logistic curve; or a constant."""
+    """Weight of every subsequence (over the landmarks' characters), bias, and the logistic curve; or a constant.
+
+    keys: the subsequences that have a weight, ascending, where the alphabet is too large for a cube; else None.
+    """
 
     alphabet: str
     weight: np.ndarray
@@ -164,6 +214,13 @@ class Model:
     shift: float
     landmarks: list[str]
     constant: float | None = None
+    keys: np.ndarray | None = None
+
+    def _weight_of(self, key: np.ndarray) -> np.ndarray:
+        if self.keys is None:
+            return self.weight[key]
+        at = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
+        return np.where(self.keys[at] == key, self.weight[at], np.float32(0))
 
     def margins(self, words: list[str]) -> np.ndarray:
         """SVM margin of tokens; words of one length are worked on together."""
@@ -185,7 +242,7 @@ class Model:
                 for j in range(i + 1, n - 1):
                     two = (c[:, i] * wide + c[:, j]) * wide
                     for k in range(j + 1, n):
-                        total += np.float32(DECAY ** (k - i + 1)) * self.weight[two + c[:, k]]
+                        total += np.float32(DECAY ** (k - i + 1)) * self._weight_of(two + c[:, k])
             norm = np.sqrt(np.maximum(_paired(raw, raw), 1e-12)) if n >= ORDER else np.ones(len(part))
             out[part] = total / norm + self.bias
             at = stop
@@ -232,20 +289,41 @@ def _spread(ranked: list[str], have: list[str], most: int, alike: float = 0.85)
     return out
 
 
-def _weights(landmarks: list[str], beta: np.ndarray) -> tuple[str, np.ndarray]:
-    """(alphabet, weights): the sum of the landmarks' subsequence vectors, each divided by its norm and times beta."""
+def _weights(landmarks: list[str], beta: np.ndarray, cube: int = CUBE) -> tuple[str, np.ndarray, np.ndarray | None]:
+    """(alphabet, weights, keys): the sum of the landmarks' subsequence vectors, each divided by its norm and times beta."""
     alphabet = "".join(sorted({c for w in landmarks for c in w}))
     wide = len(alphabet) + 1
     code = {c: i + 1 for i, c in enumerate(alphabet)}
-    out = np.zeros(wide**ORDER, np.float64)
     norm = np.sqrt(np.maximum(self_kernel(landmarks), 1e-12))
+    total: dict[int, float] = {}
     for w, b, n in zip(landmarks, beta.tolist(), norm.tolist(), strict=True):
         c = [code[x] for x in w]
         for i in range(len(c) - 2):
             for j in range(i + 1, len(c) - 1):
                 for k in range(j + 1, len(c)):
-                    out[(c[i] * wide + c[j]) * wide + c[k]] += b / n * DECAY ** (k - i + 1)
-    return alphabet, out.astype(np.float32)
+                    key = (c[i] * wide + c[j]) * wide + c[k]
+                    total[key] = total.get(key, 0.0) + b / n * DECAY ** (k - i + 1)
+    keys = np.array(sorted(total), np.int64)
+    value = np.array([total[k] for k in keys.tolist()], np.float32)
+    if wide**ORDER > cube and len(keys):
+        return alphabet, value, keys
+    out = np.zeros(wide**ORDER, np.float32)
+    out[keys] = value
+    return alphabet, out, None
+
+
+def altered(word: str) -> list[str]:
+    """Spellings of a token with one letter doubled or one inserted, about its middle; the start sign stays."""
+    if len(word) < ORDER + 2:
+        return []
+    mid = len(word) // 2 + 1
+    return [word[:mid] + word[mid - 1 :], word[:mid] + "x" + word[mid:], word[: mid - 1] + "-" + word[mid - 1 :], word[: mid + 1] + word[mid:]]
+
+
+def asked(word: str, bad: dict[str, int], good: dict[str, int]) -> float:
+    """The margin that a toxic token is to have: 1 for a witness of one document, SURE for one of many and of no clean one."""
+    odds = np.log2((bad.get(word, 0) + 1) / (2 * good.get(word, 0) + 1))
+    return float(np.clip(odds / 2, 1.0, SURE))
 
 
 def fit(texts: list[str], toxic: list[int], landmarks: int = LANDMARKS) -> Model:
@@ -273,23 +351,26 @@ def fit(texts: list[str], toxic: list[int], landmarks: int = LANDMARKS) -> Model
     clean = usual[: TRAIN_TOKENS // 3] + usual[TRAIN_TOKENS // 3 :: max(1, len(usual) // TRAIN_TOKENS)][:TRAIN_TOKENS]
     speaks = set(telling)
     model = flat
-    toxic_bags = [sorted(b - good.keys()) for b, v in zip(bags, y.tolist(), strict=True) if v]
+    toxic_bags = [sorted(w for w in b if w not in good) for b, v in zip(bags, y.tolist(), strict=True) if v]
     everything = sorted(set().union(*bags))
     for turn in range(ROUNDS):
-        words = sorted(speaks) + clean
-        t = np.concatenate([np.ones(len(speaks)), -np.ones(len(clean))])
+        toxic_words = sorted(speaks)
+        sure = [w for w in toxic_words if asked(w, bad, good) >= SURE]
+        variants = sorted({v for w in sure for v in altered(w) if v not in good and v not in speaks})
+        words = toxic_words + variants + clean
+        t = np.concatenate([[asked(w, bad, good) for w in toxic_words], np.full(len(variants), ALTERED), -np.ones(len(clean))])
         norm = np.sqrt(np.maximum(self_kernel(marks), 1e-12))
         own = np.sqrt(np.maximum(self_kernel(words), 1e-12))
-        k = kernel(words, marks).astype(np.float64) / (own[:, None] * norm[None, :])
+        k = explicit_kernel(words, marks).astype(np.float64) / (own[:, None] * norm[None, :])
         km = kernel(marks, marks).astype(np.float64) / (norm[:, None] * norm[None, :])
         value, vector = np.linalg.eigh((km + km.T) / 2)
         keep = value > 1e-4
         root = vector[:, keep] * value[keep] ** -0.5
-        weigh = np.array([bad.get(w, 1) for w in sorted(speaks)], np.float64) ** 0.5
+        weigh = np.array([bad.get(w, 1) for w in toxic_words] + [2] * len(variants), np.float64) ** 0.5
         cost = np.concatenate([weigh / weigh.sum() * len(clean) * TOXIC_SHARE, np.ones(len(clean))]) * COST
         w, bias = _svm(k @ root, t, cost)
-        alphabet, weight = _weights(marks, root @ w)
-        model = Model(alphabet, weight, bias, 1.0, 0.0, marks)
+        alphabet, weight, keys = _weights(marks, root @ w)
+        model = Model(alphabet, weight, bias, 1.0, 0.0, marks, keys=keys)
         margin = dict(zip(everything, model.margins(everything).tolist(), strict=True))
         if turn + 1 < ROUNDS:
             # Witnesses: each toxic document's worst open tokens. Clean tokens taken for toxic become examples and landmarks.
@@ -300,18 +381,22 @@ def fit(texts: list[str], toxic: list[int], landmarks: int = LANDMARKS) -> Model
             hard = sorted((w for w in good if margin[w] > -0.7), key=lambda w: (-margin[w] * good[w] ** 0.1, w))[:TRAIN_TOKENS]
             clean = list(dict.fromkeys(hard + clean))
             marks = _spread(hard, marks, min(landmarks, len(marks) + landmarks // 8))
-    model.slope, model.shift = _logistic(Scorer(model).documents(texts), y)
+    worst = np.array([max((margin[w] for w in b), default=model.bias - 10.0) for b in bags])
+    model.slope, model.shift = _logistic(worst, y)
     return model
 
 
 def _svm(x: np.ndarray, y: np.ndarray, cost: np.ndarray, rounds: int = 60) -> tuple[np.ndarray, float]:
-    """L2-regularised squared-hinge SVM by Newton steps on the active rows; the bias is unpenalised in effect."""
+    """L2-regularised squared-hinge SVM by Newton steps on the active rows; the bias is unpenalised in effect.
+
+    y: the class by its sign, the margin asked for by its size.
+    """
     z = np.column_stack([x, np.ones(len(x))])
     w = np.zeros(z.shape[1])
     reg = np.eye(len(w))
     reg[-1, -1] = 1e-3
     for _ in range(rounds):
-        active = y * (z @ w) < 1
+        active = np.sign(y) * (z @ w) < np.abs(y)
         za, ca = z[active], cost[active]
         new = np.linalg.solve(reg + (za * ca[:, None]).T @ za, (za * ca[:, None]).T @ y[active])
         if np.allclose(new, w, atol=1e-8):
@@ -373,7 +458,7 @@ _JUDGES: dict[int, object] = {}
 
 def _judge_of(model: Model):
     """One judge per worker and model; only the latest is kept."""
-    key = hash((model.weight.tobytes(), model.bias, model.slope, model.shift, model.constant))
+    key = hash((model.weight.tobytes(), b"" if model.keys is None else model.keys.tobytes(), model.bias, model.slope, model.shift, model.constant))
     if key not in _JUDGES:
         _JUDGES.clear()
         _JUDGES[key] = _judge(model)

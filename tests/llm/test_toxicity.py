@@ -26,16 +26,19 @@ def test_kernel_equals_definition():
     want = np.array([[plain(a, b) for b in WORDS] for a in WORDS])
     assert np.allclose(tox.kernel(WORDS, WORDS), want, atol=1e-5)
     assert np.allclose(tox.self_kernel(WORDS), np.diag(want), atol=1e-5)
+    assert np.allclose(tox.explicit_kernel(WORDS, WORDS), want, atol=1e-5)
 
 
 def test_explicit_weights_equal_landmark_expansion():
     marks, beta = WORDS[:5] + WORDS[6:], np.linspace(-1, 1, 8)
-    alphabet, weight = tox._weights(marks, beta)
-    m = tox.Model(alphabet, weight, 0.25, 1.0, 0.0, marks)
+    alphabet, weight, keys = tox._weights(marks, beta)
+    m = tox.Model(alphabet, weight, 0.25, 1.0, 0.0, marks, keys=keys)
+    few = tox.Model(*tox._weights(marks, beta, 10)[:2], 0.25, 1.0, 0.0, marks, keys=tox._weights(marks, beta, 10)[2])
     other = ["^idioot", "^stupid", "^clowns", "^x日", "^lost"]
     norm = lambda ws: np.sqrt(np.maximum(tox.self_kernel(ws), 1e-12))
     want = (tox.kernel(other, marks) / norm(marks)[None] / norm(other)[:, None]) @ beta + 0.25
-    assert np.allclose(m.margins(other), want, atol=1e-4)
+    assert keys is None and few.keys is not None
+    assert np.allclose(m.margins(other), want, atol=1e-4) and np.allclose(few.margins(other), want, atol=1e-4)
 
 
 def test_tokens_read_whole_texts():
@@ -52,10 +55,9 @@ def test_held_out_accuracy_and_edges(spark):
     texts = ["such an idiot and a clown", "what a st-upid i.d.i.o.t", "the weather is mild", "", None]
     rows = spark.createDataFrame([(i, t, "x", 0.5) for i, t in enumerate(texts)], "doc_id long, text string, lang string, score double")
     got = {r.doc_id: r.score for r in tox.scores(rows, model).collect()}
-    # The small training set leaves gapped insults below the threshold, but far above clean texts.
-    assert got[0] > 0.7 and got[1] > 0.2 and max(got[2], got[3], got[4]) < 0.1
+    assert got[0] > 0.7 and got[1] > 0.7 and max(got[2], got[3], got[4]) < 0.1
     kept = tox.keep_clean(rows, model)
-    assert kept.columns == rows.columns and {2, 3, 4} <= {r.doc_id for r in kept.collect()} <= {1, 2, 3, 4}
+    assert kept.columns == rows.columns and {r.doc_id for r in kept.collect()} == {2, 3, 4}
     judged = tox.scores(docs, model).join(labels, "doc_id").filter(tox.held_out(F.col("doc_id"))).select("score", "toxic").collect()
     pos = [r.score for r in judged if r.toxic]
     neg = [r.score for r in judged if not r.toxic]
