@@ -230,14 +230,33 @@ def link_edges(distinct: DataFrame, radius: int = RADIUS, hot: int | None = None
     return block_keys(distinct, radius, hot).repartition("mask", "key").mapInArrow(run, "u long, v long")
 
 
+#: Edges (two numbers each) that one task may hold: 16 MB.
+ONE_TASK = 1_000_000
+
+
+def _solved(batches):
+    """(node, root): the least node of each component, for every other node of it."""
+    own = [b for b in batches if b.num_rows]
+    if own:
+        t = pa.Table.from_batches(own)
+        u, v = longs(t.column("u")), longs(t.column("v"))
+        nodes, at = np.unique(np.concatenate([u, v]), return_inverse=True)
+        root = forest(len(nodes), at[: len(u)], at[len(u) :])
+        child = np.flatnonzero(root != np.arange(len(nodes)))
+        yield pa.RecordBatch.from_arrays([pa.array(nodes[child]), pa.array(nodes[root[child]])], ["node", "root"])
+
+
 def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     """(node, root): every node of the edges (u, v) with a common representative of its component.
 
     Large-star: neighbours above a node move to its least neighbour; small-star: those below do. Rounds repeat until
-    the edges stay as they are. Edges are cut from their lineage by checkpoint() into the shared folder.
+    the edges stay as they are. Edges are cut from their lineage by checkpoint() into the shared folder. At most ONE_TASK edges
+    are solved by one task instead: rounds over so few would only write many small files.
     """
     checkpoint_dir(edges.sparkSession)
     e = edges.filter("u <> v").select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct().checkpoint()
+    if e.count() <= ONE_TASK:
+        return e.coalesce(1).mapInArrow(_solved, "node long, root long").checkpoint()
     last = None
     for _ in range(most_rounds):
         both = e.select("u", "v").union(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
