@@ -154,8 +154,17 @@ def test_quality_shrinks_sparse_sites(spark):
     assert np.mean([r["keep"] == bool(r["quality"]) for r in rows]) > 0.97
     ev = spark.createDataFrame([("big", "p", 900_000)] * 400 + [("big", "q", 0)] + [("tiny", None, 0)] + [(None, "r", 500_000)] * 40, "host string, path string, micro long")
     post = {(r.host, r.path): r for r in quality.posteriors(ev).collect()}
-    assert 0 < post["tiny", None].p_path < post["big", "p"].p_path and post["tiny", None].p_host > 0
-    assert post["big", "q"].p_path > 0.3
+    assert post["tiny", None].n == 1 and post["big", "p"].host_n == 401 and post["big", "q"].host_good == pytest.approx(360)
+    assert post["tiny", None]["mean"] == pytest.approx((400 * 0.9 + 40 * 0.5) / 442)
+    # Every row's posteriors leave its own evidence out.
+    host = {r.doc_id: (r.source, r.lang) for r in docs.select("doc_id", "source", "lang").collect()}
+    own = got.collect()
+    back = spark.createDataFrame([(*host[r.doc_id], round(r.p_doc * 1e6)) for r in own], "host string, path string, micro long")
+    site = {(r.host, r.path): r for r in quality.posteriors(back).collect()}
+    for r in own[:500]:
+        x = site[host[r.doc_id]]
+        p_host = (x.host_good - r.p_doc + x.s * x["mean"]) / (x.host_n - 1 + x.s)
+        assert r.p_host == pytest.approx(p_host, abs=1e-4) and r.p_path == pytest.approx((x.good - r.p_doc + x.t * p_host) / (x.n - 1 + x.t), abs=1e-4)
     odd = spark.createDataFrame([(1, None, None, "x"), (2, "", "h", None), (None, "text here", "h", "p")], "doc_id long, text string, source string, lang string")
     out = quality.quality(odd, labels.limit(0), F.col("source"), F.col("lang")).collect()
     assert len(out) == 3 and all(0 <= r.score <= 1 for r in out)
