@@ -27,6 +27,8 @@ GRAM = 8
 BINS = 128
 #: Bytes of input behind one range of ids, about; it bounds the memory of a task.
 RANGE_BYTES = 32 << 20
+#: Spark gives about 2**63 where it does not know a size.
+UNKNOWN_BYTES = 1 << 60
 #: The two moduli and a base for each.
 MODULI = ((2**31 - 1, 1_000_003_919), (2**31 - 19, 741_103_597))
 
@@ -179,7 +181,8 @@ def edit_report(docs: DataFrame) -> DataFrame:
     task sees the text that follows its last one; the boundaries are one id per range.
     """
     spark = docs.sparkSession
-    n = max(4 * partitions(spark), int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())) // RANGE_BYTES)
+    size = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    n = max(4 * partitions(spark), size // RANGE_BYTES if size < UNKNOWN_BYTES else 0)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text"))
     cuts = rows.agg(F.percentile_approx("doc_id", [i / n for i in range(1, n)], 100 * n).alias("c")).head()["c"] if n > 1 else []
     edges = np.array(sorted(set(cuts or [])), np.int64)
