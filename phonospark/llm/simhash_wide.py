@@ -8,7 +8,9 @@ is at the limit or above are linked:
 * Filter: a fingerprint of WIDE bits over the set estimates the angle between two sets. Within a key the pivot table
   discards pairs by their largest coordinate difference, then bits over SLACK standard deviations beyond the limit. Sets of
   at most SMALL shingles, where the estimate is rough, are compared by size only.
-* A key with more than HOT sets is not searched: all its sets stay candidates of each other, which loses none either.
+* A key with more than HOT sets is not searched: all its sets stay candidates of each other, which loses none either. A sample
+  of the sets names the keys that may be that hot; these are counted and kept from meeting in one task. Others that turn out to
+  be over HOT are treated alike where they meet, so the links do not depend on the sample.
 * Verification: set_links.py decides the pairs of every component of candidates by their exact Jaccard index.
 
 Components of the verified links are those of simhash_dedup.py. Edge cases are those of simhash_dedup.py; texts without words
@@ -37,6 +39,8 @@ SMALL = 16
 HOT = 2048
 #: One text in SAMPLE is read for the common shingles; those of at least COMMON texts of the sample come last, MOST at most.
 SAMPLE, COMMON, MOST = 32, 8, 200_000
+#: Keys (8 bytes each) that may be broadcast; more are joined.
+BROADCAST_KEYS = 1_000_000
 PIVOTS = np.random.default_rng(65).integers(0, 2**63, (8, WORDS), dtype=np.uint64)
 COLS = [f"w{i}" for i in range(WORDS)]
 
@@ -133,15 +137,23 @@ def _links(fp: np.ndarray, size: np.ndarray, group: np.ndarray, radius: int, sim
     return root[child], child
 
 
+def _sent(keys: DataFrame) -> DataFrame:
+    """Keys (checkpointed) for a join: broadcast where they are few."""
+    return F.broadcast(keys) if keys.count() <= BROADCAST_KEYS else keys
+
+
 def candidate_edges(distinct: DataFrame, similarity: float = SIMILARITY, hot: int | None = None) -> DataFrame:
     """(u, v): edges that connect at least all similar sets. distinct: node, n (members), keys, w0.. of every set."""
     hot, radius = hot or HOT, radius_of(similarity)
     keyed = distinct.select(F.explode("keys").alias("key"), "node", "n", *COLS)
-    heavy = keyed.groupBy("key").agg(F.count("*").alias("many"), F.min("node").alias("lead")).filter(F.col("many") > hot).select("key", "lead").checkpoint()
+    some = keyed.filter(F.pmod(F.xxhash64("node", F.lit(9)), F.lit(SAMPLE)) == 0).groupBy("key").agg(F.count("*").alias("many"))
+    often = some.filter(F.col("many") >= max(1, hot // (2 * SAMPLE))).select("key").checkpoint()
     star = None
-    if heavy.head(1):
-        star = keyed.select("key", "node").join(F.broadcast(heavy), "key").select(F.col("lead").alias("u"), F.col("node").alias("v"))
-        keyed = keyed.join(F.broadcast(heavy), "key", "left_anti")
+    if often.head(1):
+        counted = keyed.select("key", "node").join(_sent(often), "key").groupBy("key").agg(F.count("*").alias("many"), F.min("node").alias("lead"))
+        heavy = _sent(counted.filter(F.col("many") > hot).select("key", "lead").checkpoint())
+        star = keyed.select("key", "node").join(heavy, "key").select(F.col("lead").alias("u"), F.col("node").alias("v"))
+        keyed = keyed.join(heavy, "key", "left_anti")
 
     def run(batches):
         own = [b for b in batches if b.num_rows]
@@ -152,12 +164,18 @@ def candidate_edges(distinct: DataFrame, similarity: float = SIMILARITY, hot: in
         by = np.argsort(key, kind="stable")
         key = key[by]
         group = np.cumsum(np.concatenate([[0], key[1:] != key[:-1]]))
-        several = np.repeat(np.bincount(group) > 1, np.bincount(group))
+        many = np.bincount(group)[group]
+        crowd = many > hot
+        lead = np.full(int(group[-1]) + 1, np.iinfo(np.int64).max)
+        led, told = group[crowd], longs(t.column("node"))[by[crowd]]
+        np.minimum.at(lead, led, told)
+        several = (many > 1) & ~crowd
         by, group = by[several], group[several]
         node, size = longs(t.column("node"))[by], longs(t.column("n"))[by]
         fp = np.stack([longs(t.column(c))[by] for c in COLS], axis=1).view(np.uint64)
         a, b = _links(fp, size, group, radius, similarity)
-        pair = np.unique(np.sort(np.stack([node[a], node[b]], axis=1), axis=1), axis=0)
+        ends = np.stack([np.concatenate([node[a], lead[led]]), np.concatenate([node[b], told])], axis=1)
+        pair = np.unique(np.sort(ends, axis=1), axis=0)
         yield pa.RecordBatch.from_arrays([pa.array(pair[:, 0]), pa.array(pair[:, 1])], ["u", "v"])
         del t, own, fp, pair
         release()
@@ -197,11 +215,11 @@ def set_groups(docs: DataFrame, shingle: int = 5, similarity: float = SIMILARITY
     named = docs.select(id_col, text_col, *_row_name(id_col, text_col))
     prints = named.mapInArrow(run, f"`{id_col}` {kind}, _k1 long, _k2 long, node long, n long, keys array<long>, " + ", ".join(f"{c} long" for c in COLS)).checkpoint()
     #: A set is taken from one of its rows; others with its words need not be sent.
-    one = prints.groupBy("node").agg(F.min(F.struct("_k1", "_k2")).alias("k")).select("node", "k.*").checkpoint()
-    distinct = prints.join(one, ["node", "_k1", "_k2"], "left_semi").dropDuplicates(["node"]).select("node", "n", "keys", *COLS).checkpoint()
+    row = F.min(F.struct("_k1", "_k2", "n", "keys", *COLS)).alias("row")
+    distinct = prints.groupBy("node").agg(row).select("node", "row.*").checkpoint()
     near = components(candidate_edges(distinct, similarity))
     candidates = near.union(near.select("root", "root").distinct()).checkpoint()
-    wanted = one.join(candidates, "node").select("node", "_k1", "_k2").checkpoint()
+    wanted = distinct.select("node", "_k1", "_k2").join(candidates, "node").select("node", "_k1", "_k2").checkpoint()
     texts = named.select(text_col, "_k1", "_k2").join(wanted, ["_k1", "_k2"]).select("node", text_col)
     sets = texts.mapInArrow(members, "node long, members array<long>").checkpoint()
     roots = components(set_links.verified(candidates, sets, similarity))
