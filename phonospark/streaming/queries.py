@@ -2,9 +2,6 @@
 
 from __future__ import annotations
 
-import json
-import uuid
-
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -31,16 +28,27 @@ def stream(s: SparkSession, d: str, name: str) -> DataFrame:
     return reader.parquet(f"{d}/{name}.parquet")
 
 
-def ended(s: SparkSession, df: DataFrame, mode: str) -> DataFrame:
-    """Runs to the end of the input. append: through parquet files; complete or update: the last version of each row."""
-    check = fresh(s, "stream")
+def ended(s: SparkSession, df: DataFrame, mode: str, key: list[str] | None = None) -> DataFrame:
+    """Runs to the end of the input, into files of the shared folder. append: all rows; complete: the last version of the result;
+    update: the last version of every row by its key. A batch that is run again replaces its files."""
+    check, path = fresh(s, "stream"), fresh(s, "streamed")
     if mode == "append":
-        path = fresh(s, "streamed")
         df.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", check).format("parquet").start(path).awaitTermination()
         return s.read.schema(df.schema).parquet(path)
-    name = f"live_{uuid.uuid4().hex}"
-    df.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", check).format("memory").queryName(name).start().awaitTermination()
-    return s.table(name)
+    done = []
+
+    def put(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/version={number}")
+        done.append(number)
+
+    df.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", check).foreachBatch(put).start().awaitTermination()
+    if not done:
+        return s.createDataFrame([], df.schema)
+    if mode == "complete":
+        return s.read.schema(df.schema).parquet(f"{path}/version={max(done)}")
+    rest = [c for c in df.columns if c not in key]
+    versions = s.read.option("basePath", path).parquet(path)
+    return versions.groupBy(*key).agg(F.max_by(F.struct(*rest), "version").alias("row")).select(*key, "row.*").select(*df.columns)
 
 
 @query
@@ -110,21 +118,15 @@ def stream_late_data(s, d):
 
 
 def _registry(key, frames, state):
-    """Word counts under one prefix, kept as JSON in the state."""
-    seen = json.loads(state.get[0]) if state.exists else {}
-    touched = set()
-    for pdf in frames:
-        for w in pdf["word"]:
-            seen[w] = seen.get(w, 0) + 1
-            touched.add(w)
-    state.update((json.dumps(seen),))
-    names = sorted(touched)
-    yield pd.DataFrame({"word": names, "n": [seen[w] for w in names]})
+    """The count of one word, kept in the state."""
+    n = (state.get[0] if state.exists else 0) + sum(len(pdf) for pdf in frames)
+    state.update((n,))
+    yield pd.DataFrame({"word": [key[0]], "n": [n]})
 
 
 @query
 def stream_state_lexicon(s, d):
-    """Registry of the words met so far, in custom state by two-letter prefix."""
-    w = stream(s, d, "conversations").select(F.explode(la.words(F.col("text"))).alias("word")).withColumn("prefix", F.substring("word", 1, 2))
-    out = w.groupBy("prefix").applyInPandasWithState(_registry, "word string, n long", "seen string", "update", "NoTimeout")
-    return ended(s, out, "update")
+    """Registry of the words met so far, in custom state by word."""
+    w = stream(s, d, "conversations").select(F.explode(la.words(F.col("text"))).alias("word"))
+    out = w.groupBy("word").applyInPandasWithState(_registry, "word string, n long", "n long", "update", "NoTimeout")
+    return ended(s, out, "update", ["word"])
