@@ -30,7 +30,7 @@ from . import set_links
 from .common import checkpoint_dir, longs, mixed, release, slices
 from .simhash_dedup import components, forest, shingle_hashes
 
-WORDS = 4
+WORDS = 2
 WIDE = 64 * WORDS
 SIMILARITY = 0.8
 #: Standard deviations that the estimate may err on the side of finding a pair.
@@ -41,6 +41,8 @@ HOT = 2048
 SAMPLE, COMMON, MOST = 32, 8, 200_000
 #: Keys (8 bytes each) that may be broadcast; more are joined.
 BROADCAST_KEYS = 1_000_000
+#: Names under one of the sieve's words; it has at most BROADCAST_KEYS words of 16 bytes.
+SIEVE_LOAD = 6
 PIVOTS = np.random.default_rng(65).integers(0, 2**63, (8, WORDS), dtype=np.uint64)
 COLS = [f"w{i}" for i in range(WORDS)]
 
@@ -189,6 +191,21 @@ def _row_name(id_col: str, text_col: str) -> list:
     return [F.xxhash64(F.col(id_col).isNull(), id_col, text_col).alias("_k1"), F.xxhash64(F.lit(7), text_col, id_col).alias("_k2")]
 
 
+def _sieve(rows: DataFrame, names: DataFrame) -> DataFrame:
+    """rows with _maybe, false only where the name (_k1, _k2) of a row is none of names (distinct): a Bloom filter of 64-bit words.
+
+    Texts that cannot be meant need then not be shuffled. With more names than the words hold every row may be meant.
+    """
+    words = names.count() // SIEVE_LOAD + 1
+    if words > BROADCAST_KEYS:
+        return rows.withColumn("_maybe", F.lit(True))
+    word = F.pmod("_k1", F.lit(words))
+    bits = F.expr(" | ".join(f"shiftleft(1L, cast(shiftright(_k2, {6 * i}) & 63L as int))" for i in range(3)))
+    table = names.groupBy(word.alias("_word")).agg(F.bit_or(bits).alias("_bits"))
+    hit = F.coalesce(F.col("_bits").bitwiseAND(bits) == bits, F.lit(False))
+    return rows.join(F.broadcast(table), word == F.col("_word"), "left").withColumn("_maybe", hit).drop("_word", "_bits")
+
+
 def set_groups(docs: DataFrame, shingle: int = 5, similarity: float = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """id, _k1, _k2 (names of id and text) and group of every row: the group is one for all that chains of similar texts reach."""
     checkpoint_dir(docs.sparkSession)
@@ -220,7 +237,7 @@ def set_groups(docs: DataFrame, shingle: int = 5, similarity: float = SIMILARITY
     near = components(candidate_edges(distinct, similarity))
     candidates = near.union(near.select("root", "root").distinct()).checkpoint()
     wanted = distinct.select("node", "_k1", "_k2").join(candidates, "node").select("node", "_k1", "_k2").checkpoint()
-    texts = named.select(text_col, "_k1", "_k2").join(wanted, ["_k1", "_k2"]).select("node", text_col)
+    texts = _sieve(named.select(text_col, "_k1", "_k2"), wanted).filter("_maybe").join(wanted, ["_k1", "_k2"]).select("node", text_col)
     sets = texts.mapInArrow(members, "node long, members array<long>").checkpoint()
     roots = components(set_links.verified(candidates, sets, similarity))
     return prints.select(id_col, "_k1", "_k2", "node").join(roots, "node", "left").select(id_col, "_k1", "_k2", F.coalesce("root", "node").alias("group"))
@@ -242,8 +259,9 @@ def one_of_each(docs: DataFrame, shingle: int = 5, similarity: float = SIMILARIT
     found = set_groups(docs, shingle, similarity, id_col, text_col).checkpoint()
     rank = F.struct(F.col(id_col).isNull().alias("none"), F.col(id_col).alias("id"), "_k1", "_k2")
     stay = found.groupBy("group").agg(F.min(rank).alias("r")).select("r._k1", "r._k2")
-    mine = docs.select("*", *_row_name(id_col, text_col))
-    kept = mine.join(stay, ["_k1", "_k2"], "left_semi")
-    #: Rows that share both are rare; only then are rows compared.
-    repeated = found.groupBy("_k1", "_k2").agg(F.count("*").alias("n")).filter("n > 1").head(1)
-    return (kept.dropDuplicates(["_k1", "_k2"]) if repeated else kept).select(*docs.columns)
+    gone = found.select("_k1", "_k2").join(stay, ["_k1", "_k2"], "left_anti").distinct().checkpoint()
+    repeated = found.groupBy("_k1", "_k2").agg(F.count("*").alias("n")).filter("n > 1").select("_k1", "_k2")
+    #: Only rows that may go are shuffled; the others stay where they are.
+    mine = _sieve(docs.select("*", *_row_name(id_col, text_col)), gone.union(repeated).distinct().checkpoint())
+    rest = mine.filter("_maybe").join(gone, ["_k1", "_k2"], "left_anti").dropDuplicates(["_k1", "_k2"])
+    return mine.filter("NOT _maybe").select(*docs.columns).union(rest.select(*docs.columns))
