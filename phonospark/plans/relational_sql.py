@@ -21,7 +21,7 @@ ORACLE_SQL = {
     "scan_text_lines": "SELECT least(length(v), 100)::BIGINT AS size, count(*) AS lines FROM (SELECT unnest(string_split(coalesce(text, ''), chr(10))) AS v FROM documents) GROUP BY 1",
     "sink_partitioned": f"{with_(SYL)}SELECT form, count(*) AS n FROM sy WHERE lang = 'fr' GROUP BY form",
     "sink_bucketed": f"{with_(_GRAMS_ALL)}SELECT h2, w, n, sum(n) OVER (PARTITION BY h2)::BIGINT AS total FROM g2",
-    "source_inventory": f"SELECT unnest(string_split('{V}', '')) AS letter, 'V' AS cls UNION ALL SELECT unnest(string_split('{C}', '')), 'C'",
+    "source_inventory": f"SELECT letter, cls, coalesce(n, 0)::BIGINT AS n FROM (SELECT unnest(string_split('{V}', '')) AS letter, 'V' AS cls UNION ALL SELECT unnest(string_split('{C}', '')), 'C') LEFT JOIN (SELECT letter, count(*) AS n FROM (SELECT unnest(string_split(lower(text), '')) AS letter FROM conversations) GROUP BY letter) USING (letter)",
     "filter_letters": "SELECT doc_id, lang, length(text)::BIGINT AS chars FROM documents WHERE regexp_matches(text, '[çñß]') AND lang IN ('fr', 'es', 'de') AND doc_id BETWEEN 1 AND 1000000000 AND source NOT LIKE 'src1%'",
     "null_safe_filter": "SELECT d.doc_id, lang, coalesce(quality, -1) AS quality FROM documents d LEFT JOIN labels l ON l.doc_id = d.doc_id WHERE quality IS NOT DISTINCT FROM toxic OR quality IS NULL",
     "project_units": f"SELECT item_id, pos, word, length(word) AS size, {cls('word')} AS cls FROM (SELECT item_id, unnest(ws) AS word, unnest(generate_series(0, len(ws) - 1)) AS pos FROM (SELECT item_id, {_WC} AS ws FROM benchmark))",
