@@ -11,11 +11,14 @@ The plan, for windows of L units:
 5. The groups get these ids back and mark a window as covered where its document's id is larger.
 
 No step gathers the occurrences of one passage in one place, and every table between steps is proportional to the
-number of distinct anchors. Documents without an id never cover others and are never covered.
+number of distinct anchors. A group and a bucket exchange one row a step; both grow with the root of the input, so that
+these rows stay in proportion to it, and a bucket is resolved in parts of one size. Documents without an id never cover
+others and are never covered.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 from dataclasses import dataclass
 
@@ -27,9 +30,12 @@ from pyspark.sql import functions as F
 
 from .common import BYTE_CODES, NULL_ID, Prefix, flat, gram_hash, mixed, ranges, sliding_min
 
-#: Text bytes in a group and in a bucket, about; they bound the memory of a task, not what is found.
+#: Text bytes in a group and in a part of a bucket, about; they bound the memory of a task, not what is found.
 GROUP_BYTES = 1 << 20
 BUCKET_BYTES = 4 << 20
+#: Text bytes of each row that a group and a bucket exchange, about; and how often a group or bucket may be as large.
+ROW_BYTES = 24 << 10
+GROWTH = 8
 #: Windows looked at together.
 CHUNK = 1 << 18
 
@@ -78,6 +84,27 @@ class Spec:
     gram: int
 
 
+@dataclass(frozen=True)
+class Deal:
+    """How many groups and buckets there are, and parts of a bucket."""
+
+    groups: int
+    buckets: int
+    parts: int
+
+    @staticmethod
+    def of(total: int) -> Deal:
+        """For so many bytes of text."""
+        grown = min(GROWTH, max(1.0, (total * ROW_BYTES / GROUP_BYTES / BUCKET_BYTES) ** 0.5))
+        return Deal(1 + int(total / (GROUP_BYTES * grown)), 1 + int(total / (BUCKET_BYTES * grown)), math.ceil(grown))
+
+    def bucket(self, anchor: np.ndarray) -> np.ndarray:
+        return ((anchor >> np.uint64(20)) % np.uint64(self.buckets)).astype(np.int64)
+
+    def part(self, anchor: np.ndarray) -> np.ndarray:
+        return ((anchor >> np.uint64(20)) // np.uint64(self.buckets) % np.uint64(self.parts)).astype(np.int64)
+
+
 @dataclass
 class Runs:
     """Runs of consecutive windows of one document with one anchor: first unit, number of windows, anchor, document."""
@@ -116,119 +143,133 @@ class Group:
             return Runs(none, none, none.astype(np.uint64), none)
         return Runs(*(np.concatenate(x) for x in zip(*parts, strict=True)))
 
-    def fragments(self, wanted: np.ndarray, buckets: int) -> tuple[dict[int, Fragments], np.ndarray, np.ndarray, np.ndarray]:
-        """By bucket the distinct fragments of the wanted anchors; and for every run of them: run, bucket, index."""
+    def fragments(self, wanted: np.ndarray, deal: Deal) -> tuple[dict[int, Fragments], np.ndarray, np.ndarray, np.ndarray]:
+        """By bucket the distinct fragments of the wanted anchors, its parts in order; and for every run of them, in that
+        order: run, bucket, index."""
         r = self.runs
         take = np.flatnonzero(np.isin(r.anchor, wanted))
-        begin = self.start[r.first[take]]
-        stop = self.end[r.first[take] + r.count[take] + self.spec.length - 2]
-        ids = self.ids[r.doc[take]]
-        bucket = bucket_of(r.anchor[take], buckets)
+        bucket = deal.bucket(r.anchor[take])
+        by = np.lexsort((deal.part(r.anchor[take]), bucket))
+        take, bucket = take[by], bucket[by]
+        begin = self.start[r.first[take]].tolist()
+        stop = self.end[r.first[take] + r.count[take] + self.spec.length - 2].tolist()
+        ids, anchors = self.ids[r.doc[take]], r.anchor[take]
         raw = self.buf.tobytes()
-        seen: dict[int, dict[bytes, int]] = {}
         out: dict[int, Fragments] = {}
         index = np.zeros(len(take), np.int64)
-        for i, (b, s, e, d, a) in enumerate(zip(bucket.tolist(), begin.tolist(), stop.tolist(), ids.tolist(), r.anchor[take].tolist(), strict=True)):
-            body = raw[s:e]
-            own = seen.setdefault(b, {})
-            f = out.get(b)
-            if f is None:
-                f = out[b] = Fragments([], [], [])
-            n = own.get(body)
-            if n is None:
-                n = own[body] = len(own)
-                f.body.append(body)
-                f.low.append(d)
-                f.anchor.append(a)
-            elif d < f.low[n]:
-                f.low[n] = d
-            index[i] = n
+        cuts = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1], [True]])) if len(take) else np.zeros(1, np.int64)
+        for lo, hi in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+            seen: dict[bytes, int] = {}
+            index[lo:hi] = own = np.array([seen.setdefault(raw[s:e], len(seen)) for s, e in zip(begin[lo:hi], stop[lo:hi], strict=True)], np.int64)
+            low = np.full(len(seen), NULL_ID, np.int64)
+            np.minimum.at(low, own, ids[lo:hi])
+            anchor = np.zeros(len(seen), np.uint64)
+            anchor[own] = anchors[lo:hi]
+            out[int(bucket[lo])] = Fragments(list(seen), low, anchor)
         return out, take, bucket, index
 
-    def covered(self, take: np.ndarray, low: np.ndarray) -> np.ndarray:
-        """A flag by unit: inside a window (of the taken runs, in order) whose least id is below its document's."""
+    def covered(self, take: np.ndarray, windows: Callable[[np.ndarray], np.ndarray]) -> np.ndarray:
+        """A flag by unit: inside a window (of the taken runs) whose least id is below its document's. windows: gives the least
+        ids of the windows of some of the taken runs, by their places among these."""
         r = self.runs
-        first = ranges(r.first[take], r.count[take])
-        own = np.repeat(self.ids[r.doc[take]], r.count[take])
-        hit = first[(low < own) & (own != NULL_ID)]
-        edge = np.zeros(len(self.start) + 1, np.int64)
-        np.add.at(edge, hit, 1)
-        np.add.at(edge, hit + self.spec.length, -1)
+        edge = np.zeros(len(self.start) + 1, np.int32)
+        ends = np.cumsum(r.count[take])
+        at = 0
+        while at < len(take):
+            stop = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + CHUNK, "right")))
+            some = take[at:stop]
+            own = np.repeat(self.ids[r.doc[some]], r.count[some])
+            hit = ranges(r.first[some], r.count[some])[(windows(np.arange(at, stop)) < own) & (own != NULL_ID)]
+            edge[hit] += 1  # a window is in one run, so no place comes twice
+            edge[hit + self.spec.length] -= 1
+            at = stop
         return np.cumsum(edge[:-1]) > 0
 
 
 @dataclass
 class Fragments:
     body: list[bytes]
-    low: list[int]
-    anchor: list[int]
+    low: np.ndarray
+    anchor: np.ndarray
 
-    def pack(self) -> bytes:
-        head = np.array([len(self.body)], np.int64).tobytes() + np.array(self.low, np.int64).tobytes() + np.array(self.anchor, np.uint64).tobytes() + np.array([len(b) for b in self.body], np.int64).tobytes()
-        return zstandard.ZstdCompressor(level=3).compress(head + b"".join(self.body))
+    def pack(self, z: zstandard.ZstdCompressor) -> bytes:
+        size = np.array([len(b) for b in self.body], np.int64)
+        return z.compress(b"".join([len(self.body).to_bytes(8, "little"), self.low.tobytes(), self.anchor.tobytes(), size.tobytes(), *self.body]))
 
-    @staticmethod
-    def unpack(x: bytes) -> Fragments:
-        raw = _open(x)
-        n = int(np.frombuffer(raw, np.int64, 1)[0])
-        low = np.frombuffer(raw, np.int64, n, 8).tolist()
-        anchor = np.frombuffer(raw, np.uint64, n, 8 + 8 * n).tolist()
-        size = np.frombuffer(raw, np.int64, n, 8 + 16 * n)
-        at = np.concatenate([[0], np.cumsum(size)]) + 8 + 24 * n
-        return Fragments([raw[s:e] for s, e in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)], low, anchor)
 
+class Packed:
+    """The fragments of a group as they were sent, read part by part."""
 
-def _open(x: bytes) -> bytes:
-    return zstandard.ZstdDecompressor().decompress(x, max_output_size=max(1, zstandard.frame_content_size(x)))
+    def __init__(self, x: bytes, deal: Deal):
+        self.raw = _open(x)
+        n = int.from_bytes(self.raw[:8], "little")
+        self.low = np.frombuffer(self.raw, np.int64, n, 8)
+        self.anchor = np.frombuffer(self.raw, np.uint64, n, 8 + 8 * n)
+        self.at = np.concatenate([[0], np.cumsum(np.frombuffer(self.raw, np.int64, n, 8 + 16 * n))]) + 8 + 24 * n
+        self.cuts = np.searchsorted(deal.part(self.anchor), np.arange(deal.parts + 1)).tolist()
 
+    def bodies(self, lo: int, hi: int) -> list[bytes]:
+        at, raw = self.at[lo : hi + 1].tolist(), self.raw
+        return [raw[s:e] for s, e in zip(at[:-1], at[1:], strict=True)]
 
-def bucket_of(anchor: np.ndarray, buckets: int) -> np.ndarray:
-    return ((anchor >> np.uint64(20)) % np.uint64(buckets)).astype(np.int64)
+
+def _open(x: bytes) -> bytes:
+    return zstandard.ZstdDecompressor().decompress(x, max_output_size=max(1, zstandard.frame_content_size(x)))
 
 
 #: A resolver gets distinct fragments (bodies, least ids, anchors) and returns, for each, the least id of every window.
 Resolver = Callable[[list[bytes], np.ndarray, np.ndarray], list[np.ndarray]]
 
 
-def resolve_bucket(spec: Spec, resolver: Resolver, gids: list[int], payloads: list[bytes]) -> list[tuple[int, bytes]]:
-    """What each group's fragments of one bucket get back: their anchors and their windows' least ids."""
-    seen: dict[bytes, int] = {}
-    body: list[bytes] = []
-    low: list[int] = []
-    anchor: list[int] = []
-    per: list[tuple[int, list[int], Fragments]] = []
-    for g, x in sorted(zip(gids, payloads, strict=True)):
-        f = Fragments.unpack(x)
+def resolve_bucket(deal: Deal, resolver: Resolver, gids: list[int], payloads: list[bytes]) -> list[tuple[int, bytes]]:
+    """What each group's fragments of one bucket get back: their anchors and their windows' least ids, as runs of equal ones."""
+    sent = sorted(zip(gids, payloads, strict=True), key=lambda x: x[0])
+    packed = [Packed(x, deal) for _, x in sent]
+    told: list[list[tuple]] = [[] for _ in sent]
+    for part in range(deal.parts):
+        seen: dict[bytes, int] = {}
         where = []
-        for b, d, a in zip(f.body, f.low, f.anchor, strict=True):
-            n = seen.get(b)
-            if n is None:
-                n = seen[b] = len(body)
-                body.append(b)
-                low.append(d)
-                anchor.append(a)
-            elif d < low[n]:
-                low[n] = d
-            where.append(n)
-        f.body = []
-        per.append((g, where, f))
-    least = resolver(body, np.array(low, np.int64), np.array(anchor, np.uint64))
+        for f in packed:
+            where.append(np.array([seen.setdefault(b, len(seen)) for b in f.bodies(f.cuts[part], f.cuts[part + 1])], np.int64))
+        if not seen:
+            continue
+        low, anchor = np.full(len(seen), NULL_ID, np.int64), np.zeros(len(seen), np.uint64)
+        for f, own in zip(packed, where, strict=True):
+            lo, hi = f.cuts[part], f.cuts[part + 1]
+            np.minimum.at(low, own, f.low[lo:hi])
+            anchor[own] = f.anchor[lo:hi]
+        least = resolver(list(seen), low, anchor)
+        count = np.array([len(x) for x in least], np.int64)
+        flat_least = np.concatenate(least).astype(np.int64)
+        del least
+        off = np.cumsum(count) - count
+        for t, own in zip(told, where, strict=True):
+            if len(own):
+                t.append((count[own].astype(np.int32), *_runs_of(flat_least[ranges(off[own], count[own])])))
     z = zstandard.ZstdCompressor(level=3)
     out = []
-    for g, where, f in per:
-        rows = [least[n] for n in where]
-        head = np.array([len(where)], np.int64).tobytes() + np.array(f.anchor, np.uint64).tobytes() + np.array([len(r) for r in rows], np.int64).tobytes()
-        out.append((g, z.compress(head + np.concatenate(rows).astype(np.int64).tobytes())))
+    for (g, _), f, t in zip(sent, packed, told, strict=True):
+        counts, values, times = (np.concatenate(x) for x in zip(*t, strict=True)) if t else (np.zeros(0, np.int32), np.zeros(0, np.int64), np.zeros(0, np.int32))
+        head = len(counts).to_bytes(8, "little") + len(values).to_bytes(8, "little")
+        out.append((g, z.compress(b"".join([head, f.anchor.tobytes(), values.tobytes(), counts.tobytes(), times.tobytes()]))))
     return out
 
 
+def _runs_of(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(values, how often each follows) of neighbours that are equal."""
+    at = np.flatnonzero(np.concatenate([[True], x[1:] != x[:-1]]))
+    return x[at], np.diff(np.append(at, len(x))).astype(np.int32)
+
+
 def _answer(x: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(anchors, offsets, least ids) of one answer."""
     raw = _open(x)
-    n = int(np.frombuffer(raw, np.int64, 1)[0])
-    anchors = np.frombuffer(raw, np.uint64, n, 8)
-    off = np.concatenate([[0], np.cumsum(np.frombuffer(raw, np.int64, n, 8 + 8 * n))])
-    return anchors, off, np.frombuffer(raw, np.int64, -1, 8 + 16 * n)
+    n, m = int.from_bytes(raw[:8], "little"), int.from_bytes(raw[8:16], "little")
+    anchors = np.frombuffer(raw, np.uint64, n, 16)
+    values = np.frombuffer(raw, np.int64, m, 16 + 8 * n)
+    counts = np.frombuffer(raw, np.int32, n, 16 + 8 * (n + m))
+    times = np.frombuffer(raw, np.int32, m, 16 + 8 * (n + m) + 4 * n)
+    return anchors, np.concatenate([[0], np.cumsum(counts, dtype=np.int64)]), np.repeat(values, times)
 
 
 def _group(spec: Spec, t: pa.Table) -> Group:
@@ -240,7 +281,7 @@ def _group(spec: Spec, t: pa.Table) -> Group:
 def cover(docs: DataFrame, spec: Spec, resolver: Resolver, report: Callable[[Group, np.ndarray], pa.Table], schema: str) -> DataFrame:
     """report(group, covered units) for all groups of `docs` (columns doc_id, text)."""
     total = docs.agg(F.sum(F.octet_length("text")).alias("n")).head()["n"] or 0
-    groups, buckets = 1 + total // GROUP_BYTES, 1 + total // BUCKET_BYTES
+    deal = Deal.of(total)
 
     def pack(batches):
         z = zstandard.ZstdCompressor(level=3)
@@ -249,14 +290,14 @@ def cover(docs: DataFrame, spec: Spec, resolver: Resolver, report: Callable[[Gro
             raw, o = data.tobytes(), off.tolist()
             yield pa.RecordBatch.from_arrays([b.column("gid"), b.column("doc_id"), pa.array([z.compress(raw[s:e]) for s, e in zip(o[:-1], o[1:], strict=True)], pa.binary())], ["gid", "doc_id", "body"])
 
-    rows = docs.select(F.pmod(F.xxhash64(F.col("doc_id").cast("long")), F.lit(groups)).cast("int").alias("gid"), F.col("doc_id").cast("long").alias("doc_id"), F.col("text"))
+    rows = docs.select(F.pmod(F.xxhash64(F.col("doc_id").cast("long")), F.lit(deal.groups)).cast("int").alias("gid"), F.col("doc_id").cast("long").alias("doc_id"), F.col("text"))
     dealt = rows.mapInArrow(pack, "gid int, doc_id long, body binary").repartition("gid")
 
     def anchors(key, t):
         g = _group(spec, t)
         pair = np.unique(np.rec.fromarrays([g.runs.anchor, g.ids[g.runs.doc] if len(g.ids) else g.runs.doc]))
         anchor, n = np.unique(pair["f0"], return_counts=True)
-        bucket = bucket_of(anchor, buckets)
+        bucket = deal.bucket(anchor)
         by = np.argsort(bucket, kind="stable")
         anchor, n, bucket = anchor[by], n[by], bucket[by]
         at = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]])) if len(bucket) else np.zeros(0, np.int64)
@@ -290,12 +331,13 @@ def cover(docs: DataFrame, spec: Spec, resolver: Resolver, report: Callable[[Gro
         if not left.num_rows or not right.num_rows:
             return pa.table({"bucket": pa.array([], pa.int32()), "gid": pa.array([], pa.int32()), "payload": pa.array([], pa.binary())})
         wanted = np.concatenate([np.frombuffer(x, np.uint64) for x in right.column("anchors").to_pylist()])
-        out, *_ = _group(spec, left).fragments(wanted, buckets)
-        return pa.table({"bucket": pa.array(list(out), pa.int32()), "gid": pa.array([key[0].as_py()] * len(out), pa.int32()), "payload": pa.array([f.pack() for f in out.values()], pa.binary())})
+        out, *_ = _group(spec, left).fragments(wanted, deal)
+        z = zstandard.ZstdCompressor(level=3)
+        return pa.table({"bucket": pa.array(list(out), pa.int32()), "gid": pa.array([key[0].as_py()] * len(out), pa.int32()), "payload": pa.array([f.pack(z) for f in out.values()], pa.binary())})
 
     def resolve(key, t):
         t = t.combine_chunks()
-        got = resolve_bucket(spec, resolver, t.column("gid").to_pylist(), t.column("payload").to_pylist())
+        got = resolve_bucket(deal, resolver, t.column("gid").to_pylist(), t.column("payload").to_pylist())
         return pa.table({"gid": pa.array([g for g, _ in got], pa.int32()), "bucket": pa.array([key[0].as_py()] * len(got), pa.int32()), "answer": pa.array([x for _, x in got], pa.binary())})
 
     def finish(key, left, right):
@@ -304,15 +346,15 @@ def cover(docs: DataFrame, spec: Spec, resolver: Resolver, report: Callable[[Gro
         if not answers:
             return report(g, np.zeros(len(g.start), bool))
         wanted = np.unique(np.concatenate([a for a, _, _ in answers.values()]))
-        _, take, bucket, index = g.fragments(wanted, buckets)
-        base, off, low, at = {}, [], [], 0
-        for b, (a, o, x) in answers.items():
-            base[b] = (len(off), at)
-            off += (o[:-1] + at).tolist()
+        _, take, bucket, index = g.fragments(wanted, deal)
+        base, off, low, n, at = np.zeros(deal.buckets, np.int64), [], [], 0, 0
+        for b, (_, o, x) in answers.items():
+            base[b] = n
+            off.append(o[:-1] + at)
             low.append(x)
-            at += len(x)
-        begin = np.array(off, np.int64)[np.array([base[b][0] for b in bucket.tolist()], np.int64) + index]
-        return report(g, g.covered(take, np.concatenate(low)[ranges(begin, g.runs.count[take])]))
+            n, at = n + len(o) - 1, at + len(x)
+        begin, least = np.concatenate(off)[base[bucket] + index], np.concatenate(low)
+        return report(g, g.covered(take, lambda some: least[ranges(begin[some], g.runs.count[take[some]])]))
 
     found = dealt.groupBy("gid").applyInArrow(anchors, "bucket int, gid int, anchors binary, many binary").groupBy("bucket").applyInArrow(shared, "gid int, anchors binary")
     sent = dealt.groupBy("gid").cogroup(found.groupBy("gid")).applyInArrow(send, "bucket int, gid int, payload binary")

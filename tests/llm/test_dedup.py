@@ -87,6 +87,16 @@ def test_small_groups_and_buckets_agree(spark, monkeypatch):
     assert one == many
 
 
+def test_rows_between_groups_and_buckets_are_in_proportion():
+    from phonospark.llm import repeats
+
+    for total in (10**8, 10**9, 10**10):
+        deal = repeats.Deal.of(total)
+        assert deal.groups * deal.buckets <= 2 * total / repeats.ROW_BYTES + deal.groups + deal.buckets
+        assert total / deal.buckets / deal.parts <= repeats.BUCKET_BYTES
+    assert 10**12 / repeats.Deal.of(10**12).groups <= repeats.GROUP_BYTES * repeats.GROWTH
+
+
 def test_empty_table(spark):
     none = frame(spark, []).limit(0)
     assert suffix.suffix_dedup(none).collect() == [] and words.substring_dedup(none).collect() == []
