@@ -31,3 +31,9 @@ def test_against_duckdb(spark, name):
     a = sorted((tuple(r[c] for c in cols) for r in got.collect()), key=key)
     b = sorted((tuple(r) for r in want.project(", ".join(f'"{c}"' for c in cols)).fetchall()), key=key)
     assert a == b
+
+
+def test_thai_spelling_reads_a_table(spark):
+    got = entry.queries()["thai_spelling"](spark, DIR)
+    assert "documents.parquet" in " ".join(got.inputFiles()) or "words_test" in " ".join(got.inputFiles())
+    test_against_duckdb(spark, "thai_spelling")
