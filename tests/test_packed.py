@@ -6,6 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from phonospark.functions import latin as la
+from phonospark.operators import collocation as co
 from phonospark.operators import ngrams as ng
 from phonospark.operators import packed as pk
 from phonospark.operators import units as un
@@ -41,3 +42,11 @@ def test_rows_are_found_again_past_the_width_of_a_number():
     ask[4][-1] += 1
     assert pk.Rows(have).places(ask).tolist() == list(range(0, 2000, 7))
     assert len(pk.Rows([np.zeros(0, np.int64)] * 3).places([np.ones(2, np.int64)] * 3)) == 0
+
+
+def test_neighbours_and_words_of_text_are_those_of_rows(docs):
+    got = {tuple(r) for r in pk.neighbours_of_text(docs.select("text")).collect()}
+    want = {tuple(r) for r in co.pair_counts(un.sentences(docs)).select("x", "y", "n_adj", "n_skip").collect() if max(len(r.x), len(r.y)) <= la.LONGEST}
+    assert got == want and want
+    words = un.word_rows(docs).groupBy("word", "lang").agg(F.count("*").alias("n"))
+    assert sorted(map(tuple, un.counted_words(docs).collect())) == sorted(map(tuple, words.collect()))
