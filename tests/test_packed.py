@@ -9,6 +9,7 @@ from phonospark.functions import latin as la
 from phonospark.operators import collocation as co
 from phonospark.operators import ngrams as ng
 from phonospark.operators import packed as pk
+from phonospark.operators import pronunciation as pr
 from phonospark.operators import units as un
 
 TEXTS = ["Ab  cd. ef GH", "pfft strom pfft", "", None, "x", "ßtrbcdfghjklm bcdfghjklmnpqa", "a1b c\nd e", " über  été, o ", "Où êtes-vous aí", "ba \U0001f600ba ba", "İstanbul bana"]
@@ -50,3 +51,9 @@ def test_neighbours_and_words_of_text_are_those_of_rows(docs):
     assert got == want and want
     words = un.word_rows(docs).groupBy("word", "lang").agg(F.count("*").alias("n"))
     assert sorted(map(tuple, un.counted_words(docs).collect())) == sorted(map(tuple, words.collect()))
+
+
+def test_contexts_of_words_are_those_of_rows(docs, spark):
+    words = un.counted_words(docs).select("word", "lang").union(spark.createDataFrame([("chants", "fr"), ("chat", "fr"), ("chat", None), ("salami", None)], "word string, lang string")).persist()
+    want = pr.context_counts(pr.aligned_words(words))
+    assert sorted(map(tuple, pr.word_contexts(words).collect())) == sorted(map(tuple, want.collect()))
